@@ -269,7 +269,7 @@ def test_pii(docs, rows, empty):
     assert "Python" not in plan and "Arrow" not in plan
     assert pii.scan(empty).count() == 0
     for r in pii.redact(docs).collect():
-        assert not EMAIL.search(r.text) and (r.doc_id != 100_006 or "[phone]" in r.text)
+        assert not EMAIL.search(r.text) and (r.doc_id != 100_006 or "[email]" in r.text)
 
 
 def test_boosting_learns_and_calibrates():
