@@ -33,7 +33,7 @@ def map_documents(docs: DataFrame, fn: Callable[[list], dict[str, list]], schema
         from pyspark.sql.pandas.types import to_arrow_schema
 
         arrow = to_arrow_schema(spark_schema)
-        for batch in batches:
+        for batch in (b.slice(k, 1024) for b in batches for k in range(0, b.num_rows, 1024)):
             got = fn(batch.column(1).to_pylist())
             yield pa.RecordBatch.from_arrays([batch.column(0)] + [pa.array(got[f.name], f.type) for f in list(arrow)[1:]], schema=arrow)
 
@@ -49,7 +49,7 @@ def rewrite_documents(docs: DataFrame, fn: Callable[[list], list], text_col: str
     length_at = names.index(length_col) if length_col in names else -1
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in (b.slice(k, 1024) for b in batches for k in range(0, b.num_rows, 1024)):
             old = batch.column(at).to_pylist()
             new = fn(old)
             keep = pa.array([x is not DROP for x in new])

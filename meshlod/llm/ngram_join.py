@@ -4,18 +4,22 @@ A document's set holds the 64-bit hashes of its distinct ``n``-word shingles. Tw
 Jaccard similarity is at least ``percent`` / 100. The join never compares all with all:
 
 * Size bands. Linked sets differ in size by the threshold at most, so they lie in one band or in
-  neighbouring ones; each band serves as a configuration for its own sets and those of the next.
+  neighbouring ones; each band serves as a configuration for its own sets and for those of the next
+  that can link downwards.
 * Part signatures. Linked sets of a configuration differ in at most k elements. The hash space is cut
-  in k + 3 parts, so at least three parts agree entirely; what one part holds, hashed, is a key. If two
-  linked sets agree in empty parts only, both have three empty parts, and sets with that many also
-  emit the keys of their prefix (their smallest hashes, enough of them to meet any partner).
-* Stars. The sets of a key are first compared with one of them. A hashed bitmap of each set (parity of
-  its elements in 512 cells) bounds the overlap from above by a bit count; pairs that pass are
-  verified on the sorted arrays. Links join to components by alternating star contraction.
-* Tiles. Keys whose other sets still lie in several components go on: their sets are dealt over tiles
-  of bounded size, each pair of tiles to one task, which compares only sets of different components,
-  bitmaps first, and joins components as it finds links. This makes the result exact, while a group
-  of many near copies costs a comparison or two for each, not for each pair.
+  in k + 1 parts, so at least one part agrees entirely; what one part holds, hashed, is a key. If two
+  linked sets agree in empty parts only, both have an empty part, and sets that have one also emit the
+  keys of their prefix (their smallest hashes, enough of them to meet any partner).
+* Stars. A task sorts the keys of some thousand documents, keeps one document of each key as its leader
+  and sends key ranges as compressed blocks; the task of a range joins the leaders of one key. So a key
+  that a third of all documents have costs its range one entry for each of those blocks. Documents are
+  first compared with their leaders only. A hashed bitmap of each set (parity of its elements in 512
+  cells) bounds the overlap from above by a bit count; pairs that pass are verified on the sorted
+  arrays. Links join to components by alternating star contraction.
+* Tiles. Keys whose documents still lie in several components go on: they are dealt over tiles of
+  bounded size, each pair of tiles to one task, which first compares bitmaps of different components;
+  only tiles with a pair that passes get the texts, and join components as they find links. This makes
+  the result exact, while a group of many near copies costs a comparison or two for each document.
 
 Result: one row for each document with the size of its set, its class (the smallest id reachable by
 links) and the number of links found (at least one where the class has others; copies count one).
@@ -25,20 +29,23 @@ Repeated ids are one document with several texts: what any of its texts links to
 
 from __future__ import annotations
 
+import struct
 from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..config import materialize
-from .common import broadcast_if_small, id_text, map_documents
+from .common import broadcast_if_small, id_text
 
 LOWER = bytes(c + 32 if 65 <= c <= 90 else c for c in range(256))
 MIX1, MIX2, MIX3 = (np.uint64(x) for x in (0x9E3779B97F4A7C15, 0xBF58476D1CE4E5B9, 0x94D049BB133111EB))
 CELLS = 512
-EXTRA = 3  # parts beyond the possible differences
+GROWTH = 3, 2  # sizes of a band grow by this ratio
+CHUNK_DOCS, CHUNK_KEYS = 4096, 2_000_000
 
 _WORDS: dict[bytes, int] = {}
 
@@ -54,7 +61,7 @@ class _WordHash(dict):
     def __missing__(self, word: bytes) -> int:
         import xxhash
 
-        if len(self) > 400_000:
+        if len(self) > 200_000:
             self.clear()
         self[word] = h = xxhash.xxh3_64_intdigest(word)
         return h
@@ -76,19 +83,12 @@ def shingles(text: str | None, n: int = 3) -> np.ndarray:
     return np.unique(out)
 
 
-def bands(percent: int, upto: int) -> list[int]:
-    """First sizes of the bands: a set's partners lie in its own band or the next."""
-    edges = [1]
-    while edges[-1] <= upto:
-        edges.append(max(edges[-1] + 1, edges[-1] * 100 // percent + 1))
-    return edges
-
-
 def band_of(size: int, percent: int) -> tuple[int, int, int]:
-    """(band, its last size, the last size of the band before)."""
+    """(band, its last size, the last size of the band before): a set's partners lie in its own band or
+    a neighbour."""
     first, before, k = 1, 0, 0
     while True:
-        after = max(first + 1, first * 100 // percent + 1)
+        after = max(first + 1, first * 100 // percent + 1, first * GROWTH[0] // GROWTH[1])
         if size < after:
             return k, after - 1, before
         before, first, k = after - 1, after, k + 1
@@ -114,20 +114,20 @@ def keys_of(s: np.ndarray, percent: int) -> np.ndarray:
     total = np.concatenate([np.zeros(1, "u8"), np.cumsum(mixed)])
     out = []
     for number, top in ((band, last), (band - 1, before)):
-        if not top:
+        if not top or size * percent > top * 100:  # too large for any partner there
             continue
         k = differences(top, percent)
         if k == 0:  # only equal sets can link, and they are one node
             continue
         config = np.full(1, number + 1, "u8")
-        parts = k + EXTRA
+        parts = k + 1
         cuts = np.searchsorted(s, (np.arange(1, parts) * (2.0**64 / parts)).astype("u8"))
         edge = np.concatenate([[0], cuts, [size]])
         held = np.diff(edge)
         full = np.flatnonzero(held)
         sums = total[edge[full + 1]] - total[edge[full]]
         out.append(mix(sums + full.astype("u8") * MIX2 + held[full].astype("u8")) ^ config * MIX3)
-        if parts - len(full) >= EXTRA:
+        if parts > len(full):
             prefix = s[: size - -(-size * percent // 100) + 1]
             out.append(mix(prefix + MIX2) ^ config * MIX1)
     return np.concatenate(out) if out else np.zeros(0, "u8")
@@ -149,22 +149,131 @@ def verify(a: np.ndarray, b: np.ndarray, percent: int) -> bool:
     return bool(enough(len(np.intersect1d(a, b, assume_unique=True)), len(a) + len(b), percent))
 
 
-def signatures(docs: DataFrame, n: int, percent: int, **columns: str) -> DataFrame:
-    """doc_id, n_shingles, set_lo, set_hi (a 128-bit digest of the set), keys, bitmap: one narrow pass."""
+def pack_block(keys: np.ndarray, *ids: np.ndarray) -> bytes:
+    """Sorted keys and aligned document ids, compressed: differences of the keys in byte planes, ids as
+    places in a table of the distinct ones."""
+    table, places = np.unique(np.concatenate(ids), return_inverse=True)
+    steps = np.diff(keys, prepend=np.zeros(1, "u8"))
+    planes = steps.view("u1").reshape(-1, 8).T.tobytes() + places.astype("u4").view("u1").reshape(-1, 4).T.tobytes() + np.diff(table, prepend=0).astype("i8").view("u1").reshape(-1, 8).T.tobytes()
+    return struct.pack("<II", len(keys), len(table)) + zstandard.ZstdCompressor(level=1).compress(planes)
+
+
+def unpack_block(block: bytes, ids: int) -> tuple[np.ndarray, ...]:
+    n, m = struct.unpack_from("<II", block)
+    raw = np.frombuffer(zstandard.ZstdDecompressor().decompress(block[8:], max_output_size=8 * n + 4 * n * ids + 8 * m), "u1")
+    planes = lambda a, rows, width: np.ascontiguousarray(raw[a : a + rows * width].reshape(width, rows).T)
+    keys = np.cumsum(planes(0, n, 8).view("u8").ravel(), dtype="u8")
+    places = planes(8 * n, n * ids, 4).view("u4").ravel()
+    table = np.cumsum(planes(8 * n + 4 * n * ids, m, 8).view("i8").ravel())
+    return keys, *table[places].reshape(ids, n)
+
+
+def _stars(keys: np.ndarray, docs: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Sort by key and document; which rows lead their key, and each row's leader."""
+    order = np.lexsort((docs, keys))
+    keys, docs = keys[order], docs[order]
+    first = np.ones(len(keys), bool)
+    first[1:] = keys[1:] != keys[:-1]
+    leader = docs[np.flatnonzero(first)[np.cumsum(first) - 1]] if len(keys) else docs
+    keep = first | (docs != leader)
+    return keys[keep], docs[keep], np.where(first[keep], -1, leader[keep])
 
-    def rows(texts: list) -> dict[str, list]:
-        out: dict[str, list] = {k: [] for k in ("n_shingles", "set_lo", "set_hi", "keys", "bits")}
-        for text in texts:
-            s = shingles(text, n)
-            out["n_shingles"].append(len(s))
-            sums = np.array([mix(s).sum(dtype="u8"), mix(s ^ MIX3).sum(dtype="u8")]).view("i8")
-            out["set_lo"].append(int(sums[0]))
-            out["set_hi"].append(int(sums[1]))
-            out["keys"].append(keys_of(s, percent).view("i8") if len(s) else np.zeros(0, "i8"))
-            out["bits"].append(bitmap(s).view("i8"))
-        return out
 
-    return map_documents(docs, rows, "n_shingles int, set_lo long, set_hi long, keys array<long>, bits array<long>", **columns)
+FACTS = "doc_id long, n_shingles int, set_lo long, set_hi long, bits array<long>, part int, heads binary, tails binary"
+
+
+def signatures(docs: DataFrame, n: int, percent: int, parts: int, **columns: str) -> DataFrame:
+    """One narrow pass over the texts with two kinds of rows. Facts (part null): a document's set size,
+    a 128-bit digest of the set, its bitmap. Blocks (part = a range of keys): ``heads``, the leaders of
+    the block's keys, and ``tails``, the documents behind them (key, document, leader)."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        names = ("doc_id", "n_shingles", "set_lo", "set_hi", "bits", "part", "heads", "tails")
+        types = (pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.list_(pa.int64()), pa.int32(), pa.binary(), pa.binary())
+
+        def out(rows: int, **got) -> pa.RecordBatch:
+            return pa.RecordBatch.from_arrays([pa.array(got.get(k, [None] * rows), t) for k, t in zip(names, types, strict=True)], names=list(names))
+
+        keys: list[np.ndarray] = []
+        owners: list[int] = []
+        seen: set[tuple[int, int]] = set()
+        held = 0
+
+        def flush() -> pa.RecordBatch:
+            every, docs_, leader = _stars(np.concatenate(keys), np.repeat(np.array(owners, "i8"), [len(k) for k in keys]))
+            cuts = np.searchsorted(every, (np.arange(1, parts) * (2.0**64 / parts)).astype("u8")) if parts > 1 else np.zeros(0, "i8")
+            edge = [0, *cuts.tolist(), len(every)]
+            rows: list[tuple] = []
+            for k in range(parts):
+                a, b = edge[k], edge[k + 1]
+                if a < b:
+                    lead = leader[a:b] < 0
+                    tail = ~lead
+                    rows.append((k, pack_block(every[a:b][lead], docs_[a:b][lead]), pack_block(every[a:b][tail], docs_[a:b][tail], leader[a:b][tail]) if tail.any() else None))
+            keys.clear()
+            owners.clear()
+            seen.clear()
+            return out(len(rows), part=[r[0] for r in rows], heads=[r[1] for r in rows], tails=[r[2] for r in rows])
+
+        for batch in batches:
+            for part in (batch.slice(k, 512) for k in range(0, batch.num_rows, 512)):
+                got: dict[str, list] = {k: [] for k in ("doc_id", "n_shingles", "set_lo", "set_hi", "bits")}
+                for doc_id, text in zip(part.column(0).to_pylist(), part.column(1).to_pylist(), strict=True):
+                    s = shingles(text, n)
+                    lo, hi = np.array([mix(s).sum(dtype="u8"), mix(s ^ MIX3).sum(dtype="u8")]).view("i8").tolist()
+                    for name, value in zip(got, (doc_id, len(s), lo, hi, bitmap(s).view("i8")), strict=True):
+                        got[name].append(value)
+                    if len(s) and doc_id is not None and (lo, hi) not in seen:
+                        # Equal sets of one block send their keys once; copies are linked by their digest.
+                        seen.add((lo, hi))
+                        keys.append(keys_of(s, percent))
+                        owners.append(doc_id)
+                        held += len(keys[-1])
+                        if len(owners) >= CHUNK_DOCS or held >= CHUNK_KEYS:
+                            yield flush()
+                            held = 0
+                yield out(part.num_rows, **got)
+        if owners:
+            yield flush()
+
+    return id_text(docs, **columns).mapInArrow(run, FACTS)
+
+
+def members(blocks: DataFrame, parts: int) -> DataFrame:
+    """key, leader, doc: the stars of all keys that two documents have. A task holds the leaders of its
+    range; the documents behind them stream through."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        def out(key, leader, doc) -> Iterator[pa.RecordBatch]:
+            for k in range(0, len(key), 200_000):
+                yield pa.RecordBatch.from_arrays([pa.array(x[k : k + 200_000].view("i8")) for x in (key, leader, doc)], names=["key", "leader", "doc"])
+
+        keys: list[np.ndarray] = []
+        docs: list[np.ndarray] = []
+        current = None
+
+        def stars() -> Iterator[pa.RecordBatch]:
+            every, who, leader = _stars(np.concatenate(keys), np.concatenate(docs))
+            tail = leader >= 0
+            keys.clear()
+            docs.clear()
+            yield from out(every[tail], leader[tail], who[tail])
+
+        for batch in batches:
+            for part, heads, tails in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+                if part != current and keys:
+                    yield from stars()
+                current = part
+                key, doc = unpack_block(heads, 1)
+                keys.append(key)
+                docs.append(doc)
+                if tails is not None:
+                    key, doc, leader = unpack_block(tails, 2)
+                    yield from out(key, leader, doc)
+        if keys:
+            yield from stars()
+
+    return blocks.select("part", "heads", "tails").repartition(parts, "part").sortWithinPartitions("part").mapInArrow(run, "key long, leader long, doc long")
 
 
 def components(links: DataFrame, name: str = "components") -> DataFrame:
@@ -223,40 +332,67 @@ def verified(pairs: DataFrame, texts: DataFrame, n: int, percent: int) -> DataFr
     return both.select("a", "b", "text_a", "text_b").mapInArrow(run, "a long, b long")
 
 
+def _compare(key: tuple, table: pa.Table, percent: int) -> Iterator[tuple[int, np.ndarray]]:
+    """For each row of a pair of tiles the later rows (or those of the other tile) of other components
+    whose bitmaps let them link. Sending a list of rows back marks them as joined to the row."""
+    sizes = table["size"].to_numpy()
+    bits = np.array(table["bits"].to_pylist(), "i8").reshape(-1, CELLS // 64).view("u8")
+    sides, comps = table["side"].to_numpy(), table["component"].to_numpy().copy()
+    one = key[1].as_py() == key[2].as_py()
+    at = np.arange(len(sizes))
+    for i in range(len(sizes)) if one else np.flatnonzero(sides == 0).tolist():
+        maybe = comps != comps[i]
+        maybe &= at > i if one else sides == 1
+        rest = np.flatnonzero(maybe)
+        both = sizes[rest].astype("i8") + int(sizes[i])
+        far = np.bitwise_count(bits[rest] ^ bits[i]).sum(axis=1).astype("i8")
+        rest = rest[enough((both - far) // 2, both, percent)]
+        if len(rest):
+            for j in (yield i, rest) or ():
+                comps[comps == comps[j]] = comps[i]
+
+
+def tiles_to_verify(rows: DataFrame, percent: int) -> DataFrame:
+    """key, t, u of the pairs of tiles in which some pair passes the bound."""
+
+    def run(key: tuple, table: pa.Table) -> pa.Table:
+        some = next(_compare(key, table, percent), None) is not None
+        return pa.table({k: pa.array([v.as_py()] if some else [], pa.int64()) for k, v in zip(("key", "t", "u"), key, strict=True)})
+
+    return rows.select("key", "t", "u", "side", "component", "size", "bits").groupBy("key", "t", "u").applyInArrow(run, "key long, t long, u long")
+
+
 def tile_links(rows: DataFrame, n: int, percent: int) -> DataFrame:
     """Links within pairs of tiles between sets of different components; as many as join them."""
 
     def run(key: tuple, table: pa.Table) -> pa.Table:
-        ids, comps, sides = (table[k].to_pylist() for k in ("doc", "component", "side"))
-        sets = [shingles(t, n) for t in table["text"].to_pylist()]
-        sizes = np.array([len(s) for s in sets], "i8")
-        bits = np.stack([bitmap(s) for s in sets])
-        sides = np.array(sides)
-        one = key[1].as_py() == key[2].as_py()
-        root = {c: c for c in comps}
-
-        def top(c):
-            while root[c] != c:
-                root[c] = root[root[c]]
-                c = root[c]
-            return c
-
-        label = np.array(comps, "i8")
-        found = []
-        for i in range(len(ids)):
-            if not one and sides[i]:
-                continue
-            own = top(comps[i])
-            far = np.bitwise_count(bits ^ bits[i]).sum(axis=1).astype("i8")
-            both = sizes + sizes[i]
-            maybe = enough((both - far) // 2, both, percent) & (label != own)
-            maybe &= (np.arange(len(ids)) > i) if one else (sides != sides[i])
-            for j in np.flatnonzero(maybe).tolist():
-                a, b = top(comps[i]), top(comps[j])
-                if a != b and verify(sets[i], sets[j], percent):
+        ids, texts = table["doc"].to_pylist(), table["text"].to_pylist()
+        sets: dict[int, np.ndarray] = {}
+
+        def of(i: int) -> np.ndarray:
+            if i not in sets:
+                sets[i] = shingles(texts[i], n)
+            return sets[i]
+
+        found: list[tuple[int, int]] = []
+        label = table["component"].to_pylist()
+        walk = _compare(key, table, percent)
+        step = next(walk, None)
+        while step is not None:
+            i, rest = step
+            joined, met = [], set()
+            for j in rest.tolist():
+                if label[j] not in met and verify(of(i), of(j), percent):
+                    met.add(label[j])
+                    joined.append(j)
                     found.append((ids[i], ids[j]))
-                    root[max(a, b)] = min(a, b)
-                    label[(label == a) | (label == b)] = min(a, b)
+            for j in joined:
+                old = label[j]
+                label = [label[i] if c == old else c for c in label]
+            try:
+                step = walk.send(joined)
+            except StopIteration:
+                step = None
         return pa.table({"a": pa.array([a for a, _ in found], pa.int64()), "b": pa.array([b for _, b in found], pa.int64())})
 
     return rows.groupBy("key", "t", "u").applyInArrow(run, "a long, b long")
@@ -264,60 +400,56 @@ def tile_links(rows: DataFrame, n: int, percent: int) -> DataFrame:
 
 def link(docs: DataFrame, n: int = 3, percent: int = 90, tile_elements: int = 1 << 21, **columns: str) -> DataFrame:
     """doc_id, n_shingles, component_id, n_links."""
-    sigs = materialize(signatures(docs, n, percent, **columns), "signatures")
-    nodes = sigs.where("n_shingles > 0 AND doc_id IS NOT NULL")
-    # Equal sets are one node, named by the least id; only nodes emit keys.
-    sets = nodes.groupBy("set_lo", "set_hi").agg(F.min("doc_id").alias("node"), F.count("*").alias("copies"))
-    sets = materialize(sets, "sets")
-    own_sets = sets.select(F.col("node").alias("doc_id"), "set_lo", "set_hi")
-    named_nodes = nodes.join(own_sets, ["doc_id", "set_lo", "set_hi"], "left_semi")
-    keys = named_nodes.select(F.col("doc_id").alias("doc"), F.explode("keys").alias("key"))
-    leaders = keys.groupBy("key").agg(F.min("doc").alias("leader"), F.max("doc").alias("most"), F.count("*").alias("size")).where("leader < most").drop("most")
-    members = materialize(keys.join(leaders, "key").where("doc <> leader"), "members")
-    facts = named_nodes.select("doc_id", "n_shingles", "bits")
-    pairs = members.select(F.col("leader").alias("a"), F.col("doc").alias("b")).distinct()
-    wide = pairs.join(facts.select(F.col("doc_id").alias("b"), F.col("n_shingles").alias("nb"), F.col("bits").alias("bb")), "b").join(facts.select(F.col("doc_id").alias("a"), F.col("n_shingles").alias("na"), F.col("bits").alias("ba")), "a")
-    far = sum((F.bit_count(F.col("ba")[k].bitwiseXOR(F.col("bb")[k])) for k in range(CELLS // 64)), F.lit(0))
-    both = F.col("na") + F.col("nb")
-    pairs = materialize(wide.where((100 + percent) * F.floor((both - far) / 2) >= percent * both).select("a", "b").distinct(), "pairs")
+    spark = docs.sparkSession
+    parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
+    sigs = materialize(signatures(docs, n, percent, parts, **columns), "signatures")
+    facts = sigs.where("part IS NULL").select("doc_id", "n_shingles", "set_lo", "set_hi", "bits")
+    nodes = facts.where("n_shingles > 0 AND doc_id IS NOT NULL").select(F.col("doc_id").alias("doc"), F.col("n_shingles").alias("size"), "set_lo", "set_hi", "bits")
+    # Equal sets are linked through the least id that has them.
+    sets = nodes.groupBy("set_lo", "set_hi").agg(F.min("doc").alias("a"), F.max("doc").alias("most")).where("a < most").drop("most")
+    copies = materialize(nodes.select("doc", "set_lo", "set_hi").join(sets, ["set_lo", "set_hi"]).where("a <> doc").select("a", F.col("doc").alias("b")).distinct(), "copies")
+    stars = materialize(members(sigs.where("part IS NOT NULL"), parts), "members")
+    side = lambda k: nodes.select(*(F.col(c).alias(f"{k}_{c}" if c != "doc" else k) for c in ("doc", "size", "set_lo", "set_hi", "bits")))
+    wide = stars.select(F.col("leader").alias("a"), F.col("doc").alias("b")).distinct().join(side("b"), "b").join(side("a"), "a")
+    far = sum((F.bit_count(F.col("a_bits")[k].bitwiseXOR(F.col("b_bits")[k])) for k in range(CELLS // 64)), F.lit(0))
+    both = F.col("a_size") + F.col("b_size")
+    wide = wide.where("a_set_lo <> b_set_lo OR a_set_hi <> b_set_hi").where((100 + percent) * F.floor((both - far) / 2) >= percent * both)
+    pairs = materialize(wide.select("a", "b").distinct(), "pairs")
     ids = pairs.select(F.col("a").alias("id")).union(pairs.select(F.col("b").alias("id"))).distinct()
-    links = materialize(verified(pairs, _texts(docs, ids, **columns), n, percent), "links")
-    if nodes.groupBy("doc_id").count().where("count > 1").take(1):  # repeated ids join their sets
-        texts_of = nodes.select("doc_id", "set_lo", "set_hi").join(sets, ["set_lo", "set_hi"])
-        first = texts_of.groupBy("doc_id").agg(F.min("node").alias("a"))
-        links = links.union(texts_of.join(first, "doc_id").select("a", F.col("node").alias("b")).where("a <> b").distinct())
+    links = materialize(verified(pairs, _texts(docs, ids, **columns), n, percent), "links").union(copies)
     comps = components(links)
-    # Keys with sets in several components beside the leader: their pairs are still open.
-    open_rows = members.where("size > 2").join(comps.withColumnRenamed("node", "doc"), "doc", "left").withColumn("component", F.coalesce("component", "doc"))
-    open_keys = open_rows.groupBy("key", "size").agg(F.min("component").alias("lo"), F.max("component").alias("hi"), F.bit_xor(F.xxhash64("doc")).alias("print")).where("lo < hi")
-    # Keys with the very same members are compared once.
-    open_keys = open_keys.groupBy("size", "print", "lo", "hi").agg(F.min("key").alias("key")).select("key", "size")
-    todo = materialize(open_rows.join(open_keys, ["key", "size"], "left_semi"), "open")
+    # Keys with several components: pairs not yet compared. One row is one compared pair; with one
+    # leader, a single component behind it is compared as well.
+    named = comps.select(F.col("node").alias("doc"), "component")
+    open_rows = stars.join(named, "doc", "left").withColumn("component", F.coalesce("component", "doc")).join(named.toDF("leader", "lead"), "leader", "left").withColumn("lead", F.coalesce("lead", "leader"))
+    keys = open_rows.groupBy("key").agg(F.count("*").alias("n"), F.min("component").alias("lo"), F.max("component").alias("hi"), F.min("lead").alias("l0"), F.max("lead").alias("l1"), (F.min("leader") == F.max("leader")).alias("one"), F.bit_xor(F.xxhash64("doc")).alias("print"), F.bit_xor(F.xxhash64("leader", "doc")).alias("print2"))
+    keys = keys.where("n > 1 AND LEAST(lo, l0) < GREATEST(hi, l1) AND NOT (one AND lo = hi)")
+    # Keys with the very same documents are compared once.
+    keys = keys.groupBy("n", "print", "print2").agg(F.min("key").alias("key")).select("key", "n")
+    rows = open_rows.join(keys, "key")
+    ends = rows.select("key", "n", "doc", "component").union(rows.select("key", "n", F.col("leader"), F.col("lead"))).distinct()
+    todo = materialize(ends.join(nodes.select("doc", "size", "bits"), "doc"), "open")
     if todo.take(1):
-        docs_open = todo.select(F.col("doc").alias("id")).distinct()
-        texts = _texts(docs, docs_open, **columns).withColumnRenamed("doc_id", "doc")
-        sized = todo.join(facts.select(F.col("doc_id").alias("doc"), "n_shingles"), "doc")
-        per_tile = F.greatest(F.lit(16), F.least(F.lit(1024), F.floor(F.lit(tile_elements) / F.greatest("n_shingles", F.lit(1)))))
-        # All sets of a key are nearly of one size; the power of two makes the number the same for all.
-        tiles = F.pow(2, F.ceil(F.log2(F.greatest(F.lit(1.0), F.col("size") / F.min(per_tile).over(_by_key()))))).cast("long")
-        dealt = sized.withColumn("tiles", tiles).withColumn("mine", F.pmod(F.xxhash64("doc", F.lit(1)), F.col("tiles")))
-        dealt = dealt.withColumn("other", F.explode(F.sequence(F.lit(0).cast("long"), F.col("tiles") - 1)))
-        dealt = dealt.select("key", "doc", "component", F.least("mine", "other").alias("t"), F.greatest("mine", "other").alias("u"), F.when(F.col("mine") <= F.col("other"), 0).otherwise(1).alias("side"))
-        more = materialize(tile_links(dealt.join(texts, "doc"), n, percent), "tile-links")
-        links = links.union(more)
-        comps = components(links)
-    degree = links.select(F.col("a").alias("node")).union(links.select(F.col("b").alias("node"))).groupBy("node").agg(F.count("*").alias("degree"))
-    named = sets.join(comps, "node", "left").join(degree, "node", "left")
-    named = named.select("set_lo", "set_hi", F.coalesce("component", "node").alias("component_id"), (F.coalesce("degree", F.lit(0)) + F.when(F.col("copies") > 1, 1).otherwise(0)).cast("long").alias("n_links"))
-    rows = sigs.select("doc_id", F.col("n_shingles").cast("long").alias("n_shingles"), "set_lo", "set_hi").join(named, ["set_lo", "set_hi"], "left")
-    own = (F.col("n_shingles") == 0) | F.col("doc_id").isNull()
-    return rows.select("doc_id", "n_shingles", F.when(own, F.col("doc_id")).otherwise(F.col("component_id")).alias("component_id"), F.when(own, 0).otherwise(F.col("n_links")).alias("n_links"))
-
-
-def _by_key():
-    from pyspark.sql import Window
-
-    return Window.partitionBy("key")
+        # All sets of a key are of one band, so a tile's share of the elements is bounded. A power of
+        # two, from the key's number of documents and the sizes of the band, the same for all its rows.
+        per_tile = F.greatest(F.lit(16.0), F.least(F.lit(1024.0), tile_elements / F.pow(2, F.ceil(F.log2(F.col("top") + 1)))))
+        top = todo.groupBy("key").agg(F.max("size").alias("top"))
+        dealt = todo.join(top, "key").withColumn("tiles", F.pow(2, F.ceil(F.log2(F.greatest(F.lit(1.0), (F.col("n") + 1) / per_tile)))).cast("long"))
+        dealt = dealt.withColumn("mine", F.pmod(F.xxhash64("doc", F.lit(1)), F.col("tiles"))).withColumn("other", F.explode(F.sequence(F.lit(0).cast("long"), F.col("tiles") - 1)))
+        dealt = dealt.select("key", "doc", "component", "size", "bits", F.least("mine", "other").alias("t"), F.greatest("mine", "other").alias("u"), F.when(F.col("mine") <= F.col("other"), 0).otherwise(1).alias("side"))
+        chosen = materialize(tiles_to_verify(dealt, percent), "tiles")
+        dense = materialize(dealt.join(chosen, ["key", "t", "u"], "left_semi"), "dense") if chosen.take(1) else None
+        if dense is not None:
+            texts = _texts(docs, dense.select(F.col("doc").alias("id")).distinct(), **columns).withColumnRenamed("doc_id", "doc")
+            more = materialize(tile_links(dense.join(texts, "doc"), n, percent), "tile-links")
+            if more.take(1):
+                links = links.union(more)
+                comps = components(links)
+    degree = links.select(F.explode(F.array("a", "b")).alias("doc_id")).groupBy("doc_id").agg(F.count("*").alias("n_links"))
+    found = comps.select(F.col("node").alias("doc_id"), F.col("component").alias("component_id")).join(degree, "doc_id")
+    rows = facts.select("doc_id", F.col("n_shingles").cast("long").alias("n_shingles")).join(found, "doc_id", "left")
+    linked = F.col("n_shingles") > 0
+    return rows.select("doc_id", "n_shingles", F.when(linked, F.coalesce("component_id", "doc_id")).otherwise(F.col("doc_id")).alias("component_id"), F.when(linked, F.coalesce("n_links", F.lit(0).cast("long"))).otherwise(F.lit(0).cast("long")).alias("n_links"))
 
 
 def keep_one(docs: DataFrame, n: int = 3, percent: int = 90) -> DataFrame:
