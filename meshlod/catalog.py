@@ -323,13 +323,13 @@ def _builder(how: str, side: int) -> None:
     query(f"{how}_cover", o.sql(o.surface("grid_line", side), select=_COVER.format(side)))(lambda spark, sf_dir: _cover(_built(spark, sf_dir, how, side), 200_000.0))
 
 
-for _how, _side in (("greedy", SIDE), ("greedy_quadric", SMALL), ("greedy_vertical", SMALL), ("groups", SMALL), ("rounds", 8), ("tiled", SMALL)):
+for _how, _side in (("greedy", SMALL), ("greedy_quadric", 8), ("greedy_vertical", 8), ("groups", 8), ("rounds", 8), ("tiled", 8)):
     _builder(_how, _side)
 
 
 @query("greedy_list_length")
 def _(spark, sf_dir):
-    """Mean list length of the least-error tree: same-level about a dozen, all-level many times that."""
+    """Mean list lengths of the least-error tree: same-level about a dozen, all-level many times that."""
     m = _built(spark, sf_dir, "greedy", SMALL)
     e = triangulate.grid_edges(points(spark, sf_dir, SMALL))
     a = links.lengths(links.similar(m, e, unroll=8)).select((F.col("entries") / F.col("nodes")).alias("same_level"))
@@ -596,7 +596,7 @@ def _(spark, sf_dir):
 @query("visibility_hidden_share")
 def _(spark, sf_dir):
     v = baselines.visibility(points(spark, sf_dir), SIDE, 4, 4)
-    return v.agg(F.count("*").alias("entries"), F.count_if("seen = 0").alias("hidden"))
+    return v.agg(F.count("*").alias("entries"), F.count_if(F.expr("seen = 0")).alias("hidden"))
 
 
 @query("visibility_tree_flat")
@@ -654,7 +654,7 @@ for _name, _run in (("workload_roi_flat", workloads.roi_flat), ("workload_lod_fl
 @query("workload_k_sweep")
 def _(spark, sf_dir):
     b = bench(spark, sf_dir)
-    return workloads.k_sweep(b, [lod.tilted_by_angle(r, b.top * 0.01, 0.5, b.top) for r in workloads.places(SIDE, 0.2, 5)])
+    return workloads.k_sweep(b, [lod.tilted_by_angle(r, b.top * 0.01, 0.5, b.top, SIDE) for r in workloads.places(SIDE, 0.2, 5)])
 
 
 @query("workload_packing")
@@ -666,7 +666,7 @@ def _(spark, sf_dir):
 @query("workload_theta_max")
 def _(spark, sf_dir):
     b = bench(spark, sf_dir)
-    return spark.createDataFrame([(float(s), lod.theta_max(b.top, s**0.5 * (SIDE - 1))) for s in workloads.ROI_SHARES], "share double, theta_max double")
+    return spark.createDataFrame([(float(s), lod.theta_max(s**0.5 * (SIDE - 1), SIDE)) for s in workloads.ROI_SHARES], "share double, theta_max double")
 
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:

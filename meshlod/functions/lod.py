@@ -78,16 +78,21 @@ def zones(parts: list[tuple[Rect, float]], otherwise: float) -> Level:
     return level
 
 
-def theta_max(e_dataset: float, side: float) -> float:
-    """The steepest tilt: from nothing to the dataset's largest error across the rectangle."""
-    return math.atan2(e_dataset, side)
+RELIEF = 0.1
 
 
-def tilted_by_angle(rect: Rect, e_min: float, share: float, e_dataset: float, dx: float = 0.0, dy: float = 1.0) -> TiltedQuery:
+def theta_max(side: float, dataset_side: float, relief: float = RELIEF) -> float:
+    """The steepest tilt: from nothing to the dataset's largest error across a rectangle of this side.
+    Levels and places have different units here, so the largest error counts as ``relief`` of the
+    dataset's side."""
+    return math.atan2(relief * dataset_side, side)
+
+
+def tilted_by_angle(rect: Rect, e_min: float, share: float, e_dataset: float, dataset_side: float, dx: float = 0.0, dy: float = 1.0, relief: float = RELIEF) -> TiltedQuery:
     """A plane at ``share`` of the largest angle, capped at the dataset's largest error."""
     side = dx * (rect.x1 - rect.x0) + dy * (rect.y1 - rect.y0)
-    rise = side * math.tan(share * theta_max(e_dataset, side)) if share < 1 else e_dataset
-    return TiltedQuery(rect, e_min, min(e_dataset, e_min + rise), dx, dy)
+    rise = side * math.tan(share * theta_max(side, dataset_side, relief)) / (relief * dataset_side)
+    return TiltedQuery(rect, e_min, min(e_dataset, e_min + e_dataset * rise), dx, dy)
 
 
 # Query sets are tables: qid, x0, x1, y0, y1, e0, e1, dx, dy. A flat query has e0 = e1.

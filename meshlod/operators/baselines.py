@@ -113,7 +113,7 @@ def visibility(points: DataFrame, side: int, tile: int, view: int, rays: int = 3
 
     w = Window.partitionBy("view_cell", "ray").orderBy("step").rowsBetween(Window.unboundedPreceding, -1)
     seen = seen.withColumn("before", F.max("slope").over(w)).withColumn("tile", (F.expr(f"gy DIV {tile}") * F.lit(side // tile) + F.expr(f"gx DIV {tile}")).cast("long"))
-    return seen.groupBy("view_cell", "tile").agg(F.count("*").alias("samples"), F.count_if("before IS NULL OR slope >= before").alias("seen"))
+    return seen.groupBy("view_cell", "tile").agg(F.count("*").alias("samples"), F.count_if(F.expr("before IS NULL OR slope >= before")).alias("seen"))
 
 
 def stored_visibility(vis: DataFrame, scheme: str = "indexed_vertical") -> DataFrame:

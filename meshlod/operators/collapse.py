@@ -248,15 +248,16 @@ def greedy(points: DataFrame, edges: DataFrame, error: str = "weighted_gap", qua
     rows = _with_neighbours(base.select("node_id", "sx", "sy", "sz", "n", "leaf_count", "min_leaf"), edges)
     if quadrics is not None:
         rows = rows.join(quadrics, "node_id")
+    with_forms = quadrics is not None
 
     def run(pdf: pd.DataFrame) -> pd.DataFrame:
         recs = pdf.sort_values("node_id").to_dict("records")
         pairs = [(r["node_id"], b) for r in recs for b in (r["near"] if r["near"] is not None else ())]
-        m = Merger([{k: r[k] for k in r if k not in ("near", "q")} for r in recs], pairs, error, {r["node_id"]: tuple(r["q"]) for r in recs} if quadrics is not None else None, require_manifold, placement)
+        m = Merger([{k: r[k] for k in r if k not in ("near", "q")} for r in recs], pairs, error, {r["node_id"]: tuple(r["q"]) for r in recs} if with_forms else None, require_manifold, placement)
         m.run()
         return _frame(m.made)
 
-    return base.unionByName(rows.groupBy(F.lit(1)).applyInPandas(run, TREE_NODE))
+    return base.unionByName(rows.withColumn("mesh", F.lit(0)).groupBy("mesh").applyInPandas(run, TREE_NODE))
 
 
 # --- parallel rounds ---------------------------------------------------------------------------------
@@ -299,6 +300,29 @@ def _forest_labels(edges: DataFrame) -> DataFrame:
             return label
 
 
+def _group_merger(error: str, number: int) -> Callable[[pd.DataFrame], pd.DataFrame]:
+    """Merges one tree of picked edges, least error first."""
+    cols = ("node_id", "sx", "sy", "sz", "n", "leaf_count", "min_leaf")
+
+    def run(pdf: pd.DataFrame) -> pd.DataFrame:
+        recs = pdf.sort_values("node_id").to_dict("records")
+        m = Merger([{k: r[k] for k in cols} for r in recs], [(e["a"], e["b"]) for e in recs[0]["mates"]], error)
+        # Points outside the group take part as wings by their ids only; the group's own edges order the merges.
+        m.run()
+        outside = {r["node_id"]: set(r["near"] if r["near"] is not None else ()) for r in recs}
+        group = set(outside)
+        for row in m.made:
+            a, b = row["left_id"], row["right_id"]
+            shared = sorted((outside[a] & outside[b]) - group)
+            row["wing_left"] = shared[0] if shared and row["wing_left"] is None else row["wing_left"]
+            row["wing_right"] = shared[1] if len(shared) > 1 and row["wing_right"] is None else row["wing_right"]
+            outside[row["node_id"]] = outside[a] | outside[b]
+            row["step"] = number
+        return _frame(m.made)
+
+    return run
+
+
 def _parallel(points: DataFrame, edges: DataFrame, error: str, pick: Callable[[DataFrame], DataFrame], max_rounds: int, base: DataFrame | None = None) -> DataFrame:
     """Rounds of picked merges until no edge is left; a disconnected mesh ends as a forest."""
     first = leaves(points) if base is None else base
@@ -314,23 +338,7 @@ def _parallel(points: DataFrame, edges: DataFrame, error: str, pick: Callable[[D
         rows = _with_neighbours(active.join(label.withColumnRenamed("v", "node_id"), "node_id"), edges)
         mates = chosen.join(label.withColumnRenamed("v", "a"), "a").groupBy("label").agg(F.sort_array(F.collect_list(F.struct("a", "b"))).alias("mates"))
 
-        def run(pdf: pd.DataFrame, number=number) -> pd.DataFrame:
-            recs = pdf.sort_values("node_id").to_dict("records")
-            m = Merger([{k: r[k] for k in cols} for r in recs], [(e["a"], e["b"]) for e in recs[0]["mates"]], error)
-            # Points outside the group take part as wings by their ids only; the group's own edges order the merges.
-            m.run()
-            outside = {r["node_id"]: set(r["near"] if r["near"] is not None else ()) for r in recs}
-            group = set(outside)
-            for row in m.made:
-                a, b = row["left_id"], row["right_id"]
-                shared = sorted((outside[a] & outside[b]) - group)
-                row["wing_left"] = shared[0] if shared and row["wing_left"] is None else row["wing_left"]
-                row["wing_right"] = shared[1] if len(shared) > 1 and row["wing_right"] is None else row["wing_right"]
-                outside[row["node_id"]] = outside[a] | outside[b]
-                row["step"] = number
-            return _frame(m.made)
-
-        new = materialize(rows.join(mates, "label").groupBy("label").applyInPandas(run, TREE_NODE), "merged")
+        new = materialize(rows.join(mates, "label").groupBy("label").applyInPandas(_group_merger(error, number), TREE_NODE), "merged")
         made.append(new)
         # A group's points all move to the group's last node, which is the one that is nobody's child.
         kids = new.select(F.explode(F.array("left_id", "right_id")).alias("node_id"))

@@ -34,7 +34,7 @@ def degree(edges: DataFrame) -> DataFrame:
 def agreement(got: DataFrame, exact: DataFrame, keys: list[str]) -> DataFrame:
     """missing, extra, both: rows of two cuts compared."""
     a, b = got.select(*keys).distinct().withColumn("g", F.lit(1)), exact.select(*keys).distinct().withColumn("e", F.lit(1))
-    return a.join(b, keys, "full").agg(F.count_if("g IS NULL").alias("missing"), F.count_if("e IS NULL").alias("extra"), F.count_if("g IS NOT NULL AND e IS NOT NULL").alias("both"))
+    return a.join(b, keys, "full").agg(F.count_if(F.expr("g IS NULL")).alias("missing"), F.count_if(F.expr("e IS NULL")).alias("extra"), F.count_if(F.expr("g IS NOT NULL AND e IS NOT NULL")).alias("both"))
 
 
 def surface_error(points: DataFrame, cut: DataFrame) -> DataFrame:

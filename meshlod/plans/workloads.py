@@ -121,15 +121,15 @@ def lod_flat(bench: Bench, points: DataFrame, share: float = 0.10, levels=LEVEL_
 
 
 def roi_tilted(bench: Bench, points: DataFrame, shares=ROI_SHARES, n: int = 20) -> DataFrame:
-    return compare(bench, points, [(s, [tilted_by_angle(r, bench.mean, 0.5, bench.top) for r in places(bench.side, s, n)]) for s in shares], False)
+    return compare(bench, points, [(s, [tilted_by_angle(r, bench.mean, 0.5, bench.top, bench.side) for r in places(bench.side, s, n)]) for s in shares], False)
 
 
 def emin_tilted(bench: Bench, points: DataFrame, share: float = 0.10, levels=LEVEL_SHARES, n: int = 20) -> DataFrame:
-    return compare(bench, points, [(v, [tilted_by_angle(r, bench.top * v, 0.5, bench.top) for r in places(bench.side, share, n)]) for v in levels], False)
+    return compare(bench, points, [(v, [tilted_by_angle(r, bench.top * v, 0.5, bench.top, bench.side) for r in places(bench.side, share, n)]) for v in levels], False)
 
 
 def angle_tilted(bench: Bench, points: DataFrame, share: float = 0.10, angles=ANGLE_SHARES, n: int = 20) -> DataFrame:
-    return compare(bench, points, [(a, [tilted_by_angle(r, bench.top * 0.01, a, bench.top) for r in places(bench.side, share, n)]) for a in angles], False)
+    return compare(bench, points, [(a, [tilted_by_angle(r, bench.top * 0.01, a, bench.top, bench.side) for r in places(bench.side, share, n)]) for a in angles], False)
 
 
 def k_sweep(bench: Bench, queries: list[TiltedQuery], ks=(1, 2, 4, 8, 16)) -> DataFrame:
