@@ -38,40 +38,93 @@ _ENCODERS: dict[tuple, "WordCache"] = {}
 class WordCache(dict):
     """Ids of each blank-separated chunk, as little-endian bytes, encoded by the library when first
     met. The tokenizer's pre-tokens never hold a blank or a line feed, so the chunks of a text
-    encode to what the whole text encodes to. At ``limit`` chunks the cache starts anew."""
+    encode to what the whole text encodes to.
 
-    def __init__(self, path: str, width: int, limit: int = 500_000):
+    Plain words (lower-case Latin letters) of a batch are encoded together by the library's BPE model
+    without its normaliser, which has nothing to do there; tokens that end a word cut the ids apart.
+    Other chunks go through the whole tokenizer. The cache has two generations of ``limit`` chunks;
+    what is met again moves to the younger one, and the elder is dropped when that is full."""
+
+    def __init__(self, path: str, width: int, limit: int = 450_000):
         import os
 
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
-        from tokenizers import Tokenizer
+        from tokenizers import Tokenizer, pre_tokenizers
 
         super().__init__()
         self.library = Tokenizer.from_file(path)
         self.width, self.limit = width, limit
+        self.bare = Tokenizer(self.library.model)
+        self.bare.pre_tokenizer = pre_tokenizers.WhitespaceSplit()
+        vocabulary = self.library.get_vocab()
+        self.ends = np.zeros(max(vocabulary.values()) + 1, bool)
+        self.ends[[i for t, i in vocabulary.items() if t.endswith("</w>")]] = True
+        visible = _byte_letters()
+        letters = [chr(c) for c in range(0x61, 0x250) if chr(c).isalpha() and chr(c).lower() == chr(c) and (c > 0xDE or c < 0x7B)]
+        self.spelled = {ord(c): "".join(visible[b] for b in c.encode()) for c in letters}
+        self.plain = re.compile(f"([{''.join(letters)}]+)([.,]?)")
+        self.elder: dict[str, bytes] = {}
         self[""] = b""
 
     def raw(self, chunk: str) -> bytes:
         ids = self.library.encode_batch_fast([chunk], add_special_tokens=False)[0].ids
         return np.asarray(ids, f"<u{self.width}").tobytes()
 
-    def __missing__(self, chunk: str) -> bytes:
-        if len(self) >= self.limit:
+    def learn(self, chunks: set[str]) -> None:
+        """Encode those of a batch's chunks that are new."""
+        if len(self) > self.limit:
+            self.elder = dict(self)
             self.clear()
             self[""] = b""
-        # A lone full stop or comma after an ASCII letter is a pre-token of its own.
-        if len(chunk) > 1 and chunk[-1] in ".," and chunk[-2].isascii() and chunk[-2].isalpha():
-            got = self[chunk[:-1]] + self[chunk[-1]]
-        else:
-            got = self.raw(chunk)
-        self[chunk] = got
-        return got
-
-    def encode(self, text: str) -> bytes:
-        # ASCII and Latin letters have one lower case in both libraries; others are left to the tokenizer.
-        if text.isascii() or not _BEYOND_LATIN.search(text):
-            text = text.lower()
-        return b"".join(map(self.__getitem__, text.replace("\n", " ").split(" ")))
+        words: dict[str, list[str]] = {}
+        for chunk in chunks.difference(self):
+            if (known := self.elder.get(chunk)) is not None:
+                self[chunk] = known
+            elif m := self.plain.fullmatch(chunk):
+                words.setdefault(m[1], []).append(chunk)
+            else:
+                self[chunk] = self.raw(chunk)
+        todo = []
+        for word in words:
+            if (known := self.get(word) or self.elder.get(word)) is not None:
+                self[word] = known
+            else:
+                todo.append(word)
+        lines = [" ".join(todo[k : k + 256]).translate(self.spelled) for k in range(0, len(todo), 256)]
+        at = 0
+        for line in self.bare.encode_batch_fast(lines, add_special_tokens=False) if lines else ():
+            ids = np.asarray(line.ids, f"<u{self.width}")
+            data, begin = ids.tobytes(), 0
+            for end in ((np.flatnonzero(self.ends[ids]) + 1) * self.width).tolist():
+                self[todo[at]] = data[begin:end]
+                begin, at = end, at + 1
+        if at != len(todo):
+            raise ValueError("a word's last token isn't marked as such in this vocabulary")
+        for word, same in words.items():
+            for chunk in same:
+                if chunk != word:
+                    mark = chunk[-1]
+                    self[chunk] = self[word] + (self[mark] if mark in self else self.setdefault(mark, self.raw(mark)))
+
+    def encode(self, texts: list) -> list[bytes]:
+        split = []
+        for text in texts:
+            text = text or ""
+            # ASCII and Latin letters have one lower case in both libraries; others are left to the tokenizer.
+            if text.isascii() or not _BEYOND_LATIN.search(text):
+                text = text.lower()
+            split.append(text.replace("\n", " ").split(" "))
+        self.learn(set().union(*split))
+        get = self.__getitem__
+        return [b"".join(map(get, chunks)) for chunks in split]
+
+
+def _byte_letters() -> list[str]:
+    """The visible letter by which byte-level vocabularies write each byte: printable Latin-1 bytes are
+    themselves, the others follow from U+0100 on in their order."""
+    own = {*range(0x21, 0x7F), *range(0xA1, 0xAD), *range(0xAE, 0x100)}
+    rest = iter(range(0x100, 0x200))
+    return [chr(b) if b in own else chr(next(rest)) for b in range(256)]
 
 
 def encoder(path: str, width: int) -> WordCache:
@@ -210,8 +263,9 @@ def write_shards(docs: DataFrame, tokenizer_path: str, out: str, end_id: int = 2
                 sink = fs.open_output_stream(path, compression=None)
                 writer = ShardWriter(sink, width, frame_bytes)
                 encode = encoder(tokenizer_path, width).encode
-            for doc_id, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
-                writer.add(doc_id, encode(text or "") + end)
+            for part in (batch.slice(k, 256) for k in range(0, batch.num_rows, 256)):
+                for doc_id, ids in zip(part.column(0).to_pylist(), encode(part.column(1).to_pylist()), strict=True):
+                    writer.add(doc_id, ids + end)
         if writer is not None:
             writer.close()
             sink.close()
