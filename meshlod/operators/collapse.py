@@ -323,7 +323,7 @@ def _group_merger(error: str, number: int) -> Callable[[pd.DataFrame], pd.DataFr
     return run
 
 
-def _parallel(points: DataFrame, edges: DataFrame, error: str, pick: Callable[[DataFrame], DataFrame], max_rounds: int, base: DataFrame | None = None) -> DataFrame:
+def _parallel(points: DataFrame, edges: DataFrame, error: str, pick: Callable[[DataFrame], DataFrame], max_rounds: int, base: DataFrame | None = None, pairs: bool = False) -> DataFrame:
     """Rounds of picked merges until no edge is left; a disconnected mesh ends as a forest."""
     first = leaves(points) if base is None else base
     cols = ("node_id", "sx", "sy", "sz", "n", "leaf_count", "min_leaf")
@@ -334,7 +334,8 @@ def _parallel(points: DataFrame, edges: DataFrame, error: str, pick: Callable[[D
         if not edges.take(1):
             break
         chosen = materialize(pick(edge_errors(active, edges, error)), "picked")
-        label = _forest_labels(chosen)
+        # Independent pairs are groups as they are; trees need their least label spread.
+        label = chosen.select(F.explode(F.array("a", "b")).alias("v"), F.col("a").alias("label")) if pairs else _forest_labels(chosen)
         rows = _with_neighbours(active.join(label.withColumnRenamed("v", "node_id"), "node_id"), edges)
         mates = chosen.join(label.withColumnRenamed("v", "a"), "a").groupBy("label").agg(F.sort_array(F.collect_list(F.struct("a", "b"))).alias("mates"))
 
@@ -360,7 +361,7 @@ def groups(points: DataFrame, edges: DataFrame, error: str = "weighted_gap", max
 
 def rounds(points: DataFrame, edges: DataFrame, error: str = "weighted_gap", max_rounds: int = 10_000) -> DataFrame:
     """Only edges that both ends picked collapse: independent pairs. Hubs make many rounds."""
-    return _parallel(points, edges, error, lambda e: _picked(e).where("ends = 2"), max_rounds)
+    return _parallel(points, edges, error, lambda e: _picked(e).where("ends = 2"), max_rounds, pairs=True)
 
 
 def tiled(points: DataFrame, edges: DataFrame, tile_side: int = 8, error: str = "weighted_gap") -> DataFrame:
