@@ -13,8 +13,7 @@ Jaccard similarity is at least ``percent`` / 100. The join never compares all wi
 * Stars. A task sorts the keys of some thousand documents, keeps one document of each key as its leader
   and sends key ranges as compressed blocks; the task of a range joins the leaders of one key. So a key
   that a third of all documents have costs its range one entry for each of those blocks. Documents are
-  first compared with their leaders only. A hashed bitmap of each set (parity of its elements in 512
-  cells) bounds the overlap from above by a bit count; pairs that pass are verified on the sorted
+  first compared with their leaders only. A hashed bitmap of each set A hashed bitmap of each set (parity of its elements in 512 bounds the overlap from above by a bit count; pairs that pass are verified on the sorted
   arrays. Links join to components by alternating star contraction.
 * Tiles. Keys whose documents still lie in several components go on: they are dealt over tiles of
   bounded size, each pair of tiles to one task, which first compares bitmaps of different components;
@@ -134,9 +133,27 @@ def keys_of(s: np.ndarray, percent: int) -> np.ndarray:
 
 
 def bitmap(s: np.ndarray) -> np.ndarray:
-    """Parity of the elements in each of 512 cells, as eight 64-bit words."""
-    odd = np.bincount((s & np.uint64(CELLS - 1)).astype("i8"), minlength=CELLS).astype("u1") & 1
-    return np.packbits(odd).view("u8")
+    """Parity of the elements in each of 512 cells, or in twice to four times as many as the set has
+    elements, as 64-bit words."""
+    cells = CELLS
+    while cells < 2 * len(s):
+        cells *= 2
+    odd = np.bincount((s & np.uint64(cells - 1)).astype("i8"), minlength=cells).astype("u1") & 1
+    return np.packbits(odd, bitorder="little").view("u8")
+
+
+def fold(bits: np.ndarray, words: int) -> np.ndarray:
+    """The same parities in fewer cells: a set's coarser bitmap is its finer one's halves combined."""
+    while bits.shape[-1] > words:
+        half = bits.shape[-1] // 2
+        bits = bits[..., :half] ^ bits[..., half:]
+    return bits
+
+
+def apart(a: np.ndarray, b: np.ndarray) -> int:
+    """Cells in which two sets differ: at most the number of elements in which they do."""
+    words = min(len(a), len(b))
+    return int(np.bitwise_count(fold(a, words) ^ fold(b, words)).sum())
 
 
 def enough(overlap, sizes, percent: int):
@@ -310,6 +327,19 @@ def _texts(docs: DataFrame, ids: DataFrame, **columns: str) -> DataFrame:
     return materialize(rows.join(few, "doc_id", "left_semi"), "texts")
 
 
+def bounded(wide: DataFrame, percent: int) -> DataFrame:
+    """The pairs (a, b) whose bit counts let their sets link."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            x, y = ([np.array(v, "i8").view("u8") for v in batch.column(k).to_pylist()] for k in (4, 5))
+            both = (batch.column(2).to_numpy().astype("i8") + batch.column(3).to_numpy()).tolist()
+            ok = pa.array([enough((n - apart(p, q)) // 2, n, percent) for p, q, n in zip(x, y, both, strict=True)], pa.bool_())
+            yield pa.RecordBatch.from_arrays([batch.column(0).filter(ok), batch.column(1).filter(ok)], names=["a", "b"])
+
+    return wide.select("a", "b", "a_size", "b_size", "a_bits", "b_bits").mapInArrow(run, "a long, b long")
+
+
 def verified(pairs: DataFrame, texts: DataFrame, n: int, percent: int) -> DataFrame:
     """The pairs (a, b) whose sets link. Joins bring both texts; arrays of the last texts are kept."""
     both = pairs.join(texts.select(F.col("doc_id").alias("b"), F.col("text").alias("text_b")), "b").join(texts.select(F.col("doc_id").alias("a"), F.col("text").alias("text_a")), "a")
@@ -336,9 +366,13 @@ def _compare(key: tuple, table: pa.Table, percent: int) -> Iterator[tuple[int, n
     """For each row of a pair of tiles the later rows (or those of the other tile) of other components
     whose bitmaps let them link. Sending a list of rows back marks them as joined to the row."""
     sizes = table["size"].to_numpy()
-    bits = np.array(table["bits"].to_pylist(), "i8").reshape(-1, CELLS // 64).view("u8")
+    each = [np.array(b, "i8").view("u8") for b in table["bits"].to_pylist()]
+    words = min(map(len, each), default=CELLS // 64)
+    bits = np.stack([fold(b, words) for b in each])
     sides, comps = table["side"].to_numpy(), table["component"].to_numpy().copy()
     one = key[1].as_py() == key[2].as_py()
+    here = key[0].as_py()
+    keys = [frozenset(x) for x in table["keys"].to_pylist()]
     at = np.arange(len(sizes))
     for i in range(len(sizes)) if one else np.flatnonzero(sides == 0).tolist():
         maybe = comps != comps[i]
@@ -347,19 +381,27 @@ def _compare(key: tuple, table: pa.Table, percent: int) -> Iterator[tuple[int, n
         both = sizes[rest].astype("i8") + int(sizes[i])
         far = np.bitwise_count(bits[rest] ^ bits[i]).sum(axis=1).astype("i8")
         rest = rest[enough((both - far) // 2, both, percent)]
+        # A pair that shares several open keys is compared under the least of them alone.
+        rest = rest[[min(keys[i] & keys[j]) == here for j in rest.tolist()]] if len(rest) else rest
         if len(rest):
             for j in (yield i, rest) or ():
                 comps[comps == comps[j]] = comps[i]
 
 
 def tiles_to_verify(rows: DataFrame, percent: int) -> DataFrame:
-    """key, t, u of the pairs of tiles in which some pair passes the bound."""
+    """key, t, u, doc: of each pair of tiles the documents of pairs that pass the bound; at most the
+    documents of the two tiles."""
 
     def run(key: tuple, table: pa.Table) -> pa.Table:
-        some = next(_compare(key, table, percent), None) is not None
-        return pa.table({k: pa.array([v.as_py()] if some else [], pa.int64()) for k, v in zip(("key", "t", "u"), key, strict=True)})
+        some: set[int] = set()
+        for i, rest in _compare(key, table, percent):
+            some.add(i)
+            some.update(rest.tolist())
+        docs = table["doc"].take(pa.array(sorted(some), pa.int64()))
+        same = [pa.array([v.as_py()] * len(docs), pa.int64()) for v in key]
+        return pa.table([*same, docs], names=["key", "t", "u", "doc"])
 
-    return rows.select("key", "t", "u", "side", "component", "size", "bits").groupBy("key", "t", "u").applyInArrow(run, "key long, t long, u long")
+    return rows.select("key", "t", "u", "side", "component", "size", "bits", "keys", "doc").groupBy("key", "t", "u").applyInArrow(run, "key long, t long, u long, doc long")
 
 
 def tile_links(rows: DataFrame, n: int, percent: int) -> DataFrame:
@@ -408,13 +450,16 @@ def link(docs: DataFrame, n: int = 3, percent: int = 90, tile_elements: int = 1
     # Equal sets are linked through the least id that has them.
     sets = nodes.groupBy("set_lo", "set_hi").agg(F.min("doc").alias("a"), F.max("doc").alias("most")).where("a < most").drop("most")
     copies = materialize(nodes.select("doc", "set_lo", "set_hi").join(sets, ["set_lo", "set_hi"]).where("a <> doc").select("a", F.col("doc").alias("b")).distinct(), "copies")
-    stars = materialize(members(sigs.where("part IS NOT NULL"), parts), "members")
+    # A copy's place in the stars goes to the least id of its set.
+    own = broadcast_if_small(copies.groupBy(F.col("b").alias("copy")).agg(F.min("a").alias("own")))
+    stars = members(sigs.where("part IS NOT NULL"), parts)
+    for end in ("leader", "doc"):
+        stars = stars.join(own, stars[end] == F.col("copy"), "left").withColumn(end, F.coalesce("own", end)).drop("copy", "own")
+    stars = materialize(stars.where("leader <> doc").distinct(), "members")
     side = lambda k: nodes.select(*(F.col(c).alias(f"{k}_{c}" if c != "doc" else k) for c in ("doc", "size", "set_lo", "set_hi", "bits")))
     wide = stars.select(F.col("leader").alias("a"), F.col("doc").alias("b")).distinct().join(side("b"), "b").join(side("a"), "a")
-    far = sum((F.bit_count(F.col("a_bits")[k].bitwiseXOR(F.col("b_bits")[k])) for k in range(CELLS // 64)), F.lit(0))
-    both = F.col("a_size") + F.col("b_size")
-    wide = wide.where("a_set_lo <> b_set_lo OR a_set_hi <> b_set_hi").where((100 + percent) * F.floor((both - far) / 2) >= percent * both)
-    pairs = materialize(wide.select("a", "b").distinct(), "pairs")
+    wide = wide.where("a_set_lo <> b_set_lo OR a_set_hi <> b_set_hi")
+    pairs = materialize(bounded(wide, percent).distinct(), "pairs")
     ids = pairs.select(F.col("a").alias("id")).union(pairs.select(F.col("b").alias("id"))).distinct()
     links = materialize(verified(pairs, _texts(docs, ids, **columns), n, percent), "links").union(copies)
     comps = components(links)
@@ -428,7 +473,8 @@ def link(docs: DataFrame, n: int = 3, percent: int = 90, tile_elements: int = 1
     keys = keys.groupBy("n", "print", "print2").agg(F.min("key").alias("key")).select("key", "n")
     rows = open_rows.join(keys, "key")
     ends = rows.select("key", "n", "doc", "component").union(rows.select("key", "n", F.col("leader"), F.col("lead"))).distinct()
-    todo = materialize(ends.join(nodes.select("doc", "size", "bits"), "doc"), "open")
+    lists = ends.groupBy("doc").agg(F.collect_set("key").alias("keys"))  # at most the keys of one set
+    todo = materialize(ends.join(nodes.select("doc", "size", "bits"), "doc").join(lists, "doc"), "open")
     if todo.take(1):
         # All sets of a key are of one band, so a tile's share of the elements is bounded. A power of
         # two, from the key's number of documents and the sizes of the band, the same for all its rows.
@@ -436,9 +482,9 @@ def link(docs: DataFrame, n: int = 3, percent: int = 90, tile_elements: int = 1
         top = todo.groupBy("key").agg(F.max("size").alias("top"))
         dealt = todo.join(top, "key").withColumn("tiles", F.pow(2, F.ceil(F.log2(F.greatest(F.lit(1.0), (F.col("n") + 1) / per_tile)))).cast("long"))
         dealt = dealt.withColumn("mine", F.pmod(F.xxhash64("doc", F.lit(1)), F.col("tiles"))).withColumn("other", F.explode(F.sequence(F.lit(0).cast("long"), F.col("tiles") - 1)))
-        dealt = dealt.select("key", "doc", "component", "size", "bits", F.least("mine", "other").alias("t"), F.greatest("mine", "other").alias("u"), F.when(F.col("mine") <= F.col("other"), 0).otherwise(1).alias("side"))
+        dealt = dealt.select("key", "doc", "component", "size", "bits", "keys", F.least("mine", "other").alias("t"), F.greatest("mine", "other").alias("u"), F.when(F.col("mine") <= F.col("other"), 0).otherwise(1).alias("side"))
         chosen = materialize(tiles_to_verify(dealt, percent), "tiles")
-        dense = materialize(dealt.join(chosen, ["key", "t", "u"], "left_semi"), "dense") if chosen.take(1) else None
+        dense = materialize(dealt.join(chosen, ["key", "t", "u", "doc"], "left_semi"), "dense") if chosen.take(1) else None
         if dense is not None:
             texts = _texts(docs, dense.select(F.col("doc").alias("id")).distinct(), **columns).withColumnRenamed("doc_id", "doc")
             more = materialize(tile_links(dense.join(texts, "doc"), n, percent), "tile-links")
