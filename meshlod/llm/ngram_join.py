@@ -6,15 +6,17 @@ Jaccard similarity is at least ``percent`` / 100. The join never compares all wi
 * Size bands. Linked sets differ in size by the threshold at most, so they lie in one band or in
   neighbouring ones; each band serves as a configuration for its own sets and for those of the next
   that can link downwards.
-* Part signatures. Linked sets of a configuration differ in at most k elements. The hash space is cut
-  in k + 1 parts, so at least one part agrees entirely; what one part holds, hashed, is a key. If two
-  linked sets agree in empty parts only, both have an empty part, and sets that have one also emit the
-  keys of their prefix (their smallest hashes, enough of them to meet any partner).
+* Rare prefixes. Shingles are ordered by how often they occur, rarest first. Two linked sets of a
+  configuration share at least one of the first few (a tenth of the set, for a threshold of 0.9), so
+  these are a set's keys. Frequencies come from one pass over all texts: a table of hashed counters of
+  fixed size, which is summed over the tasks and sent to all. Counters that several shingles share only
+  move a shingle back in the order; any order gives exact results, a good one gives few false partners.
 * Stars. A task sorts the keys of some thousand documents, keeps one document of each key as its leader
   and sends key ranges as compressed blocks; the task of a range joins the leaders of one key. So a key
   that a third of all documents have costs its range one entry for each of those blocks. Documents are
-  first compared with their leaders only. A hashed bitmap of each set A hashed bitmap of each set (parity of its elements in 512 bounds the overlap from above by a bit count; pairs that pass are verified on the sorted
-  arrays. Links join to components by alternating star contraction.
+  first compared with their leaders only. A hashed bitmap of each set (parities of its elements in 512
+  cells or more) bounds the overlap from above by a bit count; pairs that pass are verified on the
+  sorted arrays. Links join to components by alternating star contraction.
 * Tiles. Keys whose documents still lie in several components go on: they are dealt over tiles of
   bounded size, each pair of tiles to one task, which first compares bitmaps of different components;
   only tiles with a pair that passes get the texts, and join components as they find links. This makes
@@ -30,10 +32,12 @@ from __future__ import annotations
 
 import struct
 from collections.abc import Iterator
+from itertools import chain
 
 import numpy as np
 import pyarrow as pa
 import zstandard
+from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -45,6 +49,7 @@ MIX1, MIX2, MIX3 = (np.uint64(x) for x in (0x9E3779B97F4A7C15, 0xBF58476D1CE4E5B
 CELLS = 512
 GROWTH = 3, 2  # sizes of a band grow by this ratio
 CHUNK_DOCS, CHUNK_KEYS = 4096, 2_000_000
+COUNTERS, SLICES, SALTS = 1 << 22, 64, 32  # hashed counters of the order; how their sums are dealt
 
 _WORDS: dict[bytes, int] = {}
 
@@ -82,6 +87,53 @@ def shingles(text: str | None, n: int = 3) -> np.ndarray:
     return np.unique(out)
 
 
+def shingle_sets(texts: list[str | None], n: int) -> list[np.ndarray]:
+    """``shingles`` of many texts, hashed in one go."""
+    words = [(text or "").encode().translate(LOWER).split() for text in texts]
+    edge = np.concatenate([[0], np.cumsum([len(w) for w in words])]).astype("i8").tolist()
+    h = np.fromiter(map(_HASH.__getitem__, chain.from_iterable(words)), "u8", edge[-1])
+    rolled = np.full(max(0, len(h) - n + 1), n, "u8")
+    for k in range(n):
+        rolled = mix(rolled * MIX1 + h[k : k + len(rolled)])
+    return [np.unique(rolled[a : b - n + 1]) if b - a >= n else shingles(text, n) for text, a, b in zip(texts, edge[:-1], edge[1:], strict=True)]
+
+
+def rarity(docs: DataFrame, n: int, counters: int = COUNTERS, **columns: str) -> np.ndarray:
+    """For each hashed counter the logarithm of the number of (document, shingle) pairs it has seen, in
+    quarters of a power of two: a table of fixed size, whatever the number of documents."""
+    zstd = zstandard.ZstdCompressor
+
+    def rows(found: dict[int, np.ndarray], salt: int) -> pa.RecordBatch:
+        blobs = [zstd(level=1).compress(np.minimum(x, 2**32 - 1).astype("u4").view("u1").reshape(-1, 4).T.tobytes()) for x in found.values()]
+        return pa.RecordBatch.from_arrays([pa.array(found, pa.int32()), pa.array([salt] * len(found), pa.int32()), pa.array(blobs, pa.binary())], names=["slice", "salt", "counts"])
+
+    def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        counts = np.zeros(counters, "u4")
+        for batch in batches:
+            for k in range(0, batch.num_rows, 512):
+                sets = shingle_sets(batch.column(1).slice(k, 512).to_pylist(), n)
+                np.add.at(counts, (np.concatenate(sets) & np.uint64(counters - 1)).astype("i8"), np.uint32(1))
+        yield rows({k: x for k, x in enumerate(np.split(counts, SLICES)) if x.any()}, TaskContext.get().partitionId() % SALTS)
+
+    def add(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        sums: dict[int, np.ndarray] = {}
+        for batch in batches:
+            for k, blob in zip(batch.column(0).to_pylist(), batch.column(2).to_pylist(), strict=True):
+                raw = zstandard.ZstdDecompressor().decompress(blob, max_output_size=4 * counters // SLICES)
+                x = np.ascontiguousarray(np.frombuffer(raw, "u1").reshape(4, -1).T).view("u4").ravel()
+                sums[k] = sums.get(k, 0) + x.astype("u8")
+        yield rows(sums, 0)
+
+    schema = "slice int, salt int, counts binary"
+    sums = id_text(docs, **columns).mapInArrow(count, schema).repartition(SLICES, "slice", "salt").mapInArrow(add, schema).repartition(SLICES, "slice").mapInArrow(add, schema)
+    out = np.zeros((SLICES, counters // SLICES), "u1")
+    for k, _, blob in sums.collect():  # one row a slice
+        raw = zstandard.ZstdDecompressor().decompress(blob, max_output_size=4 * counters // SLICES)
+        x = np.ascontiguousarray(np.frombuffer(raw, "u1").reshape(4, -1).T).view("u4").ravel()
+        out[k] = 4 * np.log2(1.0 + x)
+    return out.ravel()
+
+
 def band_of(size: int, percent: int) -> tuple[int, int, int]:
     """(band, its last size, the last size of the band before): a set's partners lie in its own band or
     a neighbour."""
@@ -101,35 +153,25 @@ def differences(last: int, percent: int) -> int:
 _BANDS: dict[tuple[int, int], tuple[int, int, int]] = {}
 
 
-def keys_of(s: np.ndarray, percent: int) -> np.ndarray:
-    """Keys of a set: part signatures under its two configurations, and prefix keys where needed."""
+def keys_of(s: np.ndarray, percent: int, ranks: np.ndarray) -> np.ndarray:
+    """Keys of a set under its two configurations: its rarest shingles, as many as it takes to share
+    one with any partner."""
     size = len(s)
+    if not size:
+        return s
     if (size, percent) not in _BANDS:
         if len(_BANDS) > 100_000:
             _BANDS.clear()
         _BANDS[size, percent] = band_of(size, percent)
     band, last, before = _BANDS[size, percent]
-    mixed = mix(s ^ MIX1)
-    total = np.concatenate([np.zeros(1, "u8"), np.cumsum(mixed)])
-    out = []
-    for number, top in ((band, last), (band - 1, before)):
-        if not top or size * percent > top * 100:  # too large for any partner there
-            continue
-        k = differences(top, percent)
-        if k == 0:  # only equal sets can link, and they are one node
-            continue
-        config = np.full(1, number + 1, "u8")
-        parts = k + 1
-        cuts = np.searchsorted(s, (np.arange(1, parts) * (2.0**64 / parts)).astype("u8"))
-        edge = np.concatenate([[0], cuts, [size]])
-        held = np.diff(edge)
-        full = np.flatnonzero(held)
-        sums = total[edge[full + 1]] - total[edge[full]]
-        out.append(mix(sums + full.astype("u8") * MIX2 + held[full].astype("u8")) ^ config * MIX3)
-        if parts > len(full):
-            prefix = s[: size - -(-size * percent // 100) + 1]
-            out.append(mix(prefix + MIX2) ^ config * MIX1)
-    return np.concatenate(out) if out else np.zeros(0, "u8")
+    # Too large for any partner in the lower band, or only equal sets can link, and they are one node.
+    configs = [k for k, top in ((band, last), (band - 1, before)) if top and size * percent <= top * 100 and differences(top, percent)]
+    if not configs:
+        return s[:0]
+    order = ranks[(s & np.uint64(len(ranks) - 1)).astype("i8")].astype("u8") << np.uint64(56) | mix(s ^ MIX1) >> np.uint64(8)
+    n = size - -(-size * percent // 100) + 1
+    prefix = mix(np.partition(order, n - 1)[:n] + MIX2)
+    return np.concatenate([prefix ^ mix(np.full(1, k + 1, "u8") * MIX3) for k in configs])
 
 
 def bitmap(s: np.ndarray) -> np.ndarray:
@@ -203,6 +245,7 @@ def signatures(docs: DataFrame, n: int, percent: int, parts: int, **columns: str
     """One narrow pass over the texts with two kinds of rows. Facts (part null): a document's set size,
     a 128-bit digest of the set, its bitmap. Blocks (part = a range of keys): ``heads``, the leaders of
     the block's keys, and ``tails``, the documents behind them (key, document, leader)."""
+    table = docs.sparkSession.sparkContext.broadcast(rarity(docs, n, **columns).tobytes())  # of fixed size
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         names = ("doc_id", "n_shingles", "set_lo", "set_hi", "bits", "part", "heads", "tails")
@@ -215,6 +258,7 @@ def signatures(docs: DataFrame, n: int, percent: int, parts: int, **columns: str
         owners: list[int] = []
         seen: set[tuple[int, int]] = set()
         held = 0
+        ranks = np.frombuffer(table.value, "u1")
 
         def flush() -> pa.RecordBatch:
             every, docs_, leader = _stars(np.concatenate(keys), np.repeat(np.array(owners, "i8"), [len(k) for k in keys]))
@@ -235,15 +279,14 @@ def signatures(docs: DataFrame, n: int, percent: int, parts: int, **columns: str
         for batch in batches:
             for part in (batch.slice(k, 512) for k in range(0, batch.num_rows, 512)):
                 got: dict[str, list] = {k: [] for k in ("doc_id", "n_shingles", "set_lo", "set_hi", "bits")}
-                for doc_id, text in zip(part.column(0).to_pylist(), part.column(1).to_pylist(), strict=True):
-                    s = shingles(text, n)
+                for doc_id, s in zip(part.column(0).to_pylist(), shingle_sets(part.column(1).to_pylist(), n), strict=True):
                     lo, hi = np.array([mix(s).sum(dtype="u8"), mix(s ^ MIX3).sum(dtype="u8")]).view("i8").tolist()
                     for name, value in zip(got, (doc_id, len(s), lo, hi, bitmap(s).view("i8")), strict=True):
                         got[name].append(value)
                     if len(s) and doc_id is not None and (lo, hi) not in seen:
                         # Equal sets of one block send their keys once; copies are linked by their digest.
                         seen.add((lo, hi))
-                        keys.append(keys_of(s, percent))
+                        keys.append(keys_of(s, percent, ranks))
                         owners.append(doc_id)
                         held += len(keys[-1])
                         if len(owners) >= CHUNK_DOCS or held >= CHUNK_KEYS:

@@ -333,11 +333,12 @@ def test_ngram_join(spark, docs, rows, empty, n, percent):
         assert ngram_join.link(empty).count() == 0 and ngram_join.keep_one(empty).count() == 0
 
 
-def test_part_keys_meet_every_link():
+def test_prefix_keys_meet_every_link():
     """Random linked pairs at the edge of the threshold share a key."""
     import numpy as np
 
     rng = np.random.default_rng(2)
+    ranks = rng.integers(0, 9, 64).astype("u1")
     for percent in (80, 90):
         for size in list(range(1, 60)) + [200, 777]:
             for _ in range(6):
@@ -347,7 +348,16 @@ def test_part_keys_meet_every_link():
                     if len(b) == 0 or not ngram_join.verify(a, b, percent):
                         break
                     if drop or len(b) != len(a):
-                        assert np.intersect1d(ngram_join.keys_of(a, percent), ngram_join.keys_of(b, percent)).size
+                        assert np.intersect1d(ngram_join.keys_of(a, percent, ranks), ngram_join.keys_of(b, percent, ranks)).size
+
+
+def test_shingle_sets_of_many_texts():
+    import numpy as np
+
+    texts = [None, "", " ", "one", "one two", "A b c d e f", "a B c d a b c d", "x " * 50, "last one here ok"]
+    for n in (1, 3, 5):
+        for text, s in zip(texts, ngram_join.shingle_sets(texts, n), strict=True):
+            assert np.array_equal(s, ngram_join.shingles(text, n))
 
 
 def brute_hits(words, items):
