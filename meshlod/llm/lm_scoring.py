@@ -1,11 +1,19 @@
 """Cross-entropy difference: how much better a target model explains a document than a background one.
 
-Both models are word bigrams over ONE vocabulary: the ``words`` commonest words of the background
-corpus, and classes of the rest by length and first byte. Counts of words and of bigrams cover every
-word of every document. A bigram's probability interpolates its count with the word's own probability
-(absolute discounting with the freed mass, Kneser-Ney's discount estimate), and the word's with the
-uniform one, in both models alike. The bigram space is the square of the vocabulary, so counts are
-exact, without hashing, and the table of per-token losses has a fixed size whatever the corpus.
+Both models are word bigrams over ONE vocabulary: all words of the corpus, without a cap (``words`` = None),
+or its ``words`` commonest ones and classes of the rest by length and first byte. Counts of words and of
+bigrams cover every word of every document. A bigram's probability interpolates its count with the word's
+own probability (absolute discounting with the freed mass, Kneser-Ney's discount estimate), and the word's
+with the uniform one, in both models alike. Words are told apart by 64-bit hashes.
+
+No task and not the driver holds the vocabulary; everything is dealt over parts, as many as the texts need:
+
+* Tokens. One pass over the texts sends each bigram with its row to the part of the bigram, as compressed
+  blocks. So a part has all that is counted of its bigrams, and a word that is everywhere is spread over
+  all of them. Parts are kept as a table in the shared folder.
+* Words. Each part sends what it counted of its words (as contexts: tokens and kinds of followers) to the
+  words' owners, ranges of hashes; an owner sums them and answers each part in the order it asked.
+* Losses. With the answers a part has all of its bigrams' losses, and returns sums for rows.
 
 Null texts have no tokens and get null scores. With no target documents both models agree in nothing
 and the scores are null.
@@ -13,26 +21,30 @@ and the scores are null.
 
 from __future__ import annotations
 
-import math
+import struct
 from collections import Counter
 from collections.abc import Iterator
+from itertools import chain
 
 import numpy as np
 import pyarrow as pa
-import pyarrow.compute as pc
 import pyarrow.parquet as pq
+import zstandard
+from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..config import scratch
-from .common import broadcast_if_small, id_text, map_documents, open_fs
+from ..config import materialize, scratch
+from .common import broadcast_if_small, id_text, open_fs
 
 WORDS = 1900
 CLASSES = 147
 SIZE = WORDS + CLASSES + 1  # and the border of a document
+CHUNK_TOKENS = 3_500_000
+PART_CHARS = 1 << 24
 
 KEEP = bytes(c if c >= 128 or chr(c) in "0123456789abcdefghijklmnopqrstuvwxyz" else c + 32 if 65 <= c <= 90 else 32 for c in range(256))
-_TABLES: dict[str, tuple[np.ndarray, np.ndarray]] = {}
+MIX1, MIX2, MIX3 = (np.uint64(x) for x in (0x9E3779B97F4A7C15, 0xBF58476D1CE4E5B9, 0x94D049BB133111EB))
 
 
 def words_of(text: str | None) -> list[bytes]:
@@ -45,8 +57,25 @@ class Vocabulary(dict):
     def __missing__(self, word: bytes) -> int:
         return WORDS + 1 + 7 * ((word[0] * 31 >> 3) % 21) + min(6, len(word) >> 1)
 
-    def codes(self, words: list[bytes]) -> np.ndarray:
-        return np.fromiter(map(self.__getitem__, words), "i4", len(words))
+
+class _WordHash(dict):
+    def __missing__(self, word: bytes) -> int:
+        import xxhash
+
+        if len(self) > 200_000:
+            self.clear()
+        self[word] = h = xxhash.xxh3_64_intdigest(word) or 1  # 0 is the border
+        return h
+
+
+_HASH = _WordHash()
+
+
+def mix(x: np.ndarray) -> np.ndarray:
+    """A bijective scrambling of 64-bit words."""
+    x = (x ^ x >> np.uint64(30)) * MIX2
+    x = (x ^ x >> np.uint64(27)) * MIX3
+    return x ^ x >> np.uint64(31)
 
 
 def word_counts(docs: DataFrame, **columns: str) -> DataFrame:
@@ -76,109 +105,295 @@ def vocabulary(docs: DataFrame, words: int = WORDS, **columns: str) -> Vocabular
     return Vocabulary({bytes(r.word): k + 1 for k, r in enumerate(top)})
 
 
-def bigram_counts(docs: DataFrame, flag: str, vocab: Vocabulary) -> DataFrame:
-    """cell, background, target: how often word b follows word a, cell = a * SIZE + b. ``flag`` is a
-    boolean column: the target's documents. A task holds two dense tables of the vocabulary's square."""
+def _pack(*columns: np.ndarray) -> bytes:
+    """Columns of equal length as byte planes, compressed."""
+    planes = b"".join(c.view("u1").reshape(len(c), c.itemsize).T.tobytes() for c in columns)
+    return struct.pack("<I", len(columns[0])) + zstandard.ZstdCompressor(level=1).compress(planes)
+
+
+def _unpack(block: bytes, *kinds: str) -> list[np.ndarray]:
+    n = struct.unpack_from("<I", block)[0]
+    widths = [np.dtype(k).itemsize for k in kinds]
+    raw = np.frombuffer(zstandard.ZstdDecompressor().decompress(block[4:], max_output_size=n * sum(widths)), "u1")
+    edge = np.concatenate([[0], np.cumsum(widths)]) * n
+    return [np.ascontiguousarray(raw[a:b].reshape(w, n).T).view(k).ravel() for a, b, w, k in zip(edge[:-1].tolist(), edge[1:].tolist(), widths, kinds, strict=True)]
+
+
+def _ranges(x: np.ndarray, parts: int) -> np.ndarray:
+    """Which of so many equal ranges of the hashes each one is in."""
+    return ((x >> np.uint64(32)) * np.uint64(parts) >> np.uint64(32)).astype("i8")
+
+
+def _join(*blobs: bytes) -> bytes:
+    return struct.pack(f"<{len(blobs)}Q", *map(len, blobs)) + b"".join(blobs)
+
+
+def _split(blob: bytes, n: int) -> list[bytes]:
+    edge = np.cumsum([8 * n, *struct.unpack_from(f"<{n}Q", blob)]).tolist()
+    return [blob[x:y] for x, y in zip(edge[:-1], edge[1:], strict=True)]
+
+
+def _steps(x: np.ndarray) -> np.ndarray:
+    """Ascending numbers as differences."""
+    return np.diff(x, prepend=np.zeros(1, x.dtype))
+
+
+ROWS = "doc_id long, row long, n int, part int, block binary"
+
+
+def tokens(marked: DataFrame, parts: int, vocab: Vocabulary | None) -> DataFrame:
+    """Two kinds of rows, dealt by ``part``. Facts (no block): doc_id, row (odd: a target's), n of words.
+    Blocks: hashes of words, and bigrams as places in them, each with the place of its row from ``row``."""
+    name = _HASH.__getitem__ if vocab is None else vocab.__getitem__
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        base = at = TaskContext.get().partitionId() << 34
+        firsts: list[np.ndarray] = []
+        sizes: list[np.ndarray] = []
+        marks: list[np.ndarray] = []
+        held = 0
+
+        def flush() -> pa.RecordBatch:
+            h, n, mark = np.concatenate(firsts), np.concatenate(sizes), np.concatenate(marks)
+            firsts.clear()
+            rows = np.flatnonzero(n)
+            ends = np.cumsum(n[rows] + 1)
+            first = np.zeros(len(h) + len(rows), bool)
+            first[ends - n[rows] - 1] = True
+            a = np.zeros(len(first), "u8")
+            a[~first] = h
+            row = np.repeat((2 * rows + mark[rows]).astype("u4"), n[rows] + 1)
+            del h, first
+            # Every word is followed by a word or by the border, so the contexts are all words.
+            table, x = np.unique(a, return_inverse=True)
+            del a
+            x = x.astype("u4")
+            y = np.roll(x, -1)
+            y[ends - 1] = 0
+            part = _ranges(mix(table[x] * MIX1 + mix(table ^ MIX2)[y]), parts).astype("i4")
+            order = np.lexsort((x.astype("u8") << np.uint64(32) | y, part)).astype("u4")
+            x, y, row, part = x[order], y[order], row[order], part[order]
+            edge = np.searchsorted(part, np.arange(parts + 1)).tolist()
+            out: list[tuple[int, bytes]] = []
+            place = np.zeros(len(table), "u4")
+            for k in range(parts):
+                i, j, r = (v[edge[k] : edge[k + 1]] for v in (x, y, row))
+                if len(i):
+                    place[i] = place[j] = 1
+                    used = np.flatnonzero(place)
+                    place[used] = np.arange(len(used))
+                    out.append((k, _join(_pack(_steps(table[used])), _pack(_steps(place[i]), place[j], r))))
+                    place[used] = 0
+            sizes.clear()
+            marks.clear()
+            return rows_out([None] * len(out), [base << 1] * len(out), [None] * len(out), [k for k, _ in out], [b for _, b in out])
+
+        def rows_out(*columns: list) -> pa.RecordBatch:
+            return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, (pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.binary()), strict=True)], names=["doc_id", "row", "n", "part", "block"])
+
+        for batch in batches:
+            for piece in (batch.slice(k, 512) for k in range(0, batch.num_rows, 512)):
+                words = [words_of(text) for text in piece.column(1).to_pylist()]
+                n = np.array([len(w) for w in words], "i8")
+                mark = np.array(piece.column(2).to_pylist(), "i8")
+                firsts.append(np.fromiter(map(name, chain.from_iterable(words)), "u8", int(n.sum())))
+                sizes.append(n)
+                marks.append(mark)
+                row = 2 * (at + np.arange(len(n))) + mark
+                yield rows_out(piece.column(0).to_pylist(), row.tolist(), n.tolist(), (mix(row.astype("u8")) % np.uint64(parts)).tolist(), [None] * len(n))
+                at += len(n)
+                held += int(n.sum())
+                if held >= CHUNK_TOKENS:
+                    yield flush()
+                    base, held = at, 0
+        if held:
+            yield flush()
+
+    return marked.select("doc_id", "text", "target").mapInArrow(run, ROWS)
+
+
+class Part:
+    """All bigrams of a part: hashes of its ``words``, sorted; the distinct bigrams as places (``a``, ``b``),
+    their ``counts`` in the target and in all documents; ``rows``, and for each token, by bigrams, the
+    place of its row (``at``)."""
+
+    def __init__(self, blocks: list[tuple[int, bytes]]) -> None:
+        got = [(base, *_split(block, 2)) for base, block in blocks]
+        tables = [np.cumsum(_unpack(t, "u8")[0], dtype="u8") for _, t, _ in got]
+        self.words = np.unique(np.concatenate(tables))
+        pairs, rows = [], []
+        for (base, _, block), table in zip(got, tables, strict=True):
+            x, y, r = _unpack(block, "u4", "u4", "u4")
+            place = np.searchsorted(self.words, table).astype("u8")
+            pairs.append(place[np.cumsum(x, dtype="u4")] << np.uint64(32) | place[y])
+            rows.append(base + r.astype("i8"))
+        pair, row = np.concatenate(pairs), np.concatenate(rows)
+        del pairs, rows
+        order = np.argsort(pair, kind="stable").astype("u4")
+        pair, row = pair[order], row[order]
+        new = np.flatnonzero(np.concatenate([[True], pair[1:] != pair[:-1]]))
+        self.a, self.b = (pair[new] >> np.uint64(32)).astype("u4"), pair[new].astype("u4")
+        self.counts = [np.add.reduceat(row & 1, new), np.diff(new, append=len(pair))]
+        self.rows, at = np.unique(row, return_inverse=True)
+        self.at = at.astype("u4")
+
+    def dump(self) -> bytes:
+        return _join(_pack(_steps(self.a), self.b, *(c.astype("u4") for c in self.counts)), _pack(_steps(self.rows)), _pack(self.at))
+
+    @classmethod
+    def load(cls, blob: bytes) -> "Part":
+        """Without the words."""
+        pairs, rows, at = _split(blob, 3)
+        part = cls.__new__(cls)
+        a, part.b, *part.counts = _unpack(pairs, "u4", "u4", "u4", "u4")
+        part.a, part.rows, part.at = np.cumsum(a, dtype="u4"), np.cumsum(_unpack(rows, "i8")[0]), _unpack(at, "u4")[0]
+        return part
+
+
+def counted(spread: DataFrame, parts: int) -> str:
+    """The path of a table by ``part``: the facts; the part itself (``owner`` -1); and for the owner of each
+    range of words what the part counted of them."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        dense = np.zeros((2, SIZE * SIZE), "i4")
+        held: list[tuple[int, bytes]] = []
+        current = None
+
+        def out() -> Iterator[pa.RecordBatch]:
+            p = Part(held)
+            held.clear()
+            n = len(p.words)
+            sums = [np.bincount(p.a, c, n).astype("u8") for c in p.counts] + [np.bincount(p.a[c > 0], minlength=n).astype("u8") for c in p.counts]
+            edge = np.searchsorted(_ranges(p.words, parts), np.arange(parts + 1)).tolist()
+            owners = [k for k in range(parts) if edge[k] < edge[k + 1]]
+            blocks = [p.dump(), *(_pack(_steps(p.words[edge[k] : edge[k + 1]]), *(v[edge[k] : edge[k + 1]] for v in sums)) for k in owners)]
+            # The numbers of bigrams met once and twice come along with one block of the part.
+            once = [int((c == k).sum()) for c in p.counts for k in (1, 2)]
+            stats = [[], once, *([0] * 4 for _ in owners[1:])]
+            none = [None] * len(blocks)
+            yield from rows_out(none, none, none, [current] * len(blocks), [-1, *owners], blocks, stats)
+
+        def rows_out(*columns: list) -> Iterator[pa.RecordBatch]:
+            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, (pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.int32(), pa.binary(), pa.list_(pa.int64())), strict=True)], names=["doc_id", "row", "n", "part", "owner", "block", "stats"])
+
         for batch in batches:
-            for texts, target in ((batch.column(0).filter(batch.column(1)), 1), (batch.column(0).filter(pc.invert(batch.column(1))), 0)):
-                for part in (texts[k : k + 512].to_pylist() for k in range(0, len(texts), 512)):
-                    stream = chained(vocab, part)
-                    if len(stream) > 1:
-                        cells, n = np.unique(stream[:-1].astype("i8") * SIZE + stream[1:], return_counts=True)
-                        dense[target, cells] += n
-        cells = np.flatnonzero(dense.any(axis=0))
-        for part in (cells[k : k + 500_000] for k in range(0, len(cells), 500_000)):
-            yield pa.RecordBatch.from_arrays([pa.array(part), pa.array(dense[:, part].sum(axis=0), pa.int64()), pa.array(dense[1, part], pa.int64())], names=["cell", "background", "target"])
-
-    return docs.select("text", flag).mapInArrow(run, "cell long, background long, target long").groupBy("cell").agg(F.sum("background").alias("background"), F.sum("target").alias("target"))
-
-
-def chained(vocab: Vocabulary, texts: list) -> np.ndarray:
-    """The word numbers of the texts, a border (0) before each and after the last."""
-    border = np.zeros(1, "i4")
-    parts = []
-    for text in texts:
-        words = words_of(text)
-        if words:
-            parts += [border, vocab.codes(words)]
-    return np.concatenate([*parts, border]) if parts else np.zeros(0, "i4")
-
-
-def losses(cells: np.ndarray, counts: np.ndarray) -> np.ndarray:
-    """Nats of every bigram cell under the interpolated model of these counts."""
-    table = np.zeros(SIZE * SIZE)
-    table[cells] = counts
-    table = table.reshape(SIZE, SIZE)
-    one, two = (counts == 1).sum(), (counts == 2).sum()
-    d = float(one / (one + 2.0 * two)) if one else 0.5
-    after = table.sum(axis=0)
-    unigram = (after + 1) / (after.sum() + SIZE)
-    before = table.sum(axis=1)
-    kinds = (table > 0).sum(axis=1)
+            facts = batch.filter(batch.column(4).is_null())
+            none = [None] * facts.num_rows
+            yield from rows_out(*(c.to_pylist() for c in facts.columns[:4]), none, none, none)
+            some = batch.filter(batch.column(4).is_valid())
+            for row, part, block in zip(*(some.column(k).to_pylist() for k in (1, 3, 4)), strict=True):
+                if part != current and held:
+                    yield from out()
+                current = part
+                held.append((row, block))
+        if held:
+            yield from out()
+
+    path = scratch(spread.sparkSession, "parts")
+    rows = spread.repartition(parts, "part").sortWithinPartitions("part", "row").mapInArrow(run, "doc_id long, row long, n int, part int, owner int, block binary, stats array<long>")
+    rows.write.partitionBy("part").option("compression", "zstd").parquet(path)
+    return path
+
+
+def load(path: str, part: int) -> Part:
+    fs, folder = open_fs(f"{path}/part={part}")
+    found = pq.read_table(folder, filesystem=fs, columns=["block"], filters=[("owner", "==", -1)], partitioning=None)
+    return Part.load(found["block"][0].as_py())
+
+
+def answered(questions: DataFrame, parts: int) -> DataFrame:
+    """part, owner, sums (in the order asked) and numbers that sum up to those of the whole corpus: bigrams
+    met once and twice by the target and by all, their tokens, and distinct words."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: list[tuple[int, bytes, list]] = []
+        current = None
+
+        def out() -> Iterator[pa.RecordBatch]:
+            got = [_unpack(w, "u8", "u8", "u8", "u8", "u8") for _, w, _ in held]
+            every, at = np.unique(np.concatenate([np.cumsum(g[0], dtype="u8") for g in got]), return_inverse=True)
+            sums = [np.bincount(at, np.concatenate([g[k] for g in got]), len(every)).astype("u8") for k in (1, 2, 3, 4)]
+            totals = [int(sums[0].sum()), int(sums[1].sum()), len(every)]
+            edge = np.cumsum([0] + [len(g[0]) for g in got]).tolist()
+            for k in range(0, len(held), 64):
+                blocks = [_pack(*(v[at[edge[i] : edge[i + 1]]] for v in sums)) for i in range(k, min(k + 64, len(held)))]
+                stats = [[*s, *(totals if i == 0 else [0] * 3)] for i, (_, _, s) in enumerate(held[k : k + 64], k)]
+                yield pa.RecordBatch.from_arrays([pa.array([p for p, _, _ in held[k : k + 64]], pa.int32()), pa.array([current] * len(blocks), pa.int32()), pa.array(blocks, pa.binary()), pa.array(stats, pa.list_(pa.int64()))], names=["part", "owner", "sums", "stats"])
+            held.clear()
+
+        for batch in batches:
+            for owner, part, words, stats in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+                if owner != current and held:
+                    yield from out()
+                current = owner
+                held.append((part, words, stats))
+        if held:
+            yield from out()
+
+    return questions.repartition(parts, "owner").sortWithinPartitions("owner", "part").mapInArrow(run, "part int, owner int, sums binary, stats array<long>")
+
+
+def losses(counts: np.ndarray, before: np.ndarray, kinds: np.ndarray, after: np.ndarray, d: float, total: int, size: int) -> np.ndarray:
+    """Nats of bigrams under the interpolated model of these counts."""
+    unigram = (after + 1) / (total + size)
     weight = np.where(before > 0, d * kinds / np.maximum(before, 1), 1.0)
-    p = np.maximum(table - d, 0) / np.maximum(before, 1)[:, None] + weight[:, None] * unigram
-    return -np.log(p).astype("f4").ravel()
-
-
-def train(rows: DataFrame, marked: DataFrame, flag: str) -> tuple[Vocabulary, str]:
-    """The vocabulary and the URI of the table of losses; two passes over all documents. The driver
-    reads cells, at most the square of the vocabulary, and writes a table of fixed size."""
-    spark = rows.sparkSession
-    vocab = vocabulary(rows)
-    path = scratch(spark, "bigrams")
-    bigram_counts(marked, flag, vocab).write.parquet(path)
-    fs, folder = open_fs(path)
-    counts = pq.read_table(folder, filesystem=fs)
-    cells = counts["cell"].to_numpy()
-    target, background = (counts[k].to_numpy().astype("f8") for k in ("target", "background"))
-    if not target.sum():
-        return vocab, ""
-    out = scratch(spark, "losses")
-    fs, name = open_fs(out)
-    with fs.open_output_stream(name) as sink:
-        for c in (target, background):
-            sink.write(losses(cells, c).tobytes())
-    return vocab, out
-
-
-def load(uri: str) -> np.ndarray:
-    if uri not in _TABLES:
-        _TABLES.clear()
-        fs, name = open_fs(uri)
-        with fs.open_input_stream(name) as source:
-            _TABLES[uri] = np.frombuffer(source.read(), "f4").reshape(2, SIZE * SIZE)
-    return _TABLES[uri]
-
-
-def score(docs: DataFrame, vocab: Vocabulary, table: str) -> DataFrame:
+    return -np.log(np.maximum(counts - d, 0) / np.maximum(before, 1) + weight * unigram)
+
+
+def sums(answers: DataFrame, path: str, parts: int, discounts: list[float], totals: list[int], size: int) -> DataFrame:
+    """row, target_loss, background_loss: what a part's bigrams add to each row."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: list[bytes] = []
+        current = None
+
+        def out() -> Iterator[pa.RecordBatch]:
+            p = load(path, current)
+            got = [np.concatenate(v).astype("f8") for v in zip(*(_unpack(b, "u8", "u8", "u8", "u8") for b in held), strict=True)]
+            held.clear()
+            loss = [losses(p.counts[k], got[k][p.a], got[k + 2][p.a], got[k][p.b], discounts[k], totals[k], size) for k in (0, 1)]
+            both = [np.bincount(p.at, np.repeat(x, p.counts[1]), len(p.rows)) for x in loss]
+            for k in range(0, len(p.rows), 100_000):
+                yield pa.RecordBatch.from_arrays([pa.array(x[k : k + 100_000]) for x in (p.rows, *both)], names=["row", "target_loss", "background_loss"])
+
+        for batch in batches:
+            for part, block in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+                if part != current and held:
+                    yield from out()
+                current = part
+                held.append(block)
+        if held:
+            yield from out()
+
+    return answers.select("part", "sums", "owner").repartition(parts, "part").sortWithinPartitions("part", "owner").select("part", "sums").mapInArrow(run, "row long, target_loss double, background_loss double")
+
+
+def score(marked: DataFrame, words: int | None = None) -> DataFrame:
     """doc_id, n_tokens, target_loss, background_loss, difference (target minus background, nats a
-    token: the lower, the closer to the target)."""
-
-    def rows(texts: list) -> dict[str, list]:
-        out: dict[str, list] = {k: [] for k in ("n_tokens", "target_loss", "background_loss", "difference")}
-        for text in texts:
-            stream = chained(vocab, [text])
-            n = max(0, len(stream) - 2)
-            if n and table:
-                cells = stream[:-1].astype("i8") * SIZE + stream[1:]
-                a, b = (float(t[cells].sum(dtype="f8")) / (n + 1) for t in load(table))
-            else:
-                a = b = math.nan
-            for k, v in zip(out, (n, a, b, a - b), strict=True):
-                out[k].append(None if v != v else v)
-        return out
-
-    return map_documents(docs, rows, "n_tokens long, target_loss double, background_loss double, difference double")
-
-
-def cross_entropy_difference(docs: DataFrame, targets: DataFrame, id_col: str = "doc_id") -> DataFrame:
-    """Score ``docs`` against the target documents, those whose id is in ``targets``."""
+    token: the lower, the closer to the target). Sums are rounded: their order isn't fixed."""
+    spark = marked.sparkSession
+    vocab = None if words is None else vocabulary(marked, words)
+    chars = marked.agg(F.sum(F.length("text"))).first()[0] or 0
+    parts = max(4, chars // PART_CHARS)
+    path = counted(tokens(marked, parts, vocab), parts)
+    table = spark.read.schema("doc_id long, row long, n int, owner int, block binary, stats array<long>, part int").parquet(path)
+    facts = table.where("owner IS NULL").select("doc_id", "row", F.col("n").cast("long").alias("n_tokens"))
+    answers = materialize(answered(table.where("owner >= 0").select("owner", "part", F.col("block").alias("words"), "stats"), parts), "answers")
+    found = answers.agg(*(F.sum(F.col("stats")[k]).alias(f"s{k}") for k in range(7))).first()
+    if not found.s4:  # no token of a target
+        none = F.lit(None).cast("double")
+        return facts.select("doc_id", "n_tokens", none.alias("target_loss"), none.alias("background_loss"), none.alias("difference"))
+    discounts = [float(one / (one + 2.0 * two)) if one else 0.5 for one, two in ((found.s0, found.s1), (found.s2, found.s3))]
+    size = found.s6 if words is None else SIZE  # the border is one of the words
+    each = sums(answers, path, parts, discounts, [found.s4, found.s5], size).groupBy("row").agg(F.sum("target_loss").alias("t"), F.sum("background_loss").alias("b"))
+    mean = lambda c: F.round(F.col(c) / (F.col("n_tokens") + 1), 9)
+    rows = facts.join(each, "row", "left").withColumn("target_loss", mean("t")).withColumn("background_loss", mean("b"))
+    return rows.select("doc_id", "n_tokens", "target_loss", "background_loss", F.round(F.col("target_loss") - F.col("background_loss"), 9).alias("difference"))
+
+
+def cross_entropy_difference(docs: DataFrame, targets: DataFrame, id_col: str = "doc_id", words: int | None = WORDS) -> DataFrame:
+    """Score ``docs`` against the target documents, those whose id is in ``targets``. ``words``: the
+    commonest words only, or None for all."""
     chosen = targets.select(F.col(id_col).cast("long").alias("target_id")).where("target_id IS NOT NULL").distinct()
     rows = id_text(docs)
     chosen = broadcast_if_small(chosen.withColumn("target", F.lit(True)))
-    marked = rows.join(chosen, rows.doc_id == F.col("target_id"), "left").select("text", F.coalesce("target", F.lit(False)).alias("target"))
-    vocab, table = train(rows, marked, "target")
-    return score(docs, vocab, table)
+    return score(rows.join(chosen, rows.doc_id == F.col("target_id"), "left").select("doc_id", "text", F.coalesce("target", F.lit(False)).alias("target")), words)

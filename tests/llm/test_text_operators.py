@@ -491,3 +491,43 @@ def test_lm_scoring(spark, docs, rows, empty):
         assert any(r.n_tokens == n and (d is None and r.difference is None or d is not None and abs(d - r.difference) < 1e-4) for n, d in want[r.doc_id])
     assert lm_scoring.cross_entropy_difference(empty, targets).count() == 0
     assert lm_scoring.cross_entropy_difference(docs, targets.where("false")).where("difference IS NOT NULL").count() == 0
+
+
+def test_lm_scoring_tells_all_words_apart(spark, docs):
+    """Rare words of one class (length and first byte) have their own counts; sums match a plain model."""
+    import math
+    from collections import Counter
+
+    base = [(r.doc_id, r.text, r.lang, r.source, r.n_chars, r.spans, r.n_words) for r in docs.where("doc_id < 50").collect()]
+    rare = [(300_000 + k, f"qzab{'xy'[k % 2]} qzcd{'xy'[k % 2]}", "en", "x", 1, None, None) for k in range(8)]
+    table = spark.createDataFrame(base + rare, SCHEMA)
+    targets = spark.createDataFrame([(300_000 + k,) for k in (0, 2, 4)] + [(1,), (2,)], "doc_id long")
+    wanted = {r.doc_id for r in targets.collect()}
+    pairs = (Counter(), Counter())
+    streams = {}
+    for doc_id, text, *_ in base + rare:
+        words = lm_scoring.words_of(text)
+        s = [b"", *words, b""] if words else []
+        streams[doc_id] = list(zip(s, s[1:], strict=False))
+        for c in pairs[doc_id not in wanted :]:
+            c.update(streams[doc_id])
+    size = len({a for a, _ in pairs[1]})
+
+    def mean(c, stream):
+        once, twice = (sum(v == k for v in c.values()) for k in (1, 2))
+        d = once / (once + 2 * twice)
+        before, kinds = Counter(), Counter()
+        for (a, _), v in c.items():
+            before[a] += v
+            kinds[a] += 1
+        total = sum(c.values())
+        uni = lambda b: (before[b] + 1) / (total + size)
+        return -sum(math.log(max(c[a, b] - d, 0) / before[a] + d * kinds[a] / before[a] * uni(b) if before[a] else uni(b)) for a, b in stream) / len(stream)
+
+    got = {r.doc_id: r for r in lm_scoring.cross_entropy_difference(table, targets, words=None).collect()}
+    assert len(got) == len(base + rare)
+    for doc_id, stream in streams.items():
+        if stream:
+            for value, c in zip((got[doc_id].target_loss, got[doc_id].background_loss), pairs, strict=True):
+                assert abs(value - mean(c, stream)) < 1e-6
+    assert got[300_000].difference < got[300_001].difference - 1
