@@ -13,17 +13,17 @@ Jaccard similarity is at least ``percent`` / 100. The join never compares all wi
   move a shingle back in the order; any order gives exact results, a good one gives few false partners.
 * Stars. A task sorts the keys of some thousand documents, keeps one document of each key as its leader
   and sends key ranges as compressed blocks; the task of a range joins the leaders of one key. So a key
-  that a third of all documents have costs its range one entry for each of those blocks. Documents are
-  first compared with their leaders only. A hashed bitmap of each set (parities of its elements in 512
-  cells or more) bounds the overlap from above by a bit count; pairs that pass are verified on the
-  sorted arrays. Links join to components by alternating star contraction.
-* Tiles. Keys whose documents still lie in several components go on: they are dealt over tiles of
-  bounded size, each pair of tiles to one task, which first compares bitmaps of different components;
-  only tiles with a pair that passes get the texts, and join components as they find links. This makes
-  the result exact, while a group of many near copies costs a comparison or two for each document.
+  that a third of all documents have costs its range one entry for each of those blocks. Equal sets are
+  one node, that of the least id.
+* Pairs. All nodes of a key are compared: those of a small key as pairs, those of a large one dealt over
+  tiles of bounded size, each pair of tiles to one task. A pair with several keys is compared once: under
+  the least of its large keys, else as a pair. A hashed bitmap of each set (parities of its elements in
+  512 cells or more) bounds the overlap from above by a bit count; only tiles with a pair that passes get
+  the texts, and what passes is verified on the sets. A tile returns numbers of links, and links enough
+  to join its components, which alternating star contraction joins for all.
 
 Result: one row for each document with the size of its set, its class (the smallest id reachable by
-links) and the number of links found (at least one where the class has others; copies count one).
+links) and the number of other documents it links with, copies among them.
 Null or wordless texts have an empty set and link with nothing. Rows with null ids get a null class.
 Repeated ids are one document with several texts: what any of its texts links to belongs to it.
 """
@@ -49,6 +49,7 @@ MIX1, MIX2, MIX3 = (np.uint64(x) for x in (0x9E3779B97F4A7C15, 0xBF58476D1CE4E5B
 CELLS = 512
 GROWTH = 3, 2  # sizes of a band grow by this ratio
 CHUNK_DOCS, CHUNK_KEYS = 4096, 2_000_000
+SMALL_KEY = 16  # documents of a key that are compared as pairs
 COUNTERS, SLICES, SALTS = 1 << 22, 64, 32  # hashed counters of the order; how their sums are dealt
 
 _WORDS: dict[bytes, int] = {}
@@ -406,29 +407,27 @@ def verified(pairs: DataFrame, texts: DataFrame, n: int, percent: int) -> DataFr
 
 
 def _compare(key: tuple, table: pa.Table, percent: int) -> Iterator[tuple[int, np.ndarray]]:
-    """For each row of a pair of tiles the later rows (or those of the other tile) of other components
-    whose bitmaps let them link. Sending a list of rows back marks them as joined to the row."""
-    sizes = table["size"].to_numpy()
+    """For each row of a pair of tiles the later rows (or those of the other tile) whose bitmaps let them
+    link, without pairs that share a lesser key of several tiles."""
+    sizes, docs = table["size"].to_numpy(), table["doc"].to_numpy()
     each = [np.array(b, "i8").view("u8") for b in table["bits"].to_pylist()]
     words = min(map(len, each), default=CELLS // 64)
     bits = np.stack([fold(b, words) for b in each])
-    sides, comps = table["side"].to_numpy(), table["component"].to_numpy().copy()
+    sides = table["side"].to_numpy()
     one = key[1].as_py() == key[2].as_py()
     here = key[0].as_py()
-    keys = [frozenset(x) for x in table["keys"].to_pylist()]
+    lesser = [frozenset(k for k in x if k < here) for x in table["keys"].to_pylist()]
+    some = np.array([bool(x) for x in lesser])
     at = np.arange(len(sizes))
     for i in range(len(sizes)) if one else np.flatnonzero(sides == 0).tolist():
-        maybe = comps != comps[i]
-        maybe &= at > i if one else sides == 1
-        rest = np.flatnonzero(maybe)
+        rest = np.flatnonzero((at > i if one else sides == 1) & (docs != docs[i]))
         both = sizes[rest].astype("i8") + int(sizes[i])
         far = np.bitwise_count(bits[rest] ^ bits[i]).sum(axis=1).astype("i8")
         rest = rest[enough((both - far) // 2, both, percent)]
-        # A pair that shares several open keys is compared under the least of them alone.
-        rest = rest[[min(keys[i] & keys[j]) == here for j in rest.tolist()]] if len(rest) else rest
+        if some[i] and len(rest):
+            rest = rest[[not some[j] or lesser[i].isdisjoint(lesser[j]) for j in rest.tolist()]]
         if len(rest):
-            for j in (yield i, rest) or ():
-                comps[comps == comps[j]] = comps[i]
+            yield i, rest
 
 
 def tiles_to_verify(rows: DataFrame, percent: int) -> DataFrame:
@@ -444,43 +443,55 @@ def tiles_to_verify(rows: DataFrame, percent: int) -> DataFrame:
         same = [pa.array([v.as_py()] * len(docs), pa.int64()) for v in key]
         return pa.table([*same, docs], names=["key", "t", "u", "doc"])
 
-    return rows.select("key", "t", "u", "side", "component", "size", "bits", "keys", "doc").groupBy("key", "t", "u").applyInArrow(run, "key long, t long, u long, doc long")
+    return rows.select("key", "t", "u", "side", "size", "bits", "keys", "doc").groupBy("key", "t", "u").applyInArrow(run, "key long, t long, u long, doc long")
 
 
 def tile_links(rows: DataFrame, n: int, percent: int) -> DataFrame:
-    """Links within pairs of tiles between sets of different components; as many as join them."""
+    """All links within pairs of tiles, as numbers: doc and ``n``, the documents that it links with there;
+    and links (a, b) enough to join the components, at most one for each document."""
 
     def run(key: tuple, table: pa.Table) -> pa.Table:
-        ids, texts = table["doc"].to_pylist(), table["text"].to_pylist()
-        sets: dict[int, np.ndarray] = {}
-
-        def of(i: int) -> np.ndarray:
-            if i not in sets:
-                sets[i] = shingles(texts[i], n)
-            return sets[i]
-
-        found: list[tuple[int, int]] = []
-        label = table["component"].to_pylist()
-        walk = _compare(key, table, percent)
-        step = next(walk, None)
-        while step is not None:
-            i, rest = step
-            joined, met = [], set()
-            for j in rest.tolist():
-                if label[j] not in met and verify(of(i), of(j), percent):
-                    met.add(label[j])
-                    joined.append(j)
-                    found.append((ids[i], ids[j]))
-            for j in joined:
-                old = label[j]
-                label = [label[i] if c == old else c for c in label]
-            try:
-                step = walk.send(joined)
-            except StopIteration:
-                step = None
-        return pa.table({"a": pa.array([a for a, _ in found], pa.int64()), "b": pa.array([b for _, b in found], pa.int64())})
-
-    return rows.groupBy("key", "t", "u").applyInArrow(run, "a long, b long")
+        docs, weights = table["doc"].to_pylist(), table["weight"].to_pylist()
+        sets = shingle_sets(table["text"].to_pylist(), n)
+        sizes = np.array([len(s) for s in sets], "i8")
+        every, flat = np.unique(np.concatenate(sets), return_inverse=True)
+        starts = np.cumsum(sizes) - sizes
+        mark = np.zeros(len(every), "i8")
+        # The texts of a repeated id are one document: each pair of documents counts once.
+        met: set[tuple[int, int]] | None = set() if len(set(docs)) < len(docs) else None
+        root = list(range(len(docs)))
+
+        def top(i: int) -> int:
+            while root[i] != i:
+                root[i] = i = root[root[i]]
+            return i
+
+        degree: dict[int, int] = {}
+        joined: list[tuple[int, int]] = []
+        for i, rest in _compare(key, table, percent):
+            if len(rest) > 8:
+                mark[flat[starts[i] : starts[i] + sizes[i]]] = 1
+                overlap = np.add.reduceat(mark[flat], starts)[rest]
+                mark[:] = 0
+                rest = rest[enough(overlap, sizes[rest] + sizes[i], percent)]
+            else:
+                rest = [j for j in rest.tolist() if verify(sets[i], sets[j], percent)]
+            for j in map(int, rest):
+                if met is not None:
+                    pair = (min(docs[i], docs[j]), max(docs[i], docs[j]))
+                    if pair in met:
+                        continue
+                    met.add(pair)
+                degree[docs[i]] = degree.get(docs[i], 0) + weights[j]
+                degree[docs[j]] = degree.get(docs[j], 0) + weights[i]
+                x, y = top(i), top(j)
+                if x != y:
+                    root[x] = y
+                    joined.append((docs[i], docs[j]))
+        none = [None] * len(joined)
+        return pa.table({"a": pa.array([a for a, _ in joined] + [None] * len(degree), pa.int64()), "b": pa.array([b for _, b in joined] + [None] * len(degree), pa.int64()), "doc": pa.array(none + list(degree), pa.int64()), "n": pa.array(none + list(degree.values()), pa.int64())})
+
+    return rows.select("key", "t", "u", "side", "size", "bits", "keys", "doc", "weight", "text").groupBy("key", "t", "u").applyInArrow(run, "a long, b long, doc long, n long")
 
 
 def link(docs: DataFrame, n: int = 3, percent: int = 90, tile_elements: int = 1 << 21, **columns: str) -> DataFrame:
@@ -499,43 +510,46 @@ def link(docs: DataFrame, n: int = 3, percent: int = 90, tile_elements: int = 1
     for end in ("leader", "doc"):
         stars = stars.join(own, stars[end] == F.col("copy"), "left").withColumn(end, F.coalesce("own", end)).drop("copy", "own")
     stars = materialize(stars.where("leader <> doc").distinct(), "members")
-    side = lambda k: nodes.select(*(F.col(c).alias(f"{k}_{c}" if c != "doc" else k) for c in ("doc", "size", "set_lo", "set_hi", "bits")))
-    wide = stars.select(F.col("leader").alias("a"), F.col("doc").alias("b")).distinct().join(side("b"), "b").join(side("a"), "a")
-    wide = wide.where("a_set_lo <> b_set_lo OR a_set_hi <> b_set_hi")
-    pairs = materialize(bounded(wide, percent).distinct(), "pairs")
-    ids = pairs.select(F.col("a").alias("id")).union(pairs.select(F.col("b").alias("id"))).distinct()
-    links = materialize(verified(pairs, _texts(docs, ids, **columns), n, percent), "links").union(copies)
-    comps = components(links)
-    # Keys with several components: pairs not yet compared. One row is one compared pair; with one
-    # leader, a single component behind it is compared as well.
-    named = comps.select(F.col("node").alias("doc"), "component")
-    open_rows = stars.join(named, "doc", "left").withColumn("component", F.coalesce("component", "doc")).join(named.toDF("leader", "lead"), "leader", "left").withColumn("lead", F.coalesce("lead", "leader"))
-    keys = open_rows.groupBy("key").agg(F.count("*").alias("n"), F.min("component").alias("lo"), F.max("component").alias("hi"), F.min("lead").alias("l0"), F.max("lead").alias("l1"), (F.min("leader") == F.max("leader")).alias("one"), F.bit_xor(F.xxhash64("doc")).alias("print"), F.bit_xor(F.xxhash64("leader", "doc")).alias("print2"))
-    keys = keys.where("n > 1 AND LEAST(lo, l0) < GREATEST(hi, l1) AND NOT (one AND lo = hi)")
+    weights = copies.groupBy("a").agg((F.count("*") + 1).alias("weight"))  # documents of a node, if several
+    ends = stars.select("key", F.col("leader").alias("doc")).union(stars.select("key", "doc")).distinct()
+    keys = stars.groupBy("key").agg(F.count_distinct("doc").alias("n"), F.bit_xor(F.xxhash64("doc")).alias("print"), F.bit_xor(F.xxhash64("leader", "doc")).alias("print2"))
     # Keys with the very same documents are compared once.
     keys = keys.groupBy("n", "print", "print2").agg(F.min("key").alias("key")).select("key", "n")
-    rows = open_rows.join(keys, "key")
-    ends = rows.select("key", "n", "doc", "component").union(rows.select("key", "n", F.col("leader"), F.col("lead"))).distinct()
-    lists = ends.groupBy("doc").agg(F.collect_set("key").alias("keys"))  # at most the keys of one set
-    todo = materialize(ends.join(nodes.select("doc", "size", "bits"), "doc").join(lists, "doc"), "open")
-    if todo.take(1):
+    ends = materialize(ends.join(keys, "key"), "ends")
+    large = ends.where(F.col("n") >= SMALL_KEY)
+    lists = materialize(large.groupBy("doc").agg(F.collect_set("key").alias("keys")), "lists")  # at most the keys of one set
+    small = ends.where(F.col("n") < SMALL_KEY).select("key", "doc")
+    pairs = small.select("key", F.col("doc").alias("a")).join(small.select("key", F.col("doc").alias("b")), "key").where("a < b").select("a", "b").distinct()
+    side = lambda k: nodes.select(*(F.col(c).alias(f"{k}_{c}" if c != "doc" else k) for c in ("doc", "size", "set_lo", "set_hi", "bits")))
+    wide = pairs.join(side("b"), "b").join(side("a"), "a").where("a_set_lo <> b_set_lo OR a_set_hi <> b_set_hi")
+    pairs = bounded(wide, percent).distinct()
+    pairs = pairs.join(lists.toDF("a", "a_keys"), "a", "left").join(lists.toDF("b", "b_keys"), "b", "left")
+    pairs = materialize(pairs.where("NOT COALESCE(ARRAYS_OVERLAP(a_keys, b_keys), FALSE)").select("a", "b"), "pairs")
+    ids = pairs.select(F.col("a").alias("id")).union(pairs.select(F.col("b").alias("id"))).distinct()
+    links = materialize(verified(pairs, _texts(docs, ids, **columns), n, percent).distinct(), "links")
+    both = links.union(links.select("b", "a")).toDF("doc", "other").join(weights.withColumnRenamed("a", "other"), "other", "left")
+    degree = both.select("doc", F.coalesce("weight", F.lit(1)).alias("n"))
+    links = links.union(copies)
+    if large.take(1):
+        todo = materialize(large.join(nodes.select("doc", "size", "bits"), "doc").join(lists, "doc").join(weights.withColumnRenamed("a", "doc"), "doc", "left").withColumn("weight", F.coalesce("weight", F.lit(1).cast("long"))), "large")
         # All sets of a key are of one band, so a tile's share of the elements is bounded. A power of
         # two, from the key's number of documents and the sizes of the band, the same for all its rows.
         per_tile = F.greatest(F.lit(16.0), F.least(F.lit(1024.0), tile_elements / F.pow(2, F.ceil(F.log2(F.col("top") + 1)))))
         top = todo.groupBy("key").agg(F.max("size").alias("top"))
         dealt = todo.join(top, "key").withColumn("tiles", F.pow(2, F.ceil(F.log2(F.greatest(F.lit(1.0), (F.col("n") + 1) / per_tile)))).cast("long"))
         dealt = dealt.withColumn("mine", F.pmod(F.xxhash64("doc", F.lit(1)), F.col("tiles"))).withColumn("other", F.explode(F.sequence(F.lit(0).cast("long"), F.col("tiles") - 1)))
-        dealt = dealt.select("key", "doc", "component", "size", "bits", "keys", F.least("mine", "other").alias("t"), F.greatest("mine", "other").alias("u"), F.when(F.col("mine") <= F.col("other"), 0).otherwise(1).alias("side"))
-        chosen = materialize(tiles_to_verify(dealt, percent), "tiles")
-        dense = materialize(dealt.join(chosen, ["key", "t", "u", "doc"], "left_semi"), "dense") if chosen.take(1) else None
-        if dense is not None:
-            texts = _texts(docs, dense.select(F.col("doc").alias("id")).distinct(), **columns).withColumnRenamed("doc_id", "doc")
-            more = materialize(tile_links(dense.join(texts, "doc"), n, percent), "tile-links")
-            if more.take(1):
-                links = links.union(more)
-                comps = components(links)
-    degree = links.select(F.explode(F.array("a", "b")).alias("doc_id")).groupBy("doc_id").agg(F.count("*").alias("n_links"))
-    found = comps.select(F.col("node").alias("doc_id"), F.col("component").alias("component_id")).join(degree, "doc_id")
+        dealt = dealt.select("key", "doc", "size", "bits", "keys", "weight", F.least("mine", "other").alias("t"), F.greatest("mine", "other").alias("u"), F.when(F.col("mine") <= F.col("other"), 0).otherwise(1).alias("side"))
+        chosen = materialize(tiles_to_verify(dealt, percent).distinct(), "tiles")
+        if chosen.take(1):
+            texts = _texts(docs, chosen.select(F.col("doc").alias("id")).distinct(), **columns).withColumnRenamed("doc_id", "doc")
+            more = materialize(tile_links(dealt.join(chosen, ["key", "t", "u", "doc"], "left_semi").join(texts, "doc"), n, percent), "tile-links")
+            links = links.union(more.where("a IS NOT NULL").select("a", "b"))
+            degree = degree.union(more.where("doc IS NOT NULL").select("doc", "n"))
+    comps = components(links)
+    # A node's copies link with each other and with whatever the node links with.
+    found = comps.select("node", "component").join(copies.groupBy(F.col("b").alias("node")).agg(F.min("a").alias("own")), "node", "left").withColumn("own", F.coalesce("own", "node"))
+    found = found.join(degree.groupBy(F.col("doc").alias("own")).agg(F.sum("n").alias("others")), "own", "left").join(weights.withColumnRenamed("a", "own"), "own", "left")
+    found = found.select(F.col("node").alias("doc_id"), F.col("component").alias("component_id"), (F.coalesce("others", F.lit(0)) + F.coalesce("weight", F.lit(1)) - 1).cast("long").alias("n_links"))
     rows = facts.select("doc_id", F.col("n_shingles").cast("long").alias("n_shingles")).join(found, "doc_id", "left")
     linked = F.col("n_shingles") > 0
     return rows.select("doc_id", "n_shingles", F.when(linked, F.coalesce("component_id", "doc_id")).otherwise(F.col("doc_id")).alias("component_id"), F.when(linked, F.coalesce("n_links", F.lit(0).cast("long"))).otherwise(F.lit(0).cast("long")).alias("n_links"))

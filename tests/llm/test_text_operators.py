@@ -333,6 +333,29 @@ def test_ngram_join(spark, docs, rows, empty, n, percent):
         assert ngram_join.link(empty).count() == 0 and ngram_join.keep_one(empty).count() == 0
 
 
+def test_ngram_join_counts_all_links(spark):
+    """Each document's number of links, copies included, against all pairs."""
+    import random
+
+    rng = random.Random(5)
+    base = [f"w{k}" for k in range(120)]
+    family = []
+    for k in range(50):
+        words = list(base)
+        for _ in range(rng.randrange(3)):
+            words[rng.randrange(120)] = f"x{rng.randrange(999)}"
+        family.append((k, " ".join(words)))
+    family += [(100 + k, family[k % 3][1]) for k in range(9)]
+    family += [(200 + k, " ".join(f"s{j}" for j in range(40 + k))) for k in range(8)]
+    sets = {d: set(ngram_join.shingles(t).tolist()) for d, t in family}
+    want = {a: sum(100 * len(x & y) >= 90 * len(x | y) for b, y in sets.items() if a != b) for a, x in sets.items()}
+    rows = spark.createDataFrame([(d, t) for d, t in family], "doc_id long, text string").repartition(3)
+    assert len(set(want.values())) > 3
+    for tile_elements in (1 << 12, 1 << 21):
+        got = ngram_join.link(rows, tile_elements=tile_elements).collect()
+        assert {r.doc_id: r.n_links for r in got} == want and len(got) == len(family)
+
+
 def test_prefix_keys_meet_every_link():
     """Random linked pairs at the edge of the threshold share a key."""
     import numpy as np
