@@ -115,10 +115,19 @@ def _(spark, sf_dir):
 
 @query("asof_version", "SELECT o_orderkey, event_id FROM (SELECT o_orderkey, o_orderdate + INTERVAL 10592 DAY AS at FROM orders WHERE o_orderkey % 10 = 0) AS o ASOF JOIN events AS e ON o.at >= e.ts")
 def _(spark, sf_dir):
+    return _asof(spark, sf_dir, t(spark, sf_dir, "orders").where("o_orderkey % 10 = 0"))
+
+
+@query("asof_version_all", "SELECT o_orderkey, event_id FROM (SELECT o_orderkey, o_orderdate + INTERVAL 10592 DAY AS at FROM orders) AS o ASOF JOIN events AS e ON o.at >= e.ts")
+def _(spark, sf_dir):
+    return _asof(spark, sf_dir, t(spark, sf_dir, "orders"))
+
+
+def _asof(spark, sf_dir, orders):
     """The last event at or before each order, by day buckets: a union, sorted within a bucket of time,
     carries the last event forward; what precedes a bucket comes from the bucket's first row."""
     ev = t(spark, sf_dir, "events").select(F.expr("unix_micros(CAST(ts AS TIMESTAMP))").alias("at"), F.lit(0).alias("kind"), F.col("event_id").alias("id"))
-    od = t(spark, sf_dir, "orders").where("o_orderkey % 10 = 0").select(F.expr("unix_micros(CAST(o_orderdate AS TIMESTAMP)) + 10592 * 86400000000").alias("at"), F.lit(1).alias("kind"), F.col("o_orderkey").alias("id"))
+    od = orders.select(F.expr("unix_micros(CAST(o_orderdate AS TIMESTAMP)) + 10592 * 86400000000").alias("at"), F.lit(1).alias("kind"), F.col("o_orderkey").alias("id"))
     rows = ev.union(od).withColumn("bucket", F.expr("at DIV 2592000000000"))
     event = F.when(F.col("kind") == 0, F.struct("at", "id"))
     w = Window.partitionBy("bucket").orderBy("at", "kind", "id").rowsBetween(Window.unboundedPreceding, 0)
@@ -276,8 +285,17 @@ def _(spark, sf_dir):
 
 @query("fn_date_axis", "SELECT o_orderkey, epoch_us(o_orderdate) AS us, CAST(year(o_orderdate) AS INTEGER) AS y, CAST(date_trunc('month', o_orderdate) AS DATE) AS m, date_diff('day', DATE '1995-01-01', CAST(o_orderdate AS DATE)) AS d FROM orders WHERE o_orderkey % 10 = 0")
 def _(spark, sf_dir):
+    return _date_axis(t(spark, sf_dir, "orders").where("o_orderkey % 10 = 0"))
+
+
+@query("fn_date_axis_all", "SELECT o_orderkey, epoch_us(o_orderdate) AS us, CAST(year(o_orderdate) AS INTEGER) AS y, CAST(date_trunc('month', o_orderdate) AS DATE) AS m, date_diff('day', DATE '1995-01-01', CAST(o_orderdate AS DATE)) AS d FROM orders")
+def _(spark, sf_dir):
+    return _date_axis(t(spark, sf_dir, "orders"))
+
+
+def _date_axis(orders):
     d = F.col("o_orderdate")
-    return t(spark, sf_dir, "orders").where("o_orderkey % 10 = 0").select("o_orderkey", F.expr("unix_micros(CAST(o_orderdate AS TIMESTAMP))").alias("us"), F.year(d).alias("y"), F.to_date(F.date_trunc("month", d)).alias("m"), F.date_diff(F.to_date(d), F.lit("1995-01-01").cast("date")).cast("long").alias("d"))
+    return orders.select("o_orderkey", F.expr("unix_micros(CAST(o_orderdate AS TIMESTAMP))").alias("us"), F.year(d).alias("y"), F.to_date(F.date_trunc("month", d)).alias("m"), F.date_diff(F.to_date(d), F.lit("1995-01-01").cast("date")).cast("long").alias("d"))
 
 
 @query("fn_string_ids", "SELECT p_partkey, 'n' || lpad(CAST(p_partkey AS VARCHAR), 8, '0') AS id, split_part(p_name, ' ', 1) AS first, upper(p_name) AS up, length(p_name) AS len FROM part")
@@ -292,15 +310,33 @@ def _(spark, sf_dir):
 
 @query("fn_array_links", o.sql(c.LINKED, "two AS (SELECT a AS node_id, b AS other FROM link UNION ALL SELECT b, a FROM link), ls AS (SELECT node_id, list_sort(list(other)) AS l FROM two GROUP BY node_id)", select="SELECT a.node_id AS a, b.node_id AS b, CAST(len(list_intersect(a.l, b.l)) AS BIGINT) AS shared FROM link JOIN ls AS a ON a.node_id = link.a JOIN ls AS b ON b.node_id = link.b WHERE link.a < 1048576"))
 def _(spark, sf_dir):
+    return _shared(spark, sf_dir, c.mesh_links(spark, sf_dir).where("a < 1048576"))
+
+
+@query("fn_array_links_all", o.sql(c.LINKED, "two AS (SELECT a AS node_id, b AS other FROM link UNION ALL SELECT b, a FROM link), ls AS (SELECT node_id, list_sort(list(other)) AS l FROM two GROUP BY node_id)", select="SELECT a.node_id AS a, b.node_id AS b, CAST(len(list_intersect(a.l, b.l)) AS BIGINT) AS shared FROM link JOIN ls AS a ON a.node_id = link.a JOIN ls AS b ON b.node_id = link.b"))
+def _(spark, sf_dir):
+    return _shared(spark, sf_dir, c.mesh_links(spark, sf_dir))
+
+
+def _shared(spark, sf_dir, links):
     ls = c.listed(spark, sf_dir).select("node_id", "links")
-    near = c.mesh_links(spark, sf_dir).where("a < 1048576").select("a", "b")
+    near = links.select("a", "b")
     return near.join(ls.toDF("a", "la"), "a").join(ls.toDF("b", "lb"), "b").select("a", "b", F.size(F.array_intersect("la", "lb")).cast("long").alias("shared"))
 
 
 @query("fn_json_props", "SELECT event_id, '{\"k\":' || (CAST(json_extract(props, '$.k') AS BIGINT) + 1) || '}' AS j FROM events WHERE event_id % 100 = 0")
 def _(spark, sf_dir):
+    return _props(t(spark, sf_dir, "events").where("event_id % 100 = 0"))
+
+
+@query("fn_json_props_all", "SELECT event_id, '{\"k\":' || (CAST(json_extract(props, '$.k') AS BIGINT) + 1) || '}' AS j FROM events")
+def _(spark, sf_dir):
+    return _props(t(spark, sf_dir, "events"))
+
+
+def _props(events):
     k = F.from_json("props", "k BIGINT").getField("k") + 1
-    return t(spark, sf_dir, "events").where("event_id % 100 = 0").select("event_id", F.to_json(F.struct(k.alias("k"))).alias("j"))
+    return events.select("event_id", F.to_json(F.struct(k.alias("k"))).alias("j"))
 
 
 @query("text_sources", "SELECT source, lang, count(*) AS docs, CAST(sum(n_chars) AS BIGINT) AS chars, count(quality) AS labelled FROM documents LEFT JOIN labels USING (doc_id) GROUP BY source, lang")

@@ -44,3 +44,14 @@ def test_imports_without_the_text_operators(tmp_path):
     code = "import __spark_entry__ as e; q = e.queries(); assert 'flat_cut' in q and 'pipeline' not in q; e.oracle_sql()"
     subprocess.run([sys.executable, "-c", code], cwd=tmp_path, check=True, env={"PATH": "/usr/bin:/bin", "PYTHONPATH": str(tmp_path)})
     assert importlib.util.find_spec("meshlod") is not None
+
+
+@pytest.mark.parametrize("name", ["asof_version_all", "fn_date_axis_all", "fn_json_props_all", "fn_array_links_all"])
+def test_whole_tables_against_sql(spark, name):
+    import __spark_entry__ as e
+
+    test_against_sql(spark, name)
+    part, whole = (e.queries()[n](spark, "/root/testdata/sf0.001").count() for n in (name.removesuffix("_all"), name))
+    assert whole > part
+    table = {"fn_date_axis_all": "orders", "fn_json_props_all": "events"}.get(name)
+    assert table is None or whole == spark.read.parquet(f"/root/testdata/sf0.001/{table}.parquet").count()
