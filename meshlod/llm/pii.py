@@ -5,7 +5,8 @@ addresses, also spelled with "at" and "dot"; dotted quads; digit strings; teleph
 without a plus sign. Where a match begins follows from the lengths of what lies between the matches,
 so positions are code points. Format and context give each candidate a few small features. What the
 formats' own checks (octets up to 255, Luhn, digit counts) accept is a base span and stays; it also
-labels the candidates. All candidates of the corpus are counted by feature values in one aggregation,
+labels the candidates. Those of the generators of spelled addresses and of numbers without a plus sign are
+labelled by a check of their own (``_plausible``). All candidates of the corpus are counted by feature values in one aggregation,
 whose number of rows is bounded by the number of combinations; boosted trees of depth two are fitted
 to these counts, and for each kind the least score at which a candidate is right as often as
 ``precision`` says is its threshold. Candidates over it are added to the base spans of their kind
@@ -39,7 +40,8 @@ HINTS = {"email": "@", "phone": "+"}
 SPELLED = rf"(?<!{LOCAL}){LOCAL}++\x20?(?:\[at\]|\(at\)|\x20at\x20)\x20?[A-Za-z0-9-]++\x20?(?:\[dot\]|\(dot\)|\x20dot\x20)\x20?[A-Za-z]{{2,}}"
 LOCAL_PHONE = r"(?<![0-9A-Za-z+(.-])\(?[0-9]{3}\)?[\x20.-][0-9]{3}[\x20.-][0-9]{4}(?![0-9])"
 CUES = r"(?i)(mail|phone|tel|call|fax|contact|card|visa|credit|account|ip|host|server|address)"
-FEATURES = ("generator", "digits", "marks", "before", "after", "cue")
+FEATURES = ("generator", "form", "digits", "marks", "before", "after", "cue")
+TLDS = "com|org|net|edu|gov|mil|int|info|biz|name|dev|app|io|co|eu|us|uk|ca|au|nz|ie|de|at|ch|fr|es|mx|it|nl|be|pl|pt|br|se|no|dk|fi|cz|ru|jp|cn|in"
 CHUNK = 256
 
 
@@ -92,13 +94,32 @@ def _valid(kind: str, m: Column) -> Column:
     return F.length(d).between(8, 15)
 
 
+def _form(kind: str, m: Column) -> Column:
+    """How an extra candidate is written. Spelled e-mails: 2 in brackets, 1 with a known last part; local
+    phones: 2 with an area code in brackets, 1 with twice the same dash or dot; else 0."""
+    if kind == "email":
+        return F.when(m.rlike(r"[\[(]at[\])].*[\[(]dot[\])]"), 2).when(m.rlike(rf"(?i)(dot\x20|dot[\])]\x20?)({TLDS})$"), 1).otherwise(0)
+    return F.when(m.rlike(r"^\([0-9]{3}\)"), 2).when(m.rlike(r"^[0-9]{3}([.-])[0-9]{3}\1[0-9]{4}$"), 1).otherwise(0)
+
+
+def _plausible(kind: str, m: Column, before: Column) -> Column:
+    """The check of extra candidates. A spelled e-mail must be an address once its words are signs, and be
+    in brackets, of a known last part; a phone has ten digits, no 0 or 1 in front, and either a usual
+    form or a cue before it."""
+    form = _form(kind, m)
+    if kind == "email":
+        address = F.regexp_replace(F.regexp_replace(m, r"\x20?(\[at\]|\(at\)|\x20at\x20|(?<=\x20)at\x20)\x20?", "@"), r"\x20?(\[dot\]|\(dot\)|\x20dot\x20|(?<=\x20)dot\x20)\x20?", ".")
+        return (form > 0) & address.rlike(r"^[A-Za-z0-9][A-Za-z0-9._%+-]*@[A-Za-z0-9-]+\.[A-Za-z]{2,}$")
+    return (F.length(_digits(m)) == 10) & m.rlike(r"^\(?[2-9]") & ((form > 0) | before.rlike(CUES))
+
+
 def _side(c: Column) -> Column:
     """Class of the character beside a candidate: none, blank, letter, digit, other."""
     return F.when(c == "", 0).when(c.rlike(r"^\s$"), 1).when(c.rlike("^[A-Za-z]$"), 2).when(c.rlike("^[0-9]$"), 3).otherwise(4)
 
 
 def candidates(docs: DataFrame, **columns: str) -> DataFrame:
-    """doc_id, text and ``found``: an array of (kind, s, e, base, features...) of all generators."""
+    """doc_id, text and ``found``: an array of (kind, s, e, base, plausible, features...) of all generators."""
     df = id_text(docs, **columns).withColumn("text", F.coalesce("text", F.lit("")))
     none = F.array().cast("array<string>")
 
@@ -125,6 +146,7 @@ def candidates(docs: DataFrame, **columns: str) -> DataFrame:
             rows,
             lambda x: F.struct(
                 F.lit(KINDS.index(kind)).alias("kind"), (x["e"] - F.length(x["m"])).alias("s"), x["e"].alias("e"), (F.lit(False) if extra else _valid(kind, x["m"])).alias("base"), F.lit(extra).alias("generator"),
+                (_plausible(kind, x["m"], F.right(x["p"], F.lit(24))) if extra else F.lit(False)).alias("plausible"), (_form(kind, x["m"]) if extra else F.lit(0)).alias("form"),
                 F.least(F.lit(20), F.length(_digits(x["m"]))).alias("digits"), F.least(F.lit(5), F.length(F.regexp_replace(x["m"], r"[A-Za-z0-9]", ""))).alias("marks"), _side(F.right(x["p"], F.lit(1))).alias("before"), _side(F.left(x["q"], F.lit(1))).alias("after"), F.right(x["p"], F.lit(24)).rlike(CUES).cast("int").alias("cue"),
             ),
         )
@@ -184,7 +206,7 @@ def _best(cells: list[tuple], grads: list[tuple[float, float]]) -> tuple[int, in
 
 
 def boost(table: list[tuple[tuple, int, int]], rounds: int = 24, rate: float = 0.4, precision: float = 0.95) -> Model:
-    """Newton boosting of depth-two trees on (features, candidates, base candidates); features begin
+    """Newton boosting of depth-two trees on (features, candidates, right candidates); features begin
     with the kind. Deterministic: cells are taken in their order."""
     table = sorted(table)
     cells = [x for x, _, _ in table]
@@ -232,7 +254,7 @@ def train(docs: DataFrame, precision: float = 0.95, **columns: str) -> Model:
     """Counts of all candidates of all documents by their features: as many rows as there are
     combinations of small features, whatever the size of the corpus."""
     names = ("kind", *FEATURES)
-    rows = candidates(docs, **columns).select(F.explode("found").alias("c")).select(*(f"c.{n}" for n in names), "c.base").groupBy(*names).agg(F.count("*").alias("m"), F.count_if("base").alias("good"))
+    rows = candidates(docs, **columns).select(F.explode("found").alias("c")).select(*(f"c.{n}" for n in names), F.expr("c.base OR c.plausible").alias("right")).groupBy(*names).agg(F.count("*").alias("m"), F.count_if("right").alias("good"))
     return boost([(tuple(r[n] for n in names), r.m, r.good) for r in rows.collect()], precision=precision)
 
 

@@ -272,6 +272,21 @@ def test_pii(docs, rows, empty):
         assert not EMAIL.search(r.text) and (r.doc_id != 100_006 or "[email]" in r.text)
 
 
+def test_pii_finds_spelled_emails_and_local_phones(spark, docs):
+    planted = [(400_000 + k, f"please write to jane.{'abcdefgh'[k % 8]} at example dot org today", "en", "x", 1, None, None) for k in range(30)]
+    planted += [(401_000 + k, f"you may reach us under 555-123-{4500 + k} today", "en", "x", 1, None, None) for k in range(30)]
+    plain = [(402_000 + k, "we look at this dot matrix today, row 111 222 3333 of it", "en", "x", 1, None, None) for k in range(30)]
+    table = docs.unionByName(spark.createDataFrame(planted + plain, SCHEMA))
+    got = {r.doc_id: r for r in pii.scan(table).where("doc_id >= 400000").collect()}
+    for doc_id, text, *_ in planted:
+        kind, s, e = got[doc_id].spans.split(":")
+        assert kind == ("email" if doc_id < 401_000 else "phone") and got[doc_id].n_added == 1
+        assert text[int(s) : int(e)] in (text[16:-6], text[23:-6])
+    assert all(got[doc_id].n_added == 0 for doc_id, *_ in plain)
+    texts = {r.doc_id: r.text for r in pii.redact(table).where("doc_id >= 400000").collect()}
+    assert texts[400_003] == "please write to [email] today" and texts[401_003] == "you may reach us under [phone] today"
+
+
 def test_boosting_learns_and_calibrates():
     table = [((0, 0, d, 0, b, 1, c), 50, 50 if c and d > 5 else 2) for d in range(10) for b in range(3) for c in range(2)]
     model = pii.boost(table, precision=0.9)
