@@ -3,10 +3,12 @@
 ``parse`` reads any layer III stream: it skips ID3v2 and APE tags, finds the first header that is
 followed by another of the same stream, reads a Xing, Info or VBRI table, walks the frames, verifies
 their CRC-16 and, where the chain of headers breaks, searches for the next header that holds.
-``embed`` makes a valid stream out of bytes: silent MPEG-2 layer III frames (mono, 16 kHz, 576
-samples, CRC-protected, 648 bytes long), each of which carries 576 payload bytes in the ancillary
-zone behind its side information, one byte a sample slot; ``extract`` gets them back. A null text
-counts as empty, which is one frame of padding.
+``embed`` makes a valid stream of variable bitrate out of bytes: silent MPEG-2 layer III frames (mono,
+16 kHz, 576 samples, CRC-protected, 648 or 720 bytes long) behind a frame with a Xing table, each of
+which carries 576 payload bytes in the ancillary zone behind its side information, one byte a sample
+slot; ``extract`` gets them back. A null text counts as empty, which is one frame of padding. Null ids
+and repeated rows are stored like others, an empty table gives an empty one, and a very long text is
+one long stream: a task holds a batch of texts and their streams.
 """
 
 from __future__ import annotations
@@ -139,28 +141,53 @@ def _table(frame: bytes, h: Header, out: Stream) -> bool:
     return False
 
 
+def _trailers(data: bytes, begin: int) -> dict[int, list[tuple[str, int]]]:
+    """Where tags behind the audio would begin, if there are any, and what stands there: (kind, place)."""
+    out: dict[int, list[tuple[str, int]]] = {}
+    end, tail = len(data), []
+    if end >= begin + 128 and data[end - 128 : end - 125] == b"TAG":
+        tail = [("id3v1", end - 128)]
+        out[end - 128] = tail
+    for stop, rest in ((end, []), (end - 128, tail)) if tail else ((end, []),):
+        if stop >= begin + 32 and data[stop - 32 : stop - 24] == b"APETAGEX":
+            headed = data[stop - 9] & 0x80  # a header of the same size in front
+            first = stop - int.from_bytes(data[stop - 20 : stop - 16], "little") - (32 if headed else 0)
+            if first >= begin and (not headed or data[first : first + 8] == b"APETAGEX"):
+                out[first] = [("ape", first), *rest]
+    return out
+
+
+def _id3v1(data: bytes, at: int, tags: dict[str, str]) -> None:
+    for name, a, b in (("TIT2", 3, 33), ("TPE1", 33, 63), ("TALB", 63, 93)):
+        tags.setdefault(name, data[at + a : at + b].rstrip(b"\0 ").decode("latin-1"))
+
+
 def parse(data: bytes) -> Stream:
+    """Read a stream. Tags at its end count only where the chain of frames ends at their first byte, or
+    in what no frame holds, so bytes inside frames are never taken for tags."""
     out = Stream()
     at = _id3(data, out.tags)
     end = len(data)
-    if end >= at + 128 and data[end - 128 : end - 125] == b"TAG":
-        for name, a, b in (("TIT2", 3, 33), ("TPE1", 33, 63), ("TALB", 63, 93)):
-            out.tags.setdefault(name, data[end - 128 + a : end - 128 + b].rstrip(b"\0 ").decode("latin-1"))
-        end -= 128
-    if end >= at + 32 and data[end - 32 : end - 24] == b"APETAGEX":
-        end = max(at, end - int.from_bytes(data[end - 20 : end - 16], "little"))
+    trailers = _trailers(data, at)
     chained = False
     while at + 4 <= end:
         h = header(data, at)
         ok = h is not None and h.size >= 4 + 2 * h.crc + h.side and at + h.size <= end and (out.first is None or h.same_stream(out.first))
         if ok and not chained:  # after a break, the next frame or the checksum has to confirm it
             after = header(data, at + h.size) if at + h.size < end else None
-            ok = h.same_stream(after) if after else at + h.size == end or h.crc and _good_crc(data, at, h)
+            ok = h.same_stream(after) if after else at + h.size in trailers or at + h.size == end or h.crc and _good_crc(data, at, h)
         if not ok:
-            chained = False
             found = data.find(b"\xff", at + 1, end)
-            out.skipped += (found if found >= 0 else end) - at
-            at = found if found >= 0 else end
+            found = found if found >= 0 else end
+            if tag := min((t for t in trailers if at <= t < found), default=None):
+                out.skipped += tag - at
+                for kind, place in trailers[tag]:
+                    if kind == "id3v1":
+                        _id3v1(data, place, out.tags)
+                return out
+            chained = False
+            out.skipped += found - at
+            at = found
             continue
         chained = True
         if out.first is None:
@@ -177,11 +204,13 @@ def parse(data: bytes) -> Stream:
     return out
 
 
-# One frame: MPEG-2 layer III, protected, 144 kbit/s, 16 kHz, mono; side information of silence.
-_HEAD = bytes([0xFF, 0xF2, 0xD8, 0xC0])
+# Two kinds of frames: MPEG-2 layer III, protected, 16 kHz, mono, side information of silence; 144 or 160
+# kbit/s. Both have room for a unit; the slower one is the rule, units with an odd sum of bytes get the other.
+_HEADS = (bytes([0xFF, 0xF2, 0xD8, 0xC0]), bytes([0xFF, 0xF2, 0xE8, 0xC0]))
 _SIDE = bytes(9)
-FRAME = header(_HEAD, 0).size
-_LEAD = _HEAD + struct.pack(">H", crc16(_HEAD[2:] + _SIDE)) + _SIDE
+FRAMES = tuple(header(x, 0).size for x in _HEADS)
+_LEADS = tuple(x + struct.pack(">H", crc16(x[2:] + _SIDE)) + _SIDE for x in _HEADS)
+LEAD = len(_LEADS[0])
 TITLE = "payload"
 
 
@@ -190,23 +219,29 @@ def payload(text: bytes) -> bytes:
 
 
 def embed(data: bytes) -> bytes:
-    """A playable stream that holds ``data``, whose length is a multiple of 576."""
+    """A playable stream of variable bitrate that holds ``data``, whose length is a multiple of 576: an
+    ID3v2 tag, a frame with the table (number of frames, bytes, 100 places for seeking), then the units."""
     n = len(data) // UNIT
-    frames = np.zeros((n + 1, FRAME), "u1")
-    frames[:, : len(_LEAD)] = np.frombuffer(_LEAD, "u1")
-    frames[1:, len(_LEAD) : len(_LEAD) + UNIT] = np.frombuffer(data, "u1").reshape(n, UNIT)
-    size = (n + 1) * FRAME
-    toc = bytes(min(255, (1 + k * n // 100) * 256 // (n + 1)) for k in range(100))
-    table = b"Info" + struct.pack(">III", 7, n, size) + toc
-    frames[0, len(_LEAD) : len(_LEAD) + len(table)] = np.frombuffer(table, "u1")
+    units = np.frombuffer(data, "u1").reshape(n, UNIT)
+    odd = np.zeros(n + 1, bool)
+    odd[1:] = np.bitwise_xor.reduce(units, axis=1) & 1
+    frames = np.zeros((n + 1, FRAMES[1]), "u1")
+    for k in (0, 1):
+        frames[odd == k, :LEAD] = np.frombuffer(_LEADS[k], "u1")
+    frames[1:, LEAD : LEAD + UNIT] = units
+    sizes = np.where(odd, FRAMES[1], FRAMES[0])
+    begins = np.cumsum(sizes) - sizes
+    size = int(sizes.sum())
+    toc = (begins[1 + np.arange(100) * n // 100] * 256 // size).astype("u1").tobytes()
+    table = b"Xing" + struct.pack(">III", 7, n, size) + toc
+    frames[0, LEAD : LEAD + len(table)] = np.frombuffer(table, "u1")
     text = b"\3" + TITLE.encode()
     tag = b"TIT2" + struct.pack(">I", len(text)) + b"\0\0" + text
-    return b"ID3\4\0\0" + struct.pack(">I", len(tag)) + tag + frames.tobytes()
+    return b"ID3\4\0\0" + struct.pack(">I", len(tag)) + tag + frames[np.arange(FRAMES[1]) < sizes[:, None]].tobytes()
 
 
 def extract(media: bytes, stream: Stream) -> bytes:
-    at = len(_LEAD)
-    return b"".join([media[o + at : o + at + UNIT] for o in stream.offsets])
+    return b"".join([media[o + LEAD : o + LEAD + UNIT] for o in stream.offsets])
 
 
 def seek_offsets(stream: Stream, every: int = 16) -> list[int]:
