@@ -3,7 +3,9 @@ shunting-yard evaluation of licence expressions.
 
 Texts lose their upper case (A to Z only); every byte outside letters, digits and non-ASCII turns
 into a blank. Phrases are searched in the words so joined, tags (``SPDX-License-Identifier:`` and
-its kin) in the lower-case text, where the rest of the line is the expression. A null text is empty.
+its kin) in the lower-case text, where the rest of the line is the expression. A null text is empty;
+null ids and repeated rows are scanned like others; an empty table gives an empty one. A very long text
+is scanned as a whole, in time and memory in proportion to its length.
 """
 
 from __future__ import annotations
@@ -76,32 +78,47 @@ def family(identifier: str) -> str:
 
 
 def to_postfix(expression: str) -> list[str] | None:
-    """Shunting-yard: operands and operators in postfix order; None if the expression isn't well formed."""
-    out, stack, operand = [], [], False
+    """Shunting-yard: operands and operators in postfix order; None if the expression isn't well formed.
+    ``with`` stands between an identifier and the name of one exception, never beside a bracket. What
+    follows a whole expression outside brackets is prose and ends it."""
+    out: list[str] = []
+    stack: list[str] = []
+    last = ""  # what came before: nothing or an operator, "name", "exception", "with" or ")"
     for token in TOKEN.findall(expression):
-        if token == "(":
-            if operand:
+        done = last in ("name", "exception", ")")
+        if last == "with":
+            if token in POWER or token in "()":
                 return None
-            stack.append(token)
-        elif token == ")":
-            while stack and stack[-1] != "(":
-                out.append(stack.pop())
-            if not stack or not operand:
+            out += [token, "with"]
+            last = "exception"
+        elif token == "with":
+            if last != "name":
                 return None
-            stack.pop()
+            last = "with"
         elif token in POWER:
-            if not operand:
+            if not done:
                 return None
             while stack and stack[-1] != "(" and POWER[stack[-1]] >= POWER[token]:
                 out.append(stack.pop())
             stack.append(token)
-            operand = False
-        elif operand:
+            last = ""
+        elif token == ")":
+            if not done:
+                return None
+            while stack and stack[-1] != "(":
+                out.append(stack.pop())
+            if not stack:
+                return None
+            stack.pop()
+            last = ")"
+        elif done:
             break  # prose after the expression
+        elif token == "(":
+            stack.append(token)
         else:
             out.append(token)
-            operand = True
-    if not operand or not out:
+            last = "name"
+    if last not in ("name", "exception", ")"):
         return None
     while stack:
         top = stack.pop()
@@ -112,22 +129,22 @@ def to_postfix(expression: str) -> list[str] | None:
 
 
 def evaluate(expression: str, allowed=lambda name: name not in RESTRICTED) -> tuple[bool, list[str]] | None:
-    """Whether a use that ``allowed`` accepts satisfies the expression, and its licence families.
-    A licence with an exception counts as that licence."""
+    """Whether a use that ``allowed`` accepts satisfies the expression, and its licence families; None
+    for every malformed expression. A licence with an exception counts as that licence."""
     postfix = to_postfix(expression)
     if postfix is None:
         return None
-    stack, names = [], []
+    stack: list[tuple[bool, frozenset[str]]] = []
     for token in postfix:
-        if token in POWER and len(stack) >= 2:
-            b, a = stack.pop(), stack.pop()
-            stack.append((a[0] and b[0], None) if token == "and" else (a[0] or b[0], None) if token == "or" else a)
+        if token in POWER:
+            right, left = stack.pop(), stack.pop()
             if token == "with":
-                names.remove(b[1])
+                stack.append(left)
+            else:
+                stack.append((left[0] and right[0] if token == "and" else left[0] or right[0], left[1] | right[1]))
         else:
-            stack.append((allowed(family(token)), family(token)))
-            names.append(family(token))
-    return stack[0][0], sorted(set(names))
+            stack.append((allowed(family(token)), frozenset([family(token)])))
+    return stack[0][0], sorted(stack[0][1])
 
 
 def scan_text(text: str | None) -> tuple:
