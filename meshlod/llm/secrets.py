@@ -12,7 +12,9 @@ threshold are not. The threshold of a band is the least at which that share stay
 bands too short to tell words from keys get a threshold which nothing passes. The histogram has a
 fixed number of cells whatever the data's size; it is all that the driver sees.
 
-A null text counts as empty. Null ids and repeated rows are kept as they are: each row is scanned.
+A null text counts as empty. Null ids and repeated rows are kept as they are: each row is scanned. An
+empty table gives an empty one. Equal p-values pass or fail together. A very long text or token is
+scanned as a whole, in time and memory in proportion to its length.
 """
 
 from __future__ import annotations
@@ -36,6 +38,7 @@ ASSIGN = re.compile(KEYWORD + r"""["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)""
 ACCESS = re.compile(r"AKIA[A-Z0-9]+")
 HEX = re.compile(r"(?<![0-9a-f])[0-9a-f]{24,}")
 CANDIDATE = re.compile(r"[A-Za-z0-9+/_=-]{20,}")
+DIGIT, LETTER, SMALL, CAPITALS = (re.compile(x) for x in ("[0-9]", "[A-Za-z]", "[a-z]", "[A-Z](?:[^A-Z]*[A-Z]){2}"))
 # Every assignment holds one of these characters after its keyword; most texts hold neither.
 ASSIGNED = re.compile(r"[:=]")
 
@@ -83,9 +86,23 @@ def chi2_tail(x: float, df: int) -> float:
     return normal_tail(((x / df) ** (1 / 3) - (1 - 2 / (9 * df))) / math.sqrt(2 / (9 * df)))
 
 
+def _letter_tables() -> tuple[np.ndarray, dict[str, np.ndarray]]:
+    """Each byte's class (1 digit, 2 lower, 4 upper, 8 other) and its code in each alphabet (-1: none)."""
+    classes = np.full(256, 8, "u1")
+    for bit, letters in ((1, DIGITS), (2, LOWER), (4, UPPER)):
+        classes[np.frombuffer(letters.encode(), "u1")] = bit
+    codes = {}
+    for name, alphabet in ENCODINGS.items():
+        codes[name] = np.full(256, -1, "i2")
+        codes[name][np.frombuffer(alphabet.encode(), "u1")] = np.arange(len(alphabet))
+    return classes, codes
+
+
+CLASSES, CODES = _letter_tables()
+
+
 def encoding_of(token: str) -> str | None:
-    body = token.rstrip("=")
-    letters = set(body)
+    letters = set(token.rstrip("="))
     return next((name for name, alphabet in ENCODINGS.items() if letters <= set(alphabet)), None)
 
 
@@ -94,14 +111,15 @@ def battery(token: str) -> tuple[str, float] | None:
     name = encoding_of(token)
     if name is None:
         return None
-    body, alphabet = token.rstrip("="), ENCODINGS[name]
-    n, k = len(body), len(alphabet)
-    code = np.fromiter(map(alphabet.index, body), "i8", n)
+    alphabet = ENCODINGS[name]
+    raw = np.frombuffer(token.rstrip("=").encode(), "u1")
+    n, k = len(raw), len(alphabet)
+    code = CODES[name][raw].astype("i8")
     counts = np.bincount(code, minlength=k)
     p_letters = chi2_tail(float((counts.astype("f8") ** 2).sum() * k / n - n), k - 1)
-    kinds = [(str.isdigit, DIGITS), (str.islower, LOWER), (str.isupper, UPPER)]
-    shares = [(sum(map(test, body)), sum(map(test, alphabet)) / k) for test, _ in kinds]
-    shares = [(o, s) for o, s in shares if s] + [(o, s) for o, s in [(n - sum(o for o, _ in shares), 1 - sum(s for _, s in shares))] if s > 1e-9]
+    kinds, own = CLASSES[raw], CLASSES[np.frombuffer(alphabet.encode(), "u1")]
+    shares = [(int((kinds == bit).sum()), float((own == bit).mean())) for bit in (1, 2, 4, 8)]
+    shares = [(o, s) for o, s in shares if s]
     p_classes = chi2_tail(sum((o - n * s) ** 2 / (n * s) for o, s in shares), len(shares) - 1) if len(shares) > 1 else 1.0
     high = code >= k // 2
     above = int(high.sum())
@@ -112,7 +130,7 @@ def battery(token: str) -> tuple[str, float] | None:
         spread = math.sqrt(max((mean - 1) * (mean - 2) / (n - 1), 1e-9))
         p_runs = min(1.0, 2 * normal_tail(abs(runs - mean) / spread))
     else:
-        p_runs = 2.0 ** (1 - n)
+        p_runs = 2.0 ** max(1 - n, -1000)
     centred = code - code.mean()
     around = float((centred**2).sum())
     p_serial = min(1.0, 2 * normal_tail(abs(float((centred[1:] * centred[:-1]).sum()) / around) * math.sqrt(n))) if around else 0.0
@@ -125,9 +143,7 @@ def candidates(text: str) -> list[tuple[int, int, str, int, float]]:
     found = []
     for m in CANDIDATE.finditer(text):
         token = m.group().rstrip("=")
-        digit = any(c.isdigit() for c in token)
-        lower, upper = any(c.islower() for c in token), sum(c.isupper() for c in token[1:])
-        if len(token) < BANDS[0] or not (digit and (lower or upper) or lower and upper >= 3):
+        if len(token) < BANDS[0] or not (DIGIT.search(token) and LETTER.search(token) or SMALL.search(token) and CAPITALS.search(token, 1)):
             continue
         if (got := battery(token)) is not None:
             found.append((m.start(), m.end(), got[0], max(b for b in BANDS if b <= len(token)), got[1]))
@@ -152,26 +168,44 @@ def histogram(docs: DataFrame, **columns: str) -> list[tuple[str, int, int, int]
 
 
 def thresholds(counts: list[tuple[str, int, int, int]], alpha: float = 0.05) -> dict[tuple[str, int], float]:
-    """For each (encoding, band) the least p-value bin whose share of false discoveries is at most alpha."""
-    cells: dict[tuple[str, int], np.ndarray] = {}
+    """For each (encoding, band) the least p-value bin whose share of false discoveries is at most alpha.
+
+    Every estimate counts one false discovery more than the histogram shows, so a cell of fewer than
+    1 / alpha candidates over a threshold can't pass on its own; neighbouring bands of an encoding are
+    judged together, from the longest down, until they hold twice as many candidates."""
+    cells: dict[str, dict[int, np.ndarray]] = {}
     for name, band, k, n in counts:
-        cells.setdefault((name, band), np.zeros(BINS))[k] += n
+        cells.setdefault(name, {}).setdefault(band, np.zeros(BINS))[k] += n
     out = {}
-    for key, cell in cells.items():
-        flat = cell[BINS // 2 :].sum() / (BINS - BINS // 2)  # random strings in each bin
-        above = np.cumsum(cell[::-1])[::-1]
-        false = np.maximum(0, above - flat * np.arange(BINS, 0, -1))
-        # Storey's estimate with one added discovery, so that an empty band passes nothing.
-        good = [k for k in range(BINS // 2 + 1) if above[k] and (false[k] / above[k] <= alpha)]
-        # Never below one bin: what the battery rejects at 1 / 64 isn't random.
-        out[key] = max(1, min(good)) / BINS if good else 2.0
+    for name, by_band in cells.items():
+        pools: list[tuple[list[int], np.ndarray]] = []
+        for band in sorted(by_band, reverse=True):
+            if pools and pools[-1][1].sum() < 2 / alpha:
+                pools[-1][0].append(band)
+                pools[-1][1][:] += by_band[band]
+            else:
+                pools.append(([band], by_band[band].copy()))
+        for bands, cell in pools:
+            flat = cell[BINS // 2 :].sum() / (BINS - BINS // 2)  # random strings in each bin
+            above = np.cumsum(cell[::-1])[::-1]
+            false = 1 + np.maximum(0, above - flat * np.arange(BINS, 0, -1))
+            good = [k for k in range(BINS // 2 + 1) if false[k] <= alpha * above[k]]
+            # Never below one bin: what the battery rejects at 1 / 64 isn't random.
+            out |= {(name, band): max(1, min(good)) / BINS if good else 2.0 for band in bands}
     return out
 
 
 def find(text: str, limits: dict[tuple[str, int], float]) -> list[tuple[int, int, int]]:
     """All spans by start, then kind; kind 3 (random) marks those the battery adds beside the base ones."""
     base = base_spans(text)
-    added = [(a, 3, b) for a, b, name, band, p in candidates(text) if p >= limits.get((name, band), 2.0) and not any(a < e and s < b for s, _, e in base)]
+    passed = [(a, b) for a, b, name, band, p in candidates(text) if p >= limits.get((name, band), 2.0)]
+    added, at, reach = [], 0, 0  # candidates never overlap each other: one sweep over both lists
+    for a, b in passed:
+        while at < len(base) and base[at][0] < b:
+            reach = max(reach, base[at][2])
+            at += 1
+        if reach <= a:
+            added.append((a, 3, b))
     return sorted(base + added) if added else base
 
 
