@@ -1,7 +1,7 @@
 """Variable-capacity best-fit packing of documents into training sequences.
 
 Documents are cut into pieces no longer than the largest permitted length. Pieces are dealt over
-shards by a hash of the document, shards sized so that one holds a bounded number of pieces; each
+shards by a hash, as many shards as keep the pieces of one bounded, however long documents are; each
 shard is packed on its own, longest piece first: a piece goes into the open bin that it leaves
 fullest; if none has room, a bin opens at the permitted length whose cost for each unit that it is
 expected to hold is least (the pieces still to come bound what it can hold). At last every bin
@@ -9,7 +9,8 @@ shrinks to the smallest permitted length that holds its contents. A shard ends w
 aren't full, so many pieces a shard keep the loss of sharding small.
 
 Length is in tokens: UTF-8 bytes plus one end mark by default, or any column. A null text is one end
-mark. Rows with null ids are packed like others; repeated rows are packed each.
+mark. Rows with null ids are packed like others; repeated rows are packed each. Pieces of equal length
+are taken by id, then piece. An empty table gives an empty one.
 """
 
 from __future__ import annotations
@@ -81,9 +82,13 @@ def pack_documents(docs: DataFrame, length: Column | None = None, capacities: tu
     if "text" in docs.columns and length is None:
         docs = docs.select("doc_id", "text")
     rows = pieces(docs, length, max(capacities))
-    n = max(1, -(-docs.count() // shard_pieces))
-    # A hot id, null or repeated, is spread by its length and piece as well.
-    dealt = rows.withColumn("shard", F.pmod(F.xxhash64("doc_id", "piece", "length"), F.lit(n)).cast("int"))
+    n = max(1, -(-(rows.agg(F.count("*")).first()[0]) // shard_pieces))
+    # Equal pieces of a repeated or null id are told apart by their partition and a number in it, so that
+    # a hot id is spread like others. Which of them gets which number makes no difference.
+    same = rows.groupBy("doc_id", "piece", "start", "length", F.spark_partition_id().alias("part")).agg(F.count("*").alias("times"))
+    blocks = same.withColumn("block", F.explode(F.sequence(F.lit(0).cast("long"), F.floor((F.col("times") - 1) / 4096))))
+    each = blocks.withColumn("copy", F.explode(F.sequence(F.col("block") * 4096 + 1, F.least("times", (F.col("block") + 1) * 4096))))
+    dealt = each.select("doc_id", "piece", "start", "length", F.when(F.col("times") == 1, F.pmod(F.xxhash64("doc_id", "piece", "length"), F.lit(n))).otherwise(F.pmod(F.xxhash64("doc_id", "piece", "length", "part", "copy"), F.lit(n))).cast("int").alias("shard"))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: dict[str, list] = {}
