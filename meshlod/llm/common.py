@@ -24,8 +24,8 @@ def utf8(column: pa.Array) -> list[bytes | None]:
     return column.cast(kind).to_pylist()
 
 
-def map_documents(docs: DataFrame, fn: Callable[[list], dict[str, list]], schema: str, **columns: str) -> DataFrame:
-    """``fn`` gets the texts of a batch and returns the columns beside ``doc_id``; one row per
+def map_documents(docs: DataFrame, fn: Callable[[list], dict[str, list]], schema: str, step: int = 1024, **columns: str) -> DataFrame:
+    """``fn`` gets at most ``step`` texts of a batch and returns the columns beside ``doc_id``; one row per
     document comes out, in one narrow Arrow pass (no shuffle, memory bounded by a batch)."""
     spark_schema = T._parse_datatype_string("doc_id long, " + schema)
 
@@ -33,14 +33,14 @@ def map_documents(docs: DataFrame, fn: Callable[[list], dict[str, list]], schema
         from pyspark.sql.pandas.types import to_arrow_schema
 
         arrow = to_arrow_schema(spark_schema)
-        for batch in (b.slice(k, 1024) for b in batches for k in range(0, b.num_rows, 1024)):
+        for batch in (b.slice(k, step) for b in batches for k in range(0, b.num_rows, step)):
             got = fn(batch.column(1).to_pylist())
             yield pa.RecordBatch.from_arrays([batch.column(0)] + [pa.array(got[f.name], f.type) for f in list(arrow)[1:]], schema=arrow)
 
     return id_text(docs, **columns).mapInArrow(run, spark_schema)
 
 
-def rewrite_documents(docs: DataFrame, fn: Callable[[list], list], text_col: str = "text", length_col: str = "n_chars") -> DataFrame:
+def rewrite_documents(docs: DataFrame, fn: Callable[[list], list], text_col: str = "text", length_col: str = "n_chars", step: int = 1024) -> DataFrame:
     """Replace the texts of ``docs``; ``fn`` returns a text, None (a null text) or ``DROP`` for each.
     All columns stay; ``n_chars`` follows a changed text where the table has it."""
     schema = docs.schema
@@ -49,7 +49,7 @@ def rewrite_documents(docs: DataFrame, fn: Callable[[list], list], text_col: str
     length_at = names.index(length_col) if length_col in names else -1
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in (b.slice(k, 1024) for b in batches for k in range(0, b.num_rows, 1024)):
+        for batch in (b.slice(k, step) for b in batches for k in range(0, b.num_rows, step)):
             old = batch.column(at).to_pylist()
             new = fn(old)
             keep = pa.array([x is not DROP for x in new])
