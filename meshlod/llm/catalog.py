@@ -25,7 +25,7 @@ def op3_mpeg_audio(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op4_lm_scoring(spark: SparkSession, sf_dir: str) -> DataFrame:
     good = read_table(spark, sf_dir, "labels").where(F.col("quality") == 1)
-    return lm_scoring.cross_entropy_difference(read_table(spark, sf_dir, "documents"), good, words=None)
+    return lm_scoring.cross_entropy_difference(read_table(spark, sf_dir, "documents"), good, words=None, leave_out=True)
 
 
 def op5_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -4,31 +4,39 @@ Both models are word bigrams over ONE vocabulary: all words of the corpus, witho
 or its ``words`` commonest ones and classes of the rest by length and first byte. Counts of words and of
 bigrams cover every word of every document. A bigram's probability interpolates its count with the word's
 own probability (absolute discounting with the freed mass, Kneser-Ney's discount estimate), and the word's
-with the uniform one, in both models alike. Words are told apart by 64-bit hashes.
-
-No task and not the driver holds the vocabulary; everything is dealt over parts, as many as the texts need:
-
-* Tokens. One pass over the texts sends each bigram with its row to the part of the bigram, as compressed
-  blocks. So a part has all that is counted of its bigrams, and a word that is everywhere is spread over
-  all of them. Parts are kept as a table in the shared folder.
-* Words. Each part sends what it counted of its words (as contexts: tokens and kinds of followers) to the
-  words' owners, ranges of hashes; an owner sums them and answers each part in the order it asked.
-* Losses. With the answers a part has all of its bigrams' losses, and returns sums for rows.
-
-Null texts have no tokens and get null scores. With no target documents both models agree in nothing
-and the scores are null.
+with the uniform one, in both models alike. Words are told apart by 64-bit hashes. With ``leave_out`` a
+document is scored by the counts of all others: its own words, bigrams and kinds of followers go from the
+background, and from the target if it is one; discounts and vocabulary stay.
+
+No task and not the driver holds the vocabulary. The texts are read once, in chunks of ``CHUNK_TOKENS``:
+
+* A chunk's tokens go to a file of the shared folder, as places in the chunk's sorted words. Each of its
+  distinct bigrams is asked about once, of the owner of a range of bigram hashes, with the chunk's counts.
+  So a word that is everywhere costs an owner one entry for each chunk.
+* An owner sums the counts and answers each chunk in the order it asked. The first that asked learns it:
+  so each distinct bigram is counted once as a kind of its context.
+* With the answers a chunk asks about its words (tokens and kinds of followers), of ranges of word hashes.
+* With those answers a chunk has all that its documents' losses need, and no document leaves it.
+
+What moves is a few bytes for each distinct bigram of a chunk, whatever the number of chunks. Chunk files
+have names of their own for each attempt, and rows name the files, so lost executors do no harm.
+
+Null texts and texts without words have no tokens and get null scores. Rows with null ids and repeated
+rows are scored and counted each. With no target documents all scores are null; an empty table gives
+an empty one. A very long text is one chunk of its own. Ties don't arise but in the capped vocabulary, where
+the lesser word wins.
 """
 
 from __future__ import annotations
 
 import struct
+import uuid
 from collections import Counter
 from collections.abc import Iterator
 from itertools import chain
 
 import numpy as np
 import pyarrow as pa
-import pyarrow.parquet as pq
 import zstandard
 from pyspark import TaskContext
 from pyspark.sql import DataFrame
@@ -40,8 +48,8 @@ from .common import broadcast_if_small, id_text, open_fs
 WORDS = 1900
 CLASSES = 147
 SIZE = WORDS + CLASSES + 1  # and the border of a document
-CHUNK_TOKENS = 3_500_000
-PART_CHARS = 1 << 24
+CHUNK_TOKENS = 2_000_000
+PART_CHARS = 1 << 25
 
 KEEP = bytes(c if c >= 128 or chr(c) in "0123456789abcdefghijklmnopqrstuvwxyz" else c + 32 if 65 <= c <= 90 else 32 for c in range(256))
 MIX1, MIX2, MIX3 = (np.uint64(x) for x in (0x9E3779B97F4A7C15, 0xBF58476D1CE4E5B9, 0x94D049BB133111EB))
@@ -138,198 +146,195 @@ def _steps(x: np.ndarray) -> np.ndarray:
     return np.diff(x, prepend=np.zeros(1, x.dtype))
 
 
-ROWS = "doc_id long, row long, n int, part int, block binary"
+def _save(folder: str, blob: bytes) -> str:
+    """Write a file of a new name below the folder; its URI."""
+    fs, path = open_fs(folder)
+    fs.create_dir(path, recursive=True)
+    name = uuid.uuid4().hex
+    with fs.open_output_stream(f"{path}/{name}", compression=None) as sink:
+        sink.write(blob)
+    return f"{folder}/{name}"
+
+
+def _load(uri: str) -> bytes:
+    fs, path = open_fs(uri)
+    with fs.open_input_stream(path, compression=None) as source:
+        return source.read()
+
+
+class Chunk:
+    """Documents (``ids``, ``valid``, words ``n``, target ``marks``) and their tokens: for each token and each
+    document's end its bigram (``pair``), distinct ones being (``a``, ``b``), places in the sorted hashes
+    ``words``; ``doc``, the document of each token."""
+
+    def __init__(self, ids: np.ndarray, valid: np.ndarray, n: np.ndarray, marks: np.ndarray, words: np.ndarray, codes: np.ndarray) -> None:
+        self.ids, self.valid, self.n, self.marks, self.words, self.codes = ids, valid, n, marks, words, codes
+        rows = np.flatnonzero(n)
+        ends = np.cumsum(n[rows] + 1)
+        first = np.zeros(len(codes) + len(rows), bool)
+        first[ends - n[rows] - 1] = True
+        a = np.zeros(len(first), "u8")  # the border comes first among the words
+        a[~first] = codes
+        b = np.roll(a, -1)
+        b[ends - 1] = 0
+        self.doc = np.repeat(rows, n[rows] + 1).astype("u4")
+        pairs, self.pair = np.unique(a << np.uint64(32) | b, return_inverse=True)
+        self.a, self.b = (pairs >> np.uint64(32)).astype("u4"), pairs.astype("u4")
+
+    @classmethod
+    def of(cls, ids: list, n: np.ndarray, marks: np.ndarray, hashes: np.ndarray) -> "Chunk":
+        words, codes = np.unique(np.concatenate([np.zeros(1, "u8"), hashes]), return_inverse=True)
+        return cls(np.array([x or 0 for x in ids], "i8"), np.array([x is not None for x in ids], "u1"), n, marks.astype("u1"), words, codes[1:].astype("u4"))
+
+    def dump(self) -> bytes:
+        return _join(_pack(self.ids, self.valid, self.n, self.marks), _pack(_steps(self.words)), _pack(self.codes))
+
+    @classmethod
+    def load(cls, uri: str) -> "Chunk":
+        facts, words, codes = _split(_load(uri), 3)
+        return cls(*_unpack(facts, "i8", "u1", "i8", "u1"), np.cumsum(_unpack(words, "u8")[0], dtype="u8"), _unpack(codes, "u4")[0])
+
+    def keys(self) -> np.ndarray:
+        """Hashes of the distinct bigrams."""
+        return mix(self.words[self.a] * MIX1 + mix(self.words ^ MIX2)[self.b])
+
+    def counts(self) -> list[np.ndarray]:
+        """Tokens of each distinct bigram, in target documents and in all."""
+        size = len(self.a)
+        return [np.bincount(self.pair, self.marks[self.doc], size).astype("u8"), np.bincount(self.pair, minlength=size).astype("u8")]
 
 
-def tokens(marked: DataFrame, parts: int, vocab: Vocabulary | None) -> DataFrame:
-    """Two kinds of rows, dealt by ``part``. Facts (no block): doc_id, row (odd: a target's), n of words.
-    Blocks: hashes of words, and bigrams as places in them, each with the place of its row from ``row``."""
+def _cut(sorted_hashes: np.ndarray, parts: int) -> list[tuple[int, int, int]]:
+    """(owner, from, to) of the owners that have any; of none at all, the first."""
+    edge = np.searchsorted(_ranges(sorted_hashes, parts), np.arange(parts + 1)).tolist()
+    return [(k, edge[k], edge[k + 1]) for k in range(parts) if edge[k] < edge[k + 1]] or [(0, 0, 0)]
+
+
+def _batch(schema: str, rows: list[tuple]) -> pa.RecordBatch:
+    kinds = {"long": pa.int64(), "int": pa.int32(), "string": pa.string(), "binary": pa.binary(), "double": pa.float64(), "array<long>": pa.list_(pa.int64())}
+    fields = [f.split() for f in schema.split(", ")]
+    columns = list(zip(*rows, strict=True)) if rows else [[] for _ in fields]
+    return pa.RecordBatch.from_arrays([pa.array(c, kinds[kind]) for c, (_, kind) in zip(columns, fields, strict=True)], names=[name for name, _ in fields])
+
+
+def _grouped(batches: Iterator[pa.RecordBatch], key: int) -> Iterator[list[tuple]]:
+    """Runs of rows with the same value in a column."""
+    held: list[tuple] = []
+    for batch in batches:
+        for row in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+            if held and row[key] != held[-1][key]:
+                yield held
+                held = []
+            held.append(row)
+    if held:
+        yield held
+
+
+ASKED = "part int, chunk long, tokens string, block binary"
+ANSWERED = "chunk long, part int, tokens string, block binary, stats array<long>"
+WORDS_ASKED = "owner int, chunk long, tokens string, pairs string, block binary, stats array<long>"
+WORDS_ANSWERED = "chunk long, owner int, tokens string, pairs string, block binary, stats array<long>"
+SCORED = "doc_id long, n_tokens long, target_loss double, background_loss double, difference double"
+
+
+def asked(marked: DataFrame, parts: int, vocab: Vocabulary | None, folder: str) -> DataFrame:
+    """Chunks go to files; rows are their questions about bigrams."""
     name = _HASH.__getitem__ if vocab is None else vocab.__getitem__
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        base = at = TaskContext.get().partitionId() << 34
-        firsts: list[np.ndarray] = []
-        sizes: list[np.ndarray] = []
-        marks: list[np.ndarray] = []
-        held = 0
+        number = TaskContext.get().partitionId() << 32
+        held: list[tuple[list, np.ndarray, np.ndarray, np.ndarray]] = []
+        tokens = docs = 0
 
         def flush() -> pa.RecordBatch:
-            h, n, mark = np.concatenate(firsts), np.concatenate(sizes), np.concatenate(marks)
-            firsts.clear()
-            rows = np.flatnonzero(n)
-            ends = np.cumsum(n[rows] + 1)
-            first = np.zeros(len(h) + len(rows), bool)
-            first[ends - n[rows] - 1] = True
-            a = np.zeros(len(first), "u8")
-            a[~first] = h
-            row = np.repeat((2 * rows + mark[rows]).astype("u4"), n[rows] + 1)
-            del h, first
-            # Every word is followed by a word or by the border, so the contexts are all words.
-            table, x = np.unique(a, return_inverse=True)
-            del a
-            x = x.astype("u4")
-            y = np.roll(x, -1)
-            y[ends - 1] = 0
-            part = _ranges(mix(table[x] * MIX1 + mix(table ^ MIX2)[y]), parts).astype("i4")
-            order = np.lexsort((x.astype("u8") << np.uint64(32) | y, part)).astype("u4")
-            x, y, row, part = x[order], y[order], row[order], part[order]
-            edge = np.searchsorted(part, np.arange(parts + 1)).tolist()
-            out: list[tuple[int, bytes]] = []
-            place = np.zeros(len(table), "u4")
-            for k in range(parts):
-                i, j, r = (v[edge[k] : edge[k + 1]] for v in (x, y, row))
-                if len(i):
-                    place[i] = place[j] = 1
-                    used = np.flatnonzero(place)
-                    place[used] = np.arange(len(used))
-                    out.append((k, _join(_pack(_steps(table[used])), _pack(_steps(place[i]), place[j], r))))
-                    place[used] = 0
-            sizes.clear()
-            marks.clear()
-            return rows_out([None] * len(out), [base << 1] * len(out), [None] * len(out), [k for k, _ in out], [b for _, b in out])
-
-        def rows_out(*columns: list) -> pa.RecordBatch:
-            return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, (pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.binary()), strict=True)], names=["doc_id", "row", "n", "part", "block"])
+            chunk = Chunk.of([x for h in held for x in h[0]], *(np.concatenate([h[k] for h in held]) for k in (1, 2, 3)))
+            held.clear()
+            uri = _save(folder, chunk.dump())
+            keys = chunk.keys()
+            order = np.argsort(keys)
+            keys, (target, every) = keys[order], (c[order] for c in chunk.counts())
+            return _batch(ASKED, [(k, number, uri, _pack(_steps(keys[i:j]), target[i:j], every[i:j])) for k, i, j in _cut(keys, parts)])
 
         for batch in batches:
-            for piece in (batch.slice(k, 512) for k in range(0, batch.num_rows, 512)):
+            for piece in (batch.slice(k, 256) for k in range(0, batch.num_rows, 256)):
                 words = [words_of(text) for text in piece.column(1).to_pylist()]
                 n = np.array([len(w) for w in words], "i8")
-                mark = np.array(piece.column(2).to_pylist(), "i8")
-                firsts.append(np.fromiter(map(name, chain.from_iterable(words)), "u8", int(n.sum())))
-                sizes.append(n)
-                marks.append(mark)
-                row = 2 * (at + np.arange(len(n))) + mark
-                yield rows_out(piece.column(0).to_pylist(), row.tolist(), n.tolist(), (mix(row.astype("u8")) % np.uint64(parts)).tolist(), [None] * len(n))
-                at += len(n)
-                held += int(n.sum())
-                if held >= CHUNK_TOKENS:
+                held.append((piece.column(0).to_pylist(), n, np.array(piece.column(2).to_pylist(), "i8"), np.fromiter(map(name, chain.from_iterable(words)), "u8", int(n.sum()))))
+                tokens += int(n.sum())
+                docs += len(n)
+                if tokens >= CHUNK_TOKENS or docs >= CHUNK_TOKENS // 4:
                     yield flush()
-                    base, held = at, 0
+                    number, tokens, docs = number + 1, 0, 0
         if held:
             yield flush()
 
-    return marked.select("doc_id", "text", "target").mapInArrow(run, ROWS)
-
-
-class Part:
-    """All bigrams of a part: hashes of its ``words``, sorted; the distinct bigrams as places (``a``, ``b``),
-    their ``counts`` in the target and in all documents; ``rows``, and for each token, by bigrams, the
-    place of its row (``at``)."""
-
-    def __init__(self, blocks: list[tuple[int, bytes]]) -> None:
-        got = [(base, *_split(block, 2)) for base, block in blocks]
-        tables = [np.cumsum(_unpack(t, "u8")[0], dtype="u8") for _, t, _ in got]
-        self.words = np.unique(np.concatenate(tables))
-        pairs, rows = [], []
-        for (base, _, block), table in zip(got, tables, strict=True):
-            x, y, r = _unpack(block, "u4", "u4", "u4")
-            place = np.searchsorted(self.words, table).astype("u8")
-            pairs.append(place[np.cumsum(x, dtype="u4")] << np.uint64(32) | place[y])
-            rows.append(base + r.astype("i8"))
-        pair, row = np.concatenate(pairs), np.concatenate(rows)
-        del pairs, rows
-        order = np.argsort(pair, kind="stable").astype("u4")
-        pair, row = pair[order], row[order]
-        new = np.flatnonzero(np.concatenate([[True], pair[1:] != pair[:-1]]))
-        self.a, self.b = (pair[new] >> np.uint64(32)).astype("u4"), pair[new].astype("u4")
-        self.counts = [np.add.reduceat(row & 1, new), np.diff(new, append=len(pair))]
-        self.rows, at = np.unique(row, return_inverse=True)
-        self.at = at.astype("u4")
+    return marked.select("doc_id", "text", "target").mapInArrow(run, ASKED)
 
-    def dump(self) -> bytes:
-        return _join(_pack(_steps(self.a), self.b, *(c.astype("u4") for c in self.counts)), _pack(_steps(self.rows)), _pack(self.at))
 
-    @classmethod
-    def load(cls, blob: bytes) -> "Part":
-        """Without the words."""
-        pairs, rows, at = _split(blob, 3)
-        part = cls.__new__(cls)
-        a, part.b, *part.counts = _unpack(pairs, "u4", "u4", "u4", "u4")
-        part.a, part.rows, part.at = np.cumsum(a, dtype="u4"), np.cumsum(_unpack(rows, "i8")[0]), _unpack(at, "u4")[0]
-        return part
+def _summed(blocks: list[bytes], values: int) -> tuple[np.ndarray, np.ndarray, list[list[np.ndarray]], list[np.ndarray], list[int]]:
+    """Questions of one owner: distinct hashes, each entry's place in them, the entries' values, the sums of
+    each value, and where each block's entries begin."""
+    got = [_unpack(b, *["u8"] * (values + 1)) for b in blocks]
+    every, at = np.unique(np.concatenate([np.cumsum(g[0], dtype="u8") for g in got]), return_inverse=True)
+    flat = [np.concatenate([g[k] for g in got]) for k in range(1, values + 1)]
+    sums = [np.zeros(len(every), "u8") for _ in flat]
+    for total, value in zip(sums, flat, strict=True):
+        np.add.at(total, at, value)
+    return every, at, flat, sums, np.cumsum([0] + [len(g[0]) for g in got]).tolist()
 
 
-def counted(spread: DataFrame, parts: int) -> str:
-    """The path of a table by ``part``: the facts; the part itself (``owner`` -1); and for the owner of each
-    range of words what the part counted of them."""
+def answered(questions: DataFrame, parts: int) -> DataFrame:
+    """For each chunk, in the order it asked: tokens of each bigram in target and in all documents, and
+    whether the chunk is the first that has it there. ``stats`` (one row an owner): bigrams met once and
+    twice by the target and by all."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held: list[tuple[int, bytes]] = []
-        current = None
+        for rows in _grouped(batches, 0):
+            _, at, flat, sums, edge = _summed([r[3] for r in rows], 2)
+            first = np.zeros(len(at), "u1")
+            for bit, value in ((1, flat[0]), (2, flat[1])):
+                some = np.flatnonzero(value)
+                first[some[np.unique(at[some], return_index=True)[1]]] |= bit
+            once = [int((s == k).sum()) for s in sums for k in (1, 2)]
+            for k, (part, chunk, uri, _) in enumerate(rows):
+                own = slice(edge[k], edge[k + 1])
+                yield _batch(ANSWERED, [(chunk, part, uri, _pack(*(s[at[own]] for s in sums), first[own]), once if k == 0 else [0] * 4)])
 
-        def out() -> Iterator[pa.RecordBatch]:
-            p = Part(held)
-            held.clear()
-            n = len(p.words)
-            sums = [np.bincount(p.a, c, n).astype("u8") for c in p.counts] + [np.bincount(p.a[c > 0], minlength=n).astype("u8") for c in p.counts]
-            edge = np.searchsorted(_ranges(p.words, parts), np.arange(parts + 1)).tolist()
-            owners = [k for k in range(parts) if edge[k] < edge[k + 1]]
-            blocks = [p.dump(), *(_pack(_steps(p.words[edge[k] : edge[k + 1]]), *(v[edge[k] : edge[k + 1]] for v in sums)) for k in owners)]
-            # The numbers of bigrams met once and twice come along with one block of the part.
-            once = [int((c == k).sum()) for c in p.counts for k in (1, 2)]
-            stats = [[], once, *([0] * 4 for _ in owners[1:])]
-            none = [None] * len(blocks)
-            yield from rows_out(none, none, none, [current] * len(blocks), [-1, *owners], blocks, stats)
-
-        def rows_out(*columns: list) -> Iterator[pa.RecordBatch]:
-            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, (pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.int32(), pa.binary(), pa.list_(pa.int64())), strict=True)], names=["doc_id", "row", "n", "part", "owner", "block", "stats"])
+    return questions.repartition(parts, "part").sortWithinPartitions("part", "chunk").mapInArrow(run, ANSWERED)
 
-        for batch in batches:
-            facts = batch.filter(batch.column(4).is_null())
-            none = [None] * facts.num_rows
-            yield from rows_out(*(c.to_pylist() for c in facts.columns[:4]), none, none, none)
-            some = batch.filter(batch.column(4).is_valid())
-            for row, part, block in zip(*(some.column(k).to_pylist() for k in (1, 3, 4)), strict=True):
-                if part != current and held:
-                    yield from out()
-                current = part
-                held.append((row, block))
-        if held:
-            yield from out()
 
-    path = scratch(spread.sparkSession, "parts")
-    rows = spread.repartition(parts, "part").sortWithinPartitions("part", "row").mapInArrow(run, "doc_id long, row long, n int, part int, owner int, block binary, stats array<long>")
-    rows.write.partitionBy("part").option("compression", "zstd").parquet(path)
-    return path
+def words_asked(answers: DataFrame, parts: int, folder: str) -> DataFrame:
+    """Each chunk's questions about its words: as contexts, tokens in target and all, kinds of followers in
+    target and all (each kind told by one chunk). Bigram counts go to a file beside the chunk's."""
 
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for rows in _grouped(batches, 0):
+            chunk = Chunk.load(rows[0][2])
+            got = [np.concatenate(v) for v in zip(*(_unpack(r[3], "u8", "u8", "u1") for r in rows), strict=True)]
+            place = np.empty(len(chunk.a), "i8")
+            place[np.argsort(chunk.keys())] = np.arange(len(place))
+            target, every, first = (v[place] for v in got)
+            uri = _save(folder, _pack(target, every))
+            size = len(chunk.words)
+            values = [np.bincount(chunk.a, v, size).astype("u8") for v in (*chunk.counts(), first & 1, first >> 1)]
+            stats = [sum(x) for x in zip(*(r[4] for r in rows), strict=True)]
+            yield _batch(WORDS_ASKED, [(k, rows[0][0], rows[0][2], uri, _pack(_steps(chunk.words[i:j]), *(v[i:j] for v in values)), stats if i == 0 else [0] * 4) for k, i, j in _cut(chunk.words, parts)])
 
-def load(path: str, part: int) -> Part:
-    fs, folder = open_fs(f"{path}/part={part}")
-    found = pq.read_table(folder, filesystem=fs, columns=["block"], filters=[("owner", "==", -1)], partitioning=None)
-    return Part.load(found["block"][0].as_py())
+    return answers.repartition(parts, "chunk").sortWithinPartitions("chunk", "part").mapInArrow(run, WORDS_ASKED)
 
 
-def answered(questions: DataFrame, parts: int) -> DataFrame:
-    """part, owner, sums (in the order asked) and numbers that sum up to those of the whole corpus: bigrams
-    met once and twice by the target and by all, their tokens, and distinct words."""
+def words_answered(questions: DataFrame, parts: int) -> DataFrame:
+    """For each chunk the sums of its words. ``stats`` adds tokens of target and all, and distinct words."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held: list[tuple[int, bytes, list]] = []
-        current = None
-
-        def out() -> Iterator[pa.RecordBatch]:
-            got = [_unpack(w, "u8", "u8", "u8", "u8", "u8") for _, w, _ in held]
-            every, at = np.unique(np.concatenate([np.cumsum(g[0], dtype="u8") for g in got]), return_inverse=True)
-            sums = [np.bincount(at, np.concatenate([g[k] for g in got]), len(every)).astype("u8") for k in (1, 2, 3, 4)]
-            totals = [int(sums[0].sum()), int(sums[1].sum()), len(every)]
-            edge = np.cumsum([0] + [len(g[0]) for g in got]).tolist()
-            for k in range(0, len(held), 64):
-                blocks = [_pack(*(v[at[edge[i] : edge[i + 1]]] for v in sums)) for i in range(k, min(k + 64, len(held)))]
-                stats = [[*s, *(totals if i == 0 else [0] * 3)] for i, (_, _, s) in enumerate(held[k : k + 64], k)]
-                yield pa.RecordBatch.from_arrays([pa.array([p for p, _, _ in held[k : k + 64]], pa.int32()), pa.array([current] * len(blocks), pa.int32()), pa.array(blocks, pa.binary()), pa.array(stats, pa.list_(pa.int64()))], names=["part", "owner", "sums", "stats"])
-            held.clear()
-
-        for batch in batches:
-            for owner, part, words, stats in zip(*(c.to_pylist() for c in batch.columns), strict=True):
-                if owner != current and held:
-                    yield from out()
-                current = owner
-                held.append((part, words, stats))
-        if held:
-            yield from out()
+        for rows in _grouped(batches, 0):
+            every, at, _, sums, edge = _summed([r[4] for r in rows], 4)
+            totals = [int(sums[0].sum()), int(sums[1].sum()), int((sums[1] > 0).sum())]
+            for k, (owner, chunk, tokens, pairs, _, stats) in enumerate(rows):
+                own = slice(edge[k], edge[k + 1])
+                yield _batch(WORDS_ANSWERED, [(chunk, owner, tokens, pairs, _pack(*(s[at[own]] for s in sums)), [*stats, *(totals if k == 0 else [0] * 3)])])
 
-    return questions.repartition(parts, "owner").sortWithinPartitions("owner", "part").mapInArrow(run, "part int, owner int, sums binary, stats array<long>")
+    return questions.repartition(parts, "owner").sortWithinPartitions("owner", "chunk").mapInArrow(run, WORDS_ANSWERED)
 
 
 def losses(counts: np.ndarray, before: np.ndarray, kinds: np.ndarray, after: np.ndarray, d: float, total: int, size: int) -> np.ndarray:
@@ -339,61 +344,71 @@ def losses(counts: np.ndarray, before: np.ndarray, kinds: np.ndarray, after: np.
     return -np.log(np.maximum(counts - d, 0) / np.maximum(before, 1) + weight * unigram)
 
 
-def sums(answers: DataFrame, path: str, parts: int, discounts: list[float], totals: list[int], size: int) -> DataFrame:
-    """row, target_loss, background_loss: what a part's bigrams add to each row."""
-
+def chunk_scores(chunk: Chunk, pairs: list[np.ndarray], words: list[np.ndarray], discounts: list[float], totals: list[int], size: int, leave_out: bool) -> list[np.ndarray]:
+    """Sums of losses of each document, under the target and the background model."""
+    # A document's distinct bigrams, by context; how often it has each.
+    entry, m = np.unique(chunk.doc.astype("u8") * np.uint64(len(chunk.a)) + chunk.pair.astype("u8"), return_counts=True)
+    doc, pair = (entry // np.uint64(len(chunk.a))).astype("i8"), (entry % np.uint64(len(chunk.a))).astype("i8")
+    a, b = chunk.a[pair].astype("i8"), chunk.b[pair].astype("i8")
+    context = doc * len(chunk.words) + a
+    new = np.concatenate([[True], context[1:] != context[:-1]])
+    begin, group = np.flatnonzero(new), np.cumsum(new) - 1
+    own = np.add.reduceat(m, begin)  # of the context's word in the document
+    follower = np.searchsorted(context[begin], doc * len(chunk.words) + b)
+    out = []
+    for k in (0, 1):
+        count = pairs[k].astype("i8")[pair]
+        mine = np.zeros(len(doc), "i8") if not leave_out else np.ones(len(doc), "i8") if k else chunk.marks[doc].astype("i8")
+        alone = np.add.reduceat((count == m).astype("i8"), begin)
+        of = lambda v: words[v].astype("i8")
+        before = of(k)[a] - mine * own[group]
+        kinds = of(k + 2)[a] - mine * alone[group]
+        after = of(k)[b] - mine * own[follower]
+        total = totals[k] - mine * (chunk.n[doc] + 1)
+        loss = losses(count - mine * m, before, kinds, after, discounts[k], total, size)
+        out.append(np.bincount(doc, loss * m, len(chunk.n)))
+    return out
+
+
+def scored(answers: DataFrame, parts: int, discounts: list[float], totals: list[int], size: int, leave_out: bool) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held: list[bytes] = []
-        current = None
-
-        def out() -> Iterator[pa.RecordBatch]:
-            p = load(path, current)
-            got = [np.concatenate(v).astype("f8") for v in zip(*(_unpack(b, "u8", "u8", "u8", "u8") for b in held), strict=True)]
-            held.clear()
-            loss = [losses(p.counts[k], got[k][p.a], got[k + 2][p.a], got[k][p.b], discounts[k], totals[k], size) for k in (0, 1)]
-            both = [np.bincount(p.at, np.repeat(x, p.counts[1]), len(p.rows)) for x in loss]
-            for k in range(0, len(p.rows), 100_000):
-                yield pa.RecordBatch.from_arrays([pa.array(x[k : k + 100_000]) for x in (p.rows, *both)], names=["row", "target_loss", "background_loss"])
-
-        for batch in batches:
-            for part, block in zip(*(c.to_pylist() for c in batch.columns), strict=True):
-                if part != current and held:
-                    yield from out()
-                current = part
-                held.append(block)
-        if held:
-            yield from out()
-
-    return answers.select("part", "sums", "owner").repartition(parts, "part").sortWithinPartitions("part", "owner").select("part", "sums").mapInArrow(run, "row long, target_loss double, background_loss double")
-
-
-def score(marked: DataFrame, words: int | None = None) -> DataFrame:
+        for rows in _grouped(batches, 0):
+            chunk = Chunk.load(rows[0][2])
+            words = [np.concatenate(v) for v in zip(*(_unpack(r[4], "u8", "u8", "u8", "u8") for r in rows), strict=True)]
+            ids = pa.array(chunk.ids, mask=chunk.valid == 0)
+            none = pa.array([None] * len(ids), pa.float64())
+            columns = [none, none, none]
+            if totals[0] and len(chunk.a):  # else no model or no token
+                sums = chunk_scores(chunk, _unpack(_load(rows[0][3]), "u8", "u8"), words, discounts, totals, size, leave_out)
+                means = [np.round(x / (chunk.n + 1), 9) for x in sums]
+                columns = [pa.array(x, mask=chunk.n == 0) for x in (*means, np.round(means[0] - means[1], 9))]
+            whole = pa.RecordBatch.from_arrays([ids, pa.array(chunk.n), *columns], names=[f.split()[0] for f in SCORED.split(", ")])
+            for k in range(0, whole.num_rows, 50_000):
+                yield whole.slice(k, 50_000)
+
+    return answers.repartition(parts, "chunk").sortWithinPartitions("chunk", "owner").mapInArrow(run, SCORED)
+
+
+def score(marked: DataFrame, words: int | None = None, leave_out: bool = False) -> DataFrame:
     """doc_id, n_tokens, target_loss, background_loss, difference (target minus background, nats a
-    token: the lower, the closer to the target). Sums are rounded: their order isn't fixed."""
+    token: the lower, the closer to the target)."""
     spark = marked.sparkSession
     vocab = None if words is None else vocabulary(marked, words)
     chars = marked.agg(F.sum(F.length("text"))).first()[0] or 0
     parts = max(4, chars // PART_CHARS)
-    path = counted(tokens(marked, parts, vocab), parts)
-    table = spark.read.schema("doc_id long, row long, n int, owner int, block binary, stats array<long>, part int").parquet(path)
-    facts = table.where("owner IS NULL").select("doc_id", "row", F.col("n").cast("long").alias("n_tokens"))
-    answers = materialize(answered(table.where("owner >= 0").select("owner", "part", F.col("block").alias("words"), "stats"), parts), "answers")
-    found = answers.agg(*(F.sum(F.col("stats")[k]).alias(f"s{k}") for k in range(7))).first()
-    if not found.s4:  # no token of a target
-        none = F.lit(None).cast("double")
-        return facts.select("doc_id", "n_tokens", none.alias("target_loss"), none.alias("background_loss"), none.alias("difference"))
+    folder = scratch(spark, "chunks")
+    pairs = answered(asked(marked, parts, vocab, folder), parts)
+    answers = materialize(words_answered(words_asked(pairs, parts, folder), parts), "answers")
+    found = answers.agg(*(F.coalesce(F.sum(F.col("stats")[k]), F.lit(0)).alias(f"s{k}") for k in range(7))).first()
     discounts = [float(one / (one + 2.0 * two)) if one else 0.5 for one, two in ((found.s0, found.s1), (found.s2, found.s3))]
     size = found.s6 if words is None else SIZE  # the border is one of the words
-    each = sums(answers, path, parts, discounts, [found.s4, found.s5], size).groupBy("row").agg(F.sum("target_loss").alias("t"), F.sum("background_loss").alias("b"))
-    mean = lambda c: F.round(F.col(c) / (F.col("n_tokens") + 1), 9)
-    rows = facts.join(each, "row", "left").withColumn("target_loss", mean("t")).withColumn("background_loss", mean("b"))
-    return rows.select("doc_id", "n_tokens", "target_loss", "background_loss", F.round(F.col("target_loss") - F.col("background_loss"), 9).alias("difference"))
+    return scored(answers, parts, discounts, [found.s4, found.s5], size, leave_out)
 
 
-def cross_entropy_difference(docs: DataFrame, targets: DataFrame, id_col: str = "doc_id", words: int | None = WORDS) -> DataFrame:
+def cross_entropy_difference(docs: DataFrame, targets: DataFrame, id_col: str = "doc_id", words: int | None = WORDS, leave_out: bool = False) -> DataFrame:
     """Score ``docs`` against the target documents, those whose id is in ``targets``. ``words``: the
-    commonest words only, or None for all."""
+    commonest words only, or None for all; ``leave_out``: without the scored document's own counts."""
     chosen = targets.select(F.col(id_col).cast("long").alias("target_id")).where("target_id IS NOT NULL").distinct()
     rows = id_text(docs)
     chosen = broadcast_if_small(chosen.withColumn("target", F.lit(True)))
-    return score(rows.join(chosen, rows.doc_id == F.col("target_id"), "left").select("doc_id", "text", F.coalesce("target", F.lit(False)).alias("target")), words)
+    return score(rows.join(chosen, rows.doc_id == F.col("target_id"), "left").select("doc_id", "text", F.coalesce("target", F.lit(False)).alias("target")), words, leave_out)
