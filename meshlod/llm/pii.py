@@ -3,16 +3,23 @@
 High-recall generators (regular expressions of the JVM) propose spans, which may overlap: e-mail
 addresses, also spelled with "at" and "dot"; dotted quads; digit strings; telephone numbers with and
 without a plus sign. Where a match begins follows from the lengths of what lies between the matches,
-so positions are code points. Format and context give each candidate a few small features. What the
-formats' own checks (octets up to 255, Luhn, digit counts) accept is a base span and stays; it also
-labels the candidates. Those of the generators of spelled addresses and of numbers without a plus sign are
-labelled by a check of their own (``_plausible``). All candidates of the corpus are counted by feature values in one aggregation,
-whose number of rows is bounded by the number of combinations; boosted trees of depth two are fitted
-to these counts, and for each kind the least score at which a candidate is right as often as
-``precision`` says is its threshold. Candidates over it are added to the base spans of their kind
-unless they overlap one. The trees return to Spark as nested CASE expressions.
-
-A null text counts as empty. Null ids and repeated rows are scanned like others.
+so positions are code points. What the base formats' own checks (octets up to 255, Luhn, digit counts)
+accept is a base span and stays.
+
+The trees see a candidate's form only: generator, way of writing, result of its format's check, digits,
+marks, the characters beside it. Whether it is right is told by evidence that they don't see: a cue in
+the words before it, or a base span elsewhere in the document, and that only where the format's check
+agrees. Not every right span has such evidence, so shares are measured against those of the base spans
+of the same kind. All candidates of the corpus, but those that overlap a base span, are counted by
+their features in one aggregation, whose number of rows is bounded by the number of combinations.
+Boosted trees of depth two are fitted to these counts; for each kind the least score at which candidates
+of documents held back from the trees (three folds by a hash of the id) have evidence ``precision`` times
+as often as base spans is its threshold. Candidates over it are added to the base spans of their kind.
+The trees return to Spark as nested CASE expressions.
+
+A null text counts as empty. Null ids and repeated rows are scanned like others; an empty table gives an
+empty one. Equal scores pass or fail together. Time and memory grow in proportion to a text's length and
+its candidates, but for their sort.
 """
 
 from __future__ import annotations
@@ -39,20 +46,30 @@ PATTERNS = {
 HINTS = {"email": "@", "phone": "+"}
 SPELLED = rf"(?<!{LOCAL}){LOCAL}++\x20?(?:\[at\]|\(at\)|\x20at\x20)\x20?[A-Za-z0-9-]++\x20?(?:\[dot\]|\(dot\)|\x20dot\x20)\x20?[A-Za-z]{{2,}}"
 LOCAL_PHONE = r"(?<![0-9A-Za-z+(.-])\(?[0-9]{3}\)?[\x20.-][0-9]{3}[\x20.-][0-9]{4}(?![0-9])"
-CUES = r"(?i)(mail|phone|tel|call|fax|contact|card|visa|credit|account|ip|host|server|address)"
-FEATURES = ("generator", "form", "digits", "marks", "before", "after", "cue")
+CUES = r"(?i)\b(e-?mail|mail|write|reach|phone|tele?|telephone|call|dial|ring|fax|mobile|contact|card|visa|credit|account|ip|host|server|address)"
+FEATURES = ("generator", "form", "valid", "digits", "marks", "before", "after")
+FOLDS = 3
+BLOCK = 4096  # code points of a text that are cut together
 TLDS = "com|org|net|edu|gov|mil|int|info|biz|name|dev|app|io|co|eu|us|uk|ca|au|nz|ie|de|at|ch|fr|es|mx|it|nl|be|pl|pt|br|se|no|dk|fi|cz|ru|jp|cn|in"
 CHUNK = 256
 
 
-def _ends(steps: Column) -> Column:
-    """Running sums of an array, by chunks: each chunk is summed on its own and joined once."""
-    n = F.size(steps)
-    chunks = F.transform(F.sequence(F.lit(0), F.floor((n - 1) / CHUNK).cast("int")), lambda c: F.slice(steps, c * CHUNK + 1, F.lit(CHUNK)))
-    zero = F.struct(F.lit(0).alias("at"), F.array().cast("array<int>").alias("out"))
-    inner = lambda chunk, at: F.aggregate(chunk, F.struct(at.alias("at"), F.array().cast("array<int>").alias("out")), lambda acc, x: F.struct((acc["at"] + x).alias("at"), F.concat(acc["out"], F.array(acc["at"] + x)).alias("out")))
-    joined = F.aggregate(chunks, zero, lambda acc, chunk: _append(acc, inner(chunk, acc["at"])))
-    return joined["out"]
+def _running(values: Column, op) -> Column:
+    """Running sums, or another associative ``op``, of an array of whole numbers, by chunks: each chunk is
+    run through on its own and joined once."""
+    n = F.size(values)
+    nothing = F.array().cast("array<long>")
+    chunks = F.transform(F.sequence(F.lit(0), F.floor((n - 1) / CHUNK).cast("int")), lambda c: F.slice(values, c * CHUNK + 1, F.lit(CHUNK)))
+
+    def step(acc: Column, x: Column) -> Column:
+        return F.struct(op(acc["at"], x).alias("at"), F.concat(acc["out"], F.array(op(acc["at"], x))).alias("out"))
+
+    def inner(chunk: Column, at: Column) -> Column:
+        return F.aggregate(chunk, F.struct(at.alias("at"), nothing.alias("out")), step)
+
+    start = F.struct(F.lit(0).cast("long").alias("at"), nothing.alias("out"))
+    joined = F.aggregate(chunks, start, lambda acc, chunk: _append(acc, inner(chunk, acc["at"])))
+    return F.when(n > 0, joined["out"]).otherwise(nothing)
 
 
 def _append(acc: Column, got: Column) -> Column:
@@ -102,15 +119,13 @@ def _form(kind: str, m: Column) -> Column:
     return F.when(m.rlike(r"^\([0-9]{3}\)"), 2).when(m.rlike(r"^[0-9]{3}([.-])[0-9]{3}\1[0-9]{4}$"), 1).otherwise(0)
 
 
-def _plausible(kind: str, m: Column, before: Column) -> Column:
-    """The check of extra candidates. A spelled e-mail must be an address once its words are signs, and be
-    in brackets, of a known last part; a phone has ten digits, no 0 or 1 in front, and either a usual
-    form or a cue before it."""
-    form = _form(kind, m)
+def _plausible(kind: str, m: Column) -> Column:
+    """The format's check of extra candidates. A spelled e-mail must be an address once its words are signs,
+    and be in brackets or of a known last part; a phone has ten digits, no 0 or 1 in front."""
     if kind == "email":
         address = F.regexp_replace(F.regexp_replace(m, r"\x20?(\[at\]|\(at\)|\x20at\x20|(?<=\x20)at\x20)\x20?", "@"), r"\x20?(\[dot\]|\(dot\)|\x20dot\x20|(?<=\x20)dot\x20)\x20?", ".")
-        return (form > 0) & address.rlike(r"^[A-Za-z0-9][A-Za-z0-9._%+-]*@[A-Za-z0-9-]+\.[A-Za-z]{2,}$")
-    return (F.length(_digits(m)) == 10) & m.rlike(r"^\(?[2-9]") & ((form > 0) | before.rlike(CUES))
+        return (_form(kind, m) > 0) & address.rlike(r"^[A-Za-z0-9][A-Za-z0-9._%+-]*@[A-Za-z0-9-]+\.[A-Za-z]{2,}$")
+    return (F.length(_digits(m)) == 10) & m.rlike(r"^\(?[2-9]")
 
 
 def _side(c: Column) -> Column:
@@ -119,7 +134,8 @@ def _side(c: Column) -> Column:
 
 
 def candidates(docs: DataFrame, **columns: str) -> DataFrame:
-    """doc_id, text and ``found``: an array of (kind, s, e, base, plausible, features...) of all generators."""
+    """doc_id, text and ``found``: an array of (kind, s, e, base, features..., cue, free) of all generators, by
+    kind, then place; ``free`` ones overlap no base span of their kind."""
     df = id_text(docs, **columns).withColumn("text", F.coalesce("text", F.lit("")))
     none = F.array().cast("array<string>")
 
@@ -135,24 +151,41 @@ def candidates(docs: DataFrame, **columns: str) -> DataFrame:
     df = _once(df, "hit", *(matches(*g).alias(f"m{k}") for k, g in enumerate(GENERATORS)))
     df = _once(df, "gap", *(F.when(F.size(f"hit.m{k}") > 0, F.split("text", g[2], -1)).otherwise(none).alias(f"p{k}") for k, g in enumerate(GENERATORS)))
     df = _once(df, "step", *(F.zip_with(f"hit.m{k}", F.slice(f"gap.p{k}", F.lit(1), F.size(f"hit.m{k}")), lambda m, p: F.length(m) + F.length(p)).alias(f"a{k}") for k in range(len(GENERATORS))))
-    df = _once(df, "end", *(F.when(F.size(f"step.a{k}") > 0, _ends(F.col(f"step.a{k}"))).otherwise(F.array().cast("array<int>")).alias(f"e{k}") for k in range(len(GENERATORS))))
+    df = _once(df, "end", *(F.when(F.size(f"step.a{k}") > 0, F.transform(_running(F.transform(f"step.a{k}", lambda x: x.cast("long")), lambda a, x: a + x), lambda x: x.cast("int"))).otherwise(F.array().cast("array<int>")).alias(f"e{k}") for k in range(len(GENERATORS))))
 
     def of(k: int, kind: str, extra: int) -> Column:
         n = F.size(f"hit.m{k}")
         zipped = F.arrays_zip(F.col(f"hit.m{k}").alias("m"), F.slice(f"gap.p{k}", F.lit(1), n).alias("p"), F.slice(f"gap.p{k}", F.lit(2), n).alias("q"), F.col(f"end.e{k}").alias("e"))
         # A digit string of a few figures isn't proposed: it is neither a card nor near one.
         rows = F.filter(zipped, lambda x: F.length(x["m"]) >= 12) if kind == "card" else zipped
-        return F.transform(
-            rows,
-            lambda x: F.struct(
-                F.lit(KINDS.index(kind)).alias("kind"), (x["e"] - F.length(x["m"])).alias("s"), x["e"].alias("e"), (F.lit(False) if extra else _valid(kind, x["m"])).alias("base"), F.lit(extra).alias("generator"),
-                (_plausible(kind, x["m"], F.right(x["p"], F.lit(24))) if extra else F.lit(False)).alias("plausible"), (_form(kind, x["m"]) if extra else F.lit(0)).alias("form"),
-                F.least(F.lit(20), F.length(_digits(x["m"]))).alias("digits"), F.least(F.lit(5), F.length(F.regexp_replace(x["m"], r"[A-Za-z0-9]", ""))).alias("marks"), _side(F.right(x["p"], F.lit(1))).alias("before"), _side(F.left(x["q"], F.lit(1))).alias("after"), F.right(x["p"], F.lit(24)).rlike(CUES).cast("int").alias("cue"),
-            ),
-        )
 
-    df = _once(df, "all", F.concat(*(of(k, kind, extra) for k, (kind, extra, _) in enumerate(GENERATORS))).alias("found"))
-    return df.select("doc_id", "text", F.col("all.found").alias("found"))
+        def entry(x: Column) -> Column:
+            m, before = x["m"], F.right(x["p"], F.lit(24))
+            valid = _plausible(kind, m) if extra else _valid(kind, m)
+            return F.struct(
+                F.lit(KINDS.index(kind)).alias("kind"), (x["e"] - F.length(m)).alias("s"), x["e"].alias("e"), (F.lit(False) if extra else valid).alias("base"),
+                F.lit(extra).alias("generator"), (_form(kind, m) if extra else F.lit(0)).alias("form"), valid.cast("int").alias("valid"), F.least(F.lit(20), F.length(_digits(m))).alias("digits"), F.least(F.lit(5), F.length(F.regexp_replace(m, r"[A-Za-z0-9]", ""))).alias("marks"),
+                _side(F.right(x["p"], F.lit(1))).alias("before"), _side(F.left(x["q"], F.lit(1))).alias("after"), before.rlike(CUES).alias("cue"),
+            )
+
+        return F.transform(rows, entry)
+
+    df = _once(df, "all", F.array_sort(F.concat(*(of(k, kind, extra) for k, (kind, extra, _) in enumerate(GENERATORS)))).alias("found"))
+    # The furthest end of base spans up to each candidate, and the next beginning of one behind it, kinds apart.
+    wide = F.lit(1 << 33).cast("long")
+    some = F.exists("all.found", lambda c: c["base"]) & F.exists("all.found", lambda c: ~c["base"])
+    ends = F.transform("all.found", lambda c: F.when(c["base"], (c["kind"] + 1) * wide + c["e"]).otherwise(F.lit(0).cast("long")))
+    begins = F.transform(F.reverse("all.found"), lambda c: F.when(c["base"], (F.lit(9) - c["kind"]) * wide - c["s"]).otherwise(F.lit(0).cast("long")))
+    none = F.array().cast("array<long>")
+    df = _once(df, "near", F.when(some, _running(ends, F.greatest)).otherwise(none).alias("reach"), F.when(some, F.reverse(_running(begins, F.greatest))).otherwise(none).alias("next"))
+
+    def free(c: Column, i: Column) -> Column:
+        behind = F.get("near.reach", i) <= (c["kind"] + 1) * wide + c["s"]
+        ahead = F.get("near.next", i) <= (F.lit(9) - c["kind"]) * wide - c["e"]
+        return c["base"] | F.coalesce(behind & ahead, F.lit(True))
+
+    df = _once(df, "done", F.transform("all.found", lambda c, i: c.withField("free", free(c, i))).alias("found"))
+    return df.select("doc_id", "text", F.col("done.found").alias("found"))
 
 
 @dataclass
@@ -250,12 +283,47 @@ def _threshold(scored: list[tuple[float, int, int]], precision: float) -> float:
     return out
 
 
+def fit(rows: list[tuple[tuple, int, bool, int, int]], precision: float = 0.95) -> Model:
+    """Trees from all of (features, fold, base, candidates, right ones); thresholds from what trees of the
+    other folds say of each fold. A kind's share of right ones is measured against that of its base
+    spans, or of all base spans where it has fewer than 20."""
+
+    def table(some) -> list[tuple[tuple, int, int]]:
+        sums: dict[tuple, list[int]] = {}
+        for x, fold, _, m, g in rows:
+            if some(fold):
+                own = sums.setdefault(x, [0, 0])
+                own[0] += m
+                own[1] += g
+        return [(x, m, g) for x, (m, g) in sums.items()]
+
+    model = boost(table(lambda fold: True), precision=precision)
+    scored: dict[int, list] = {k: [] for k in range(len(KINDS))}
+    for fold in range(FOLDS):
+        other = boost(table(lambda f: f != fold), precision=precision)  # noqa: B023
+        for x, m, g in table(lambda f: f == fold):  # noqa: B023
+            scored[x[0]].append((other.raw(x), m, g))
+    sure = {k: [sum(r[i] for r in rows if r[2] and r[0][0] == k) for i in (3, 4)] for k in range(len(KINDS))}
+    every = [sum(v[i] for v in sure.values()) for i in (0, 1)]
+    for k in range(len(KINDS)):
+        m, g = sure[k] if sure[k][0] >= 20 else every
+        share = g / m if m >= 20 else 1.0
+        # Where base spans have no evidence either, it tells nothing.
+        model.thresholds[k] = _threshold(scored[k], precision * share) if share >= 0.02 else math.inf
+    return model
+
+
 def train(docs: DataFrame, precision: float = 0.95, **columns: str) -> Model:
-    """Counts of all candidates of all documents by their features: as many rows as there are
+    """Counts of all candidates of all documents by their features and fold: as many rows as there are
     combinations of small features, whatever the size of the corpus."""
     names = ("kind", *FEATURES)
-    rows = candidates(docs, **columns).select(F.explode("found").alias("c")).select(*(f"c.{n}" for n in names), F.expr("c.base OR c.plausible").alias("right")).groupBy(*names).agg(F.count("*").alias("m"), F.count_if("right").alias("good"))
-    return boost([(tuple(r[n] for n in names), r.m, r.good) for r in rows.collect()], precision=precision)
+    df = candidates(docs, **columns)
+    # The number of base spans is taken before the candidates become rows, which then carry no arrays.
+    df = _once(df, "own", F.pmod(F.xxhash64("doc_id"), F.lit(FOLDS)).cast("int").alias("fold"), F.size(F.filter("found", lambda c: c["base"])).alias("spans"))
+    df = df.select("own.fold", "own.spans", F.explode("found").alias("c")).where("c.free")
+    told = F.expr("c.valid = 1 AND (c.cue OR spans - CAST(c.base AS INT) > 0)")
+    rows = df.select(*(f"c.{n}" for n in names), "fold", "c.base", told.alias("right")).groupBy(*names, "fold", "base").agg(F.count("*").alias("m"), F.count_if("right").alias("good"))
+    return fit([(tuple(r[n] for n in names), r.fold, r.base, r.m, r.good) for r in rows.collect()], precision)
 
 
 def spans(docs: DataFrame, model: Model, **columns: str) -> DataFrame:
@@ -273,9 +341,12 @@ def spans(docs: DataFrame, model: Model, **columns: str) -> DataFrame:
         return out
 
     bare = lambda c: F.struct(c["kind"].alias("kind"), c["s"].alias("s"), c["e"].alias("e"))
-    df = _once(df, "x", F.array_sort(F.transform(F.filter("found", lambda c: c["base"]), bare)).alias("base"), F.transform(F.filter("found", lambda c: ~c["base"] & (score(c) >= limit(c) - 1e-9)), bare).alias("more"))
-    df = _once(df, "y", F.array_sort(F.array_distinct(F.concat("x.base", F.filter("x.more", lambda c: ~F.exists("x.base", lambda b: (b["kind"] == c["kind"]) & (b["s"] < c["e"]) & (c["s"] < b["e"])))))).alias("spans"))
-    return df.select("doc_id", "text", F.col("x.base").alias("base"), F.col("y.spans").alias("spans"))
+    passed = lambda c: ~c["base"] & c["free"] & (score(c) >= limit(c) - 1e-9)
+    df = _once(df, "x", F.transform(F.filter("found", lambda c: c["base"]), bare).alias("base"), F.transform(F.filter("found", passed), bare).alias("more"))
+    df = _once(df, "y", F.when(F.size("x.more") > 0, F.array_sort(F.concat("x.base", "x.more"))).otherwise(F.col("x.base")).alias("spans"))
+    # Two generators may propose the same span.
+    once = F.filter("y.spans", lambda c, i: (i == 0) | (c != F.get("y.spans", i - 1)))
+    return df.select("doc_id", "text", F.col("x.base").alias("base"), once.alias("spans"))
 
 
 def _count(found: str, kind: int) -> Column:
@@ -296,17 +367,25 @@ def scan(docs: DataFrame, precision: float = 0.95, **columns: str) -> DataFrame:
 
 
 def redact(docs: DataFrame, precision: float = 0.95, **columns: str) -> DataFrame:
-    """doc_id, text with every span replaced by its kind in brackets; of overlapping spans the first counts."""
+    """doc_id, text with every span replaced by its kind in brackets; spans that overlap become one mark,
+    that of the first. Texts are cut by blocks, so that no piece is looked for from the text's begin."""
     df = spans(docs, train(docs, precision, **columns), **columns)
     names = F.array(*(F.lit(f"[{k}]") for k in KINDS))
     by_place = F.array_sort(F.transform("spans", lambda c: F.struct(c["s"].alias("s"), c["e"].alias("e"), c["kind"].alias("kind"))))
     df = _once(df, "z", by_place.alias("spans"))
-    start = F.struct(F.lit(0).alias("at"), F.lit("").alias("out"))
-
-    def step(acc: Column, c: Column) -> Column:
-        piece = F.concat(acc["out"], F.substring(F.col("text"), acc["at"] + 1, c["s"] - acc["at"]), F.element_at(names, c["kind"] + 1))
-        return F.when(c["s"] >= acc["at"], F.struct(c["e"].alias("at"), piece.alias("out"))).otherwise(acc)
-
-    done = F.aggregate("z.spans", start, step)
-    df = _once(df, "r", done.alias("done"))
-    return df.select("doc_id", F.concat(F.col("r.done.out"), F.substring(F.col("text"), F.col("r.done.at") + 1, F.length("text"))).alias("text"))
+    df = _once(df, "v", _running(F.transform("z.spans", lambda c: c["e"].cast("long")), F.greatest).alias("reach"), F.when(F.size("z.spans") > 0, F.regexp_extract_all("text", F.lit(f"(?s).{{1,{BLOCK}}}"), F.lit(0))).alias("blocks"))
+    before = lambda i: F.when(i > 0, F.get("v.reach", i - 1)).otherwise(F.lit(0).cast("long"))
+    heads = F.filter(F.transform("z.spans", lambda c, i: F.struct(before(i).alias("a"), c["s"].cast("long").alias("b"), c["kind"].alias("kind"))), lambda c: c["b"] >= c["a"])
+    df = _once(df, "h", heads.alias("heads"))
+
+    def piece(a: Column, b: Column) -> Column:
+        """The text from a to b: the end of a block, whole blocks and the begin of one."""
+        first, last = F.floor(a / BLOCK).cast("int"), F.floor(b / BLOCK).cast("int")
+        head = F.get("v.blocks", first)
+        inner = F.array_join(F.slice(F.col("v.blocks"), first + 2, F.greatest(F.lit(0), last - first - 1)), "")
+        apart = F.concat(F.substring(head, (a - first * BLOCK + 1).cast("int"), F.lit(BLOCK)), inner, F.coalesce(F.left(F.get("v.blocks", last), (b - last * BLOCK).cast("int")), F.lit("")))
+        return F.when(a >= b, F.lit("")).when(first == last, F.substring(head, (a - first * BLOCK + 1).cast("int"), (b - a).cast("int"))).otherwise(apart)
+
+    marked = F.transform("h.heads", lambda c: F.concat(piece(c["a"], c["b"]), F.element_at(names, c["kind"] + 1)))
+    rest = piece(F.element_at("v.reach", -1), F.length("text").cast("long"))
+    return df.select("doc_id", F.when(F.size("z.spans") > 0, F.concat(F.array_join(marked, ""), rest)).otherwise(F.col("text")).alias("text"))
