@@ -50,6 +50,7 @@ CELLS = 512
 GROWTH = 3, 2  # sizes of a band grow by this ratio
 CHUNK_DOCS, CHUNK_KEYS = 4096, 2_000_000
 SMALL_KEY = 16  # documents of a key that are compared as pairs
+HOT = 1000  # rows of a key beyond which the key's facts go to the rows
 COUNTERS, SLICES, SALTS = 1 << 22, 64, 32  # hashed counters of the order; how their sums are dealt
 
 _WORDS: dict[bytes, int] = {}
@@ -337,6 +338,14 @@ def members(blocks: DataFrame, parts: int) -> DataFrame:
     return blocks.select("part", "heads", "tails").repartition(parts, "part").sortWithinPartitions("part").mapInArrow(run, "key long, leader long, doc long")
 
 
+def join_hot(rows: DataFrame, facts: DataFrame, on: list[str]) -> DataFrame:
+    """Inner join of ``rows`` with ``facts``, one row a key, whose ``n`` is the number of the key's rows. The
+    rows of hot keys, of which there are few, stay where they are; only the others move to their key."""
+    hot = broadcast_if_small(facts.where(F.col("n") >= HOT))
+    cold = rows.join(hot.select(*on), on, "left_anti").join(facts.where(F.col("n") < HOT), on)
+    return rows.join(hot, on).unionByName(cold)
+
+
 def components(links: DataFrame, name: str = "components") -> DataFrame:
     """(node, component): the least node of each connected component, for nodes with links.
 
@@ -350,8 +359,8 @@ def components(links: DataFrame, name: str = "components") -> DataFrame:
     seen = digest(edges)
     while True:
         both = edges.union(edges.select(F.col("b").alias("a"), F.col("a").alias("b")))
-        least = both.groupBy("a").agg(F.min("b").alias("m")).select("a", F.least("a", "m").alias("m"))
-        large = both.join(least, "a").where("b > a").select(F.col("b").alias("a"), F.col("m").alias("b")).where("a <> b").distinct()
+        least = both.groupBy("a").agg(F.min("b").alias("m"), F.count("*").alias("n")).select("a", F.least("a", "m").alias("m"), "n")
+        large = join_hot(both, least, ["a"]).where("b > a").select(F.col("b").alias("a"), F.col("m").alias("b")).where("a <> b").distinct()
         down = large.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b"))
         low = down.groupBy("a").agg(F.min("b").alias("m"))
         # Each node keeps its least neighbour; its other lower neighbours move to that one.
@@ -502,8 +511,9 @@ def link(docs: DataFrame, n: int = 3, percent: int = 90, tile_elements: int = 1
     facts = sigs.where("part IS NULL").select("doc_id", "n_shingles", "set_lo", "set_hi", "bits")
     nodes = facts.where("n_shingles > 0 AND doc_id IS NOT NULL").select(F.col("doc_id").alias("doc"), F.col("n_shingles").alias("size"), "set_lo", "set_hi", "bits")
     # Equal sets are linked through the least id that has them.
-    sets = nodes.groupBy("set_lo", "set_hi").agg(F.min("doc").alias("a"), F.max("doc").alias("most")).where("a < most").drop("most")
-    copies = materialize(nodes.select("doc", "set_lo", "set_hi").join(sets, ["set_lo", "set_hi"]).where("a <> doc").select("a", F.col("doc").alias("b")).distinct(), "copies")
+    sets = nodes.groupBy("set_lo", "set_hi").agg(F.min("doc").alias("a"), F.max("doc").alias("most"), F.count("*").alias("n")).where("a < most").drop("most")
+    sets = materialize(sets, "sets")
+    copies = materialize(join_hot(nodes.select("doc", "set_lo", "set_hi"), sets, ["set_lo", "set_hi"]).where("a <> doc").select("a", F.col("doc").alias("b")).distinct(), "copies")
     # A copy's place in the stars goes to the least id of its set.
     own = broadcast_if_small(copies.groupBy(F.col("b").alias("copy")).agg(F.min("a").alias("own")))
     stars = members(sigs.where("part IS NOT NULL"), parts)
@@ -511,11 +521,11 @@ def link(docs: DataFrame, n: int = 3, percent: int = 90, tile_elements: int = 1
         stars = stars.join(own, stars[end] == F.col("copy"), "left").withColumn(end, F.coalesce("own", end)).drop("copy", "own")
     stars = materialize(stars.where("leader <> doc").distinct(), "members")
     weights = copies.groupBy("a").agg((F.count("*") + 1).alias("weight"))  # documents of a node, if several
-    ends = stars.select("key", F.col("leader").alias("doc")).union(stars.select("key", "doc")).distinct()
-    keys = stars.groupBy("key").agg(F.count_distinct("doc").alias("n"), F.bit_xor(F.xxhash64("doc")).alias("print"), F.bit_xor(F.xxhash64("leader", "doc")).alias("print2"))
+    ends = materialize(stars.select("key", F.col("leader").alias("doc")).union(stars.select("key", "doc")).distinct(), "ends")
+    keys = ends.groupBy("key").agg(F.count("*").alias("n"), F.bit_xor(F.xxhash64("doc")).alias("print"), F.bit_xor(F.xxhash64("doc", F.lit(3))).alias("print2"))
     # Keys with the very same documents are compared once.
-    keys = keys.groupBy("n", "print", "print2").agg(F.min("key").alias("key")).select("key", "n")
-    ends = materialize(ends.join(keys, "key"), "ends")
+    keys = materialize(keys.groupBy("n", "print", "print2").agg(F.min("key").alias("key")).select("key", "n"), "keys")
+    ends = materialize(join_hot(ends, keys, ["key"]), "kept-ends")
     large = ends.where(F.col("n") >= SMALL_KEY)
     lists = materialize(large.groupBy("doc").agg(F.collect_set("key").alias("keys")), "lists")  # at most the keys of one set
     small = ends.where(F.col("n") < SMALL_KEY).select("key", "doc")
@@ -535,8 +545,8 @@ def link(docs: DataFrame, n: int = 3, percent: int = 90, tile_elements: int = 1
         # All sets of a key are of one band, so a tile's share of the elements is bounded. A power of
         # two, from the key's number of documents and the sizes of the band, the same for all its rows.
         per_tile = F.greatest(F.lit(16.0), F.least(F.lit(1024.0), tile_elements / F.pow(2, F.ceil(F.log2(F.col("top") + 1)))))
-        top = todo.groupBy("key").agg(F.max("size").alias("top"))
-        dealt = todo.join(top, "key").withColumn("tiles", F.pow(2, F.ceil(F.log2(F.greatest(F.lit(1.0), (F.col("n") + 1) / per_tile)))).cast("long"))
+        top = todo.groupBy("key").agg(F.max("size").alias("top"), F.max("n").alias("n"))
+        dealt = join_hot(todo.drop("n"), top, ["key"]).withColumn("tiles", F.pow(2, F.ceil(F.log2(F.greatest(F.lit(1.0), (F.col("n") + 1) / per_tile)))).cast("long"))
         dealt = dealt.withColumn("mine", F.pmod(F.xxhash64("doc", F.lit(1)), F.col("tiles"))).withColumn("other", F.explode(F.sequence(F.lit(0).cast("long"), F.col("tiles") - 1)))
         dealt = dealt.select("key", "doc", "size", "bits", "keys", "weight", F.least("mine", "other").alias("t"), F.greatest("mine", "other").alias("u"), F.when(F.col("mine") <= F.col("other"), 0).otherwise(1).alias("side"))
         chosen = materialize(tiles_to_verify(dealt, percent).distinct(), "tiles")
@@ -557,11 +567,21 @@ def link(docs: DataFrame, n: int = 3, percent: int = 90, tile_elements: int = 1
 
 def keep_one(docs: DataFrame, n: int = 3, percent: int = 90) -> DataFrame:
     """One document of each class, the one with the least id; documents with null ids or without words
-    all stay. Of repeated ids one row stays."""
-    classes = link(docs, n, percent).where("doc_id IS NOT NULL AND doc_id <> component_id").select(F.col("doc_id").alias("gone")).distinct()
-    kept = docs.join(broadcast_if_small(classes), docs["doc_id"] == F.col("gone"), "left_anti")
+    all stay. Of rows with equal id and text one stays; where an id has several texts, each of them
+    is a document of its own, by id and then by a hash of the text, and goes only if it is itself linked."""
     ids = docs.select("doc_id").where("doc_id IS NOT NULL")
-    if ids.groupBy("doc_id").count().where("count > 1").take(1):
-        once = kept.where("doc_id IS NOT NULL").dropDuplicates(["doc_id"])
-        kept = once.unionByName(kept.where("doc_id IS NULL"))
-    return kept
+    if not ids.groupBy("doc_id").count().where("count > 1").take(1):
+        gone = link(docs, n, percent).where("doc_id IS NOT NULL AND doc_id <> component_id").select(F.col("doc_id").alias("gone"))
+        return docs.join(broadcast_if_small(gone), docs["doc_id"] == F.col("gone"), "left_anti")
+    spark = docs.sparkSession
+    parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
+    place = F.xxhash64("text")
+    texts = docs.where("doc_id IS NOT NULL").select(F.col("doc_id").alias("own_id"), F.col("text").cast("string").alias("own_text")).distinct()
+    # Numbers that follow the order of the ids: partitions are ranges of it.
+    ordered = texts.withColumn("place", F.xxhash64("own_text")).repartitionByRange(parts, "own_id", "place").sortWithinPartitions("own_id", "place", "own_text")
+    numbered = materialize(ordered.withColumn("number", F.monotonically_increasing_id()), "numbered")
+    gone = link(numbered.select(F.col("number").alias("doc_id"), F.col("own_text").alias("text")), n, percent).where("doc_id <> component_id").select(F.col("doc_id").alias("number"))
+    gone = numbered.join(broadcast_if_small(gone), "number", "left_semi").select("own_id", "place", "own_text")
+    known = docs.where("doc_id IS NOT NULL").dropDuplicates(["doc_id", "text"])
+    kept = known.join(gone, (F.col("own_id") == known["doc_id"]) & (F.col("place") == place) & F.col("own_text").eqNullSafe(known["text"]), "left_anti")
+    return kept.unionByName(docs.where("doc_id IS NULL"))
