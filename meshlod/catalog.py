@@ -5,6 +5,7 @@ A mesh is built once for a session, table folder and side, and kept as Parquet i
 
 from __future__ import annotations
 
+import zlib
 from collections.abc import Callable
 from functools import reduce
 
@@ -12,7 +13,8 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import oracle as o
-from .config import materialize, read_table
+from . import oracle_bench as ob
+from .config import materialize
 from .functions import lod, quadric
 from .functions.lod import FlatQuery, Rect, TiltedQuery, level_sql, query_table
 from .operators import baselines, collapse, faces, flat, labels, links, normalize, refine, tilted, triangulate
@@ -68,12 +70,21 @@ def listed(spark, sf_dir, side: int = SIDE) -> DataFrame:
     return keep(spark, ("listed", sf_dir, side), lambda: links.lists(mesh(spark, sf_dir, side), mesh_links(spark, sf_dir, side)))
 
 
-def bench(spark, sf_dir, side: int = SIDE) -> workloads.Bench:
-    m = mesh(spark, sf_dir, side)
-    top, mean = m.agg(F.max("err"), F.avg(F.when(F.col("left_id").isNotNull(), F.col("err")))).first()
+def bench_of(m: DataFrame, side: int) -> workloads.Bench:
+    top, mean = m.agg(F.max("err"), F.round(F.avg(F.when(F.col("left_id").isNotNull(), F.col("err"))), 3)).first()
     return workloads.Bench(m, side, top, mean)
 
 
+_BENCHES: dict[tuple, workloads.Bench] = {}
+
+
+def bench(spark, sf_dir, side: int = SIDE, name: str = "grid_line") -> workloads.Bench:
+    full = (spark.sparkContext.applicationId, sf_dir, name, side)
+    if full not in _BENCHES:
+        _BENCHES[full] = bench_of(mesh(spark, sf_dir, side, name), side)
+    return _BENCHES[full]
+
+
 LINE = o.tree("grid_line", SIDE)
 LINKED = f"{LINE},\n{o.links()}"
 TIED = f"{LINE},\n{o.links(True)}"
@@ -264,7 +275,10 @@ def _(spark, sf_dir):
 _FACE = f"tri AS (SELECT p.node_id AS a, p.node_id + d AS b, p.node_id + {o.ROW + 1} AS c FROM pts AS p, (VALUES (CAST(1 AS BIGINT)), (CAST({o.ROW} AS BIGINT))) AS v(d) WHERE gx < {SIDE - 1} AND gy < {SIDE - 1})"
 
 
-@query("flat_cut_faces", o.sql(LINE, _FACE, _WHOLE, select="SELECT DISTINCT s[1] AS a, s[2] AS b, s[3] AS c FROM (SELECT list_sort([ra.rep, rb.rep, rc.rep]) AS s FROM tri JOIN rep AS ra ON ra.leaf = tri.a JOIN rep AS rb ON rb.leaf = tri.b JOIN rep AS rc ON rc.leaf = tri.c) WHERE s[1] <> s[2] AND s[2] <> s[3]"))
+_CUT_FACES = o.sql(LINE, _FACE, _WHOLE, select="SELECT DISTINCT s[1] AS a, s[2] AS b, s[3] AS c FROM (SELECT list_sort([ra.rep, rb.rep, rc.rep]) AS s FROM tri JOIN rep AS ra ON ra.leaf = tri.a JOIN rep AS rb ON rb.leaf = tri.b JOIN rep AS rc ON rc.leaf = tri.c) WHERE s[1] <> s[2] AND s[2] <> s[3]")
+
+
+@query("flat_cut_faces", _CUT_FACES)
 def _(spark, sf_dir):
     m = mesh(spark, sf_dir)
     active = flat.whole(m, E_FLAT).withColumn("qid", F.lit(0))
@@ -279,7 +293,7 @@ def _(spark, sf_dir):
     return faces.by_triple(e)
 
 
-@query("flat_faces_angle")
+@query("flat_faces_angle", _CUT_FACES)
 def _(spark, sf_dir):
     m = flat.whole(mesh(spark, sf_dir), E_FLAT)
     return faces.by_angle(m, flat.edges_of_links(mesh_links(spark, sf_dir), m, E_FLAT))
@@ -303,40 +317,129 @@ def _(spark, sf_dir):
     return _cover(mesh(spark, sf_dir), E_FLAT)
 
 
-def _built(spark, sf_dir, how: str, side: int) -> DataFrame:
+#: Builders with errors and placements, as registered: name, builder, options.
+BUILT = {
+    "greedy": ("greedy", {}),
+    "greedy_height": ("greedy", {"error": "height_gap"}),
+    "greedy_vertical": ("greedy", {"error": "vertical", "require_manifold": True}),
+    "greedy_quadric": ("greedy", {"error": "quadric", "placement": "optimum"}),
+    "greedy_keep": ("greedy", {"placement": "keep"}),
+    "greedy_midpoint": ("greedy", {"placement": "midpoint"}),
+    "groups": ("groups", {}),
+    "groups_vertical": ("groups", {"error": "vertical"}),
+    "groups_quadric": ("groups", {"error": "quadric", "placement": "optimum"}),
+    "rounds": ("rounds", {}),
+    "tiled": ("tiled", {"tile_side": 4}),
+    "tiled_quadric": ("tiled", {"tile_side": 4, "error": "quadric"}),
+}
+
+
+def _built(spark, sf_dir, how: str, side: int, name: str = "grid_line") -> DataFrame:
     def make() -> DataFrame:
-        p, e = points(spark, sf_dir, side), triangulate.grid_edges(points(spark, sf_dir, side))
-        if how == "greedy_quadric":
-            tree = collapse.greedy(p, e, "quadric", quadric.initial(p, triangulate.grid_faces(p)))
-        elif how == "greedy_vertical":
-            tree = collapse.greedy(p, e, "vertical", require_manifold=True)
-        elif how == "tiled":
-            tree = collapse.tiled(p, e, 4)
-        else:
-            tree = {"greedy": collapse.greedy, "groups": collapse.groups, "rounds": collapse.rounds}[how](p, e)
-        return collapse.finish(materialize(tree, how))
+        p = points(spark, sf_dir, side, name)
+        builder, options = BUILT[how]
+        if options.get("error") == "quadric" or options.get("placement") == "optimum":
+            options = options | {"quadrics": materialize(quadric.initial(p, triangulate.grid_faces(p)), "forms")}
+        return collapse.finish(materialize(getattr(collapse, builder)(p, triangulate.grid_edges(p), **options), how))
 
-    return keep(spark, (f"built-{how}", sf_dir, side), make)
+    return keep(spark, (f"built-{how}", sf_dir, name, side), make)
 
 
 def _builder(how: str, side: int) -> None:
     query(f"{how}_cover", o.sql(o.surface("grid_line", side), select=_COVER.format(side)))(lambda spark, sf_dir: _cover(_built(spark, sf_dir, how, side), 200_000.0))
 
 
-for _how, _side in (("greedy", SMALL), ("greedy_quadric", 8), ("greedy_vertical", 8), ("groups", 8), ("rounds", 8), ("tiled", 8)):
-    _builder(_how, _side)
+for _how in BUILT:
+    _builder(_how, SMALL)
+
+
+def _greedy_links(spark, sf_dir, how: str, side: int, ties: bool = False) -> DataFrame:
+    make = lambda: links.similar(_built(spark, sf_dir, how, side), triangulate.grid_edges(points(spark, sf_dir, side)), ties, unroll=8)
+    return keep(spark, (f"links-{how}", sf_dir, side, ties), make)
+
+
+GREEDY = o.greedy("grid_line", SMALL)
+E_GREEDY, ROI_SMALL = 120_000.0, Rect(2.0, 11.0, 3.0, 14.0)
+_SMALL_CUT = f"cut AS (SELECT * FROM node WHERE e_low <= {E_GREEDY} AND e_high > {E_GREEDY} AND x BETWEEN {ROI_SMALL.x0} AND {ROI_SMALL.x1} AND y BETWEEN {ROI_SMALL.y0} AND {ROI_SMALL.y1})"
+TILT_SMALL = TiltedQuery(Rect(0.0, 15.0, 0.0, 15.0), 20_000.0, 400_000.0)
 
 
-@query("greedy_list_length")
+def _greedy_nodes(how: str, error: str) -> None:
+    @query(f"{how}_nodes", o.sql(o.greedy("grid_line", SMALL, error), select="SELECT node_id, parent_id, left_id, right_id, wing_left, wing_right, raw_err, err, leaf_count, sz, n FROM node"))
+    def _(spark, sf_dir):
+        """The least-error tree, node by node, against the merges replayed one at a time in SQL."""
+        return _built(spark, sf_dir, how, SMALL).select("node_id", "parent_id", "left_id", "right_id", "wing_left", "wing_right", "raw_err", "err", "leaf_count", "sz", "n")
+
+
+_greedy_nodes("greedy", "weighted_gap")
+_greedy_nodes("greedy_height", "height_gap")
+
+
+@query("greedy_labels", o.sql(GREEDY, select="SELECT node_id, enter, leave, gx0 AS fx0, gx1 AS fx1, gy0 AS fy0, gy1 AS fy1 FROM node"))
+def _(spark, sf_dir):
+    return _built(spark, sf_dir, "greedy", SMALL).select("node_id", "enter", "leave", "fx0", "fx1", "fy0", "fy1")
+
+
+@query("greedy_links", o.sql(GREEDY, o._links(), select="SELECT a, b, lo, least(hi, 1e15) AS hi FROM link"))
+def _(spark, sf_dir):
+    return _greedy_links(spark, sf_dir, "greedy", SMALL).select("a", "b", "lo", F.least("hi", F.lit(1e15)).alias("hi"))
+
+
+@query("greedy_flat_cut", o.sql(GREEDY, _SMALL_CUT, select="SELECT node_id, x, y, z FROM cut"))
+def _(spark, sf_dir):
+    return flat.cut(_built(spark, sf_dir, "greedy", SMALL), FlatQuery(ROI_SMALL, E_GREEDY)).select("node_id", "x", "y", "z")
+
+
+@query("greedy_flat_edges", o.sql(GREEDY, o._links(), _SMALL_CUT, select=f"SELECT a, b FROM link WHERE lo <= {E_GREEDY} AND hi > {E_GREEDY} AND a IN (SELECT node_id FROM cut) AND b IN (SELECT node_id FROM cut)"))
+def _(spark, sf_dir):
+    cut = flat.cut(_built(spark, sf_dir, "greedy", SMALL), FlatQuery(ROI_SMALL, E_GREEDY))
+    return flat.edges(links.lists(cut, _greedy_links(spark, sf_dir, "greedy", SMALL)))
+
+
+_SMALL_ACT = o.sql(GREEDY, o.query_values([lod.as_row(TILT_SMALL)]), o.walked(), select="SELECT qid, node_id FROM act")
+
+
+@query("greedy_tilted_cut", _SMALL_ACT)
+def _(spark, sf_dir):
+    return tilted.resolved(_built(spark, sf_dir, "greedy", SMALL), query_table(spark, [TILT_SMALL])).select("qid", "node_id")
+
+
+@query("greedy_tilted_stair", _SMALL_ACT)
+def _(spark, sf_dir):
+    return tilted.staircase(_built(spark, sf_dir, "greedy", SMALL), [TILT_SMALL], 2).select("qid", "node_id")
+
+
+@query("greedy_list_length", o.sql(GREEDY, o._links(), select="SELECT (SELECT avg(len) FROM (SELECT n, count(*) AS len FROM (SELECT a AS n FROM link UNION ALL SELECT b FROM link) GROUP BY n)) AS same_level, (SELECT avg(len) FROM (SELECT n, count(*) AS len FROM (SELECT a AS n FROM pair UNION ALL SELECT b FROM pair) GROUP BY n)) AS all_levels"))
 def _(spark, sf_dir):
     """Mean list lengths of the least-error tree: same-level about a dozen, all-level many times that."""
     m = _built(spark, sf_dir, "greedy", SMALL)
     e = triangulate.grid_edges(points(spark, sf_dir, SMALL))
-    a = links.lengths(links.similar(m, e, unroll=8)).select((F.col("entries") / F.col("nodes")).alias("same_level"))
+    a = links.lengths(_greedy_links(spark, sf_dir, "greedy", SMALL)).select((F.col("entries") / F.col("nodes")).alias("same_level"))
     b = links.lengths(links.all_levels(m, e)).select((F.col("entries") / F.col("nodes")).alias("all_levels"))
     return a.crossJoin(b)
 
 
+@query("builder_shapes")
+def _(spark, sf_dir):
+    """Nodes, roots, depth, wings, raised levels and mean error of every registered builder's tree."""
+    out = []
+    for how in BUILT:
+        m = _built(spark, sf_dir, how, SMALL)
+        out.append(m.agg(F.count("*").alias("nodes"), F.count_if(F.col("parent_id").isNull()).alias("roots"), F.max("depth").alias("depth"), (F.count("wing_left") + F.count("wing_right")).alias("wings"), F.count_if(F.expr("raw_err < err")).alias("raised"), F.avg("err").alias("mean_err")).select(F.lit(how).alias("builder"), "*"))
+    return reduce(DataFrame.union, out)
+
+
+@query(
+    "mesh_versions",
+    " UNION ALL ".join(f"SELECT {v} AS version, * FROM (" + o.sql(o.tree("grid_event", 8, f"(px - bx0) // 604800000000 = {v}"), select="SELECT node_id, parent_id, x, y, z, err, least(e_high, 1e15) AS e_high, enter, leave FROM node WHERE (SELECT count(*) FROM pts WHERE NOT imputed) > 0") + ")" for v in range(5)),
+)
+def _(spark, sf_dir):
+    """A mesh for each week of capture, all in one plan with the version beside the node."""
+    p = surfaces.fill_versions(surfaces.versions(spark, sf_dir, 8, 7), 8)
+    m = collapse.schedule(p, 8, by=("version",))
+    return m.select("version", "node_id", "parent_id", "x", "y", "z", "err", F.least("e_high", F.lit(1e15)).alias("e_high"), "enter", "leave")
+
+
 # --- tilted cuts -------------------------------------------------------------------------------------
 
 _LVL = level_sql("n.x", "n.y")
@@ -396,11 +499,39 @@ def _(spark, sf_dir):
     return tilted.staircase(mesh(spark, sf_dir), [TILT], 2).select("qid", "node_id", "x", "y", "z")
 
 
-@query("tilted_stair2_edges")
+@query("tilted_stair2_edges", _ACT_EDGES)
 def _(spark, sf_dir):
     return tilted.cut_edges(mesh(spark, sf_dir), mesh_links(spark, sf_dir, ties=True), [TILT], 2)
 
 
+DIAGONAL = TiltedQuery(ALL, 50_000.0, 1_200_000.0, 1.0, 1.0)
+Q_DIAGONAL = o.query_values([lod.as_row(DIAGONAL)])
+_DIAGONAL_ACT = o.sql(LINE, Q_DIAGONAL, o.walked(), select="SELECT qid, node_id, x, y, z FROM act")
+
+
+@query("tilted_diagonal_cut", _DIAGONAL_ACT)
+def _(spark, sf_dir):
+    """A plane tilted along both axes at once."""
+    return tilted.resolved(mesh(spark, sf_dir), query_table(spark, [DIAGONAL])).select("qid", "node_id", "x", "y", "z")
+
+
+@query("tilted_diagonal_stair", _DIAGONAL_ACT)
+def _(spark, sf_dir):
+    """The same by strips, whose levels overlap; as many as the full test of the cost model plans."""
+    b = bench(spark, sf_dir)
+    return tilted.staircase(b.mesh, [DIAGONAL], b.auto([DIAGONAL])).select("qid", "node_id", "x", "y", "z")
+
+
+@query(
+    "tilted_diagonal_ranges",
+    "SELECT k, i AS strip, 50000.0 + 1150000.0 * ((i / k * 31.0) / 62.0) AS e0, 50000.0 + 1150000.0 * ((31.0 + (i + 1) / k * 31.0) / 62.0) AS e1 FROM (VALUES (1), (2), (4), (8)) AS v(k), range(8) AS s(i) WHERE i < k",
+)
+def _(spark, sf_dir):
+    """Levels of the strips of a doubly tilted plane: each spans half of the whole range and more."""
+    rows = [(k, i, e0, e1) for k in (1, 2, 4, 8) for i, (e0, e1) in enumerate(costmodel.strip_range(DIAGONAL, k))]
+    return spark.createDataFrame(rows, "k int, strip long, e0 double, e1 double")
+
+
 @query("tilted_stair_auto", _ACT_IDS)
 def _(spark, sf_dir):
     b = bench(spark, sf_dir)
@@ -428,10 +559,20 @@ def _(spark, sf_dir):
 @query("tilted_distance", o.sql(LINE, "act AS (SELECT n.* FROM node AS n WHERE err <= sqrt(x * x + y * y) * 20000.0 AND (parent_id IS NULL OR e_high > sqrt(px * px + py * py) * 20000.0))", select="SELECT node_id FROM act AS a WHERE NOT EXISTS (SELECT 1 FROM act AS b WHERE a.enter > b.enter AND a.enter <= b.leave)"))
 def _(spark, sf_dir):
     """A viewer in the corner allows an error that grows with the distance."""
-    reach = lambda x, y: F.sqrt(F.col(x) * F.col(x) + F.col(y) * F.col(y)) * 20_000.0
-    m = mesh(spark, sf_dir)
-    act = m.where((F.col("err") <= reach("x", "y")) & (F.col("parent_id").isNull() | (F.col("e_high") > reach("px", "py"))))
-    return refine.uncovered(act.select(F.lit(0).alias("qid"), "node_id", "enter", "leave")).select("node_id")
+    return tilted.by_level(mesh(spark, sf_dir), lod.by_distance(0.0, 0.0, 20_000.0)).select("node_id")
+
+
+_LEVELS = [(Rect(0.0, 12.0, 0.0, 31.0), 60_000.0), (Rect(12.0, 31.0, 0.0, 9.0), 400_000.0)]
+
+
+def _zone_sql(x: str, y: str) -> str:
+    return "CASE " + " ".join(f"WHEN {x} BETWEEN {r.x0} AND {r.x1} AND {y} BETWEEN {r.y0} AND {r.y1} THEN {e}" for r, e in _LEVELS) + " ELSE 1000000.0 END"
+
+
+@query("tilted_zone_levels", o.sql(LINE, f"act AS (SELECT n.* FROM node AS n WHERE err <= {_zone_sql('x', 'y')} AND (parent_id IS NULL OR e_high > {_zone_sql('px', 'py')}))", select="SELECT node_id FROM act AS a WHERE NOT EXISTS (SELECT 1 FROM act AS b WHERE a.enter > b.enter AND a.enter <= b.leave)"))
+def _(spark, sf_dir):
+    """One cut of the whole terrain whose level differs by zones."""
+    return tilted.by_level(mesh(spark, sf_dir), lod.zones(_LEVELS, 1_000_000.0)).select("node_id")
 
 
 _ZONES = [FlatQuery(Rect(0.0, 15.0, 0.0, 31.0), 100_000.0), FlatQuery(Rect(15.5, 31.0, 0.0, 15.0), 600_000.0), FlatQuery(Rect(15.5, 31.0, 15.5, 31.0), 1_200_000.0)]
@@ -505,7 +646,15 @@ _cost((1,), "cost_one_box")
 _cost((1, 2, 4, 8), "cost_two_boxes")
 
 
-@query("cost_benefit")
+_X, _Y, _Z = (f"CAST({v!r} AS DOUBLE)" for v in ((ALL.x1 - ALL.x0) / SIDE, (ALL.y1 - ALL.y0) / SIDE, TILT.e_max - TILT.e_min))
+_SUMS = f"sm AS (SELECT CAST(count(*) AS DOUBLE) AS n, sum(w) AS w, sum(h) AS h, sum(d) AS d, sum(w * h) AS wh, sum(w * d) AS wd, sum(h * d) AS hd, sum(w * h * d) AS whd, max({_Z} / top_err) AS z FROM dr, cap)"
+_PAGES = "(n * {x} * {y} * {z} + {x} * {y} * d + {x} * {z} * h + {y} * {z} * w + {x} * hd + {y} * wd + {z} * wh + whd)"
+
+
+@query(
+    "cost_benefit",
+    o.sql(LINE, _dir_sql(), _SUMS, select=f"SELECT round({_PAGES.format(x=_X, y=_Y, z='z')} - 2 * {_PAGES.format(x=_X, y=f'({_Y} / 2)', z='(z / 2)')}, 6) AS full_test, round((n * {_X} + w) * ({_Y} * z / 2) - ({_X} * hd + whd), 6) AS reduced_test, round({_Y} * z / 2, 9) AS saved_area FROM sm"),
+)
 def _(spark, sf_dir):
     """The full and the reduced test of cutting in two, and the area saved: they must agree."""
     b = bench(spark, sf_dir)
@@ -513,14 +662,72 @@ def _(spark, sf_dir):
     x, y, z = costmodel.sides(TILT, tilted.strips(TILT, 1)[0], b.space)
     saved = costmodel.gain_area(y, z, [(y / 2, z / 2)] * 2)
     full = stats.benefit((x, y, z), [(x, y / 2, z / 2)] * 2)
-    return spark.createDataFrame([(full, stats.benefit_reduced(x, saved), saved)], "full_test double, reduced_test double, saved_area double")
+    return spark.createDataFrame([(round(full, 6), round(stats.benefit_reduced(x, saved), 6), round(saved, 9))], "full_test double, reduced_test double, saved_area double")
 
 
-@query("cost_best_k")
+@query(
+    "cost_best_k",
+    o.sql(LINE, _dir_sql(), _SUMS, f"pk AS (SELECT min(k) AS k FROM sm, (VALUES (1), (2), (4), (8), (16), (32), (64)) AS s(k) WHERE k = 64 OR NOT ((n * {_X} + w) * ({_Y} / k * (z / k) / 2) - ({_X} * hd + whd) > 0))", select=f"SELECT CAST(k AS INTEGER) AS planned, round(sqrt({_Y} * z / (({_X} * hd + whd) / ({_X} * n + w))), 6) AS closed_form, CAST(0.5 AS DOUBLE) AS split FROM sm, pk"),
+)
 def _(spark, sf_dir):
     b = bench(spark, sf_dir)
     stats = costmodel.Stats.of(b.dir)
-    return spark.createDataFrame([(costmodel.plan_boxes(TILT, stats, b.space), float(costmodel.best_k(TILT, stats, b.space)), costmodel.best_split(1.0, 1.0))], "planned int, closed_form double, split double")
+    return spark.createDataFrame([(costmodel.plan_boxes(TILT, stats, b.space), round(float(costmodel.best_k(TILT, stats, b.space)), 6), costmodel.best_split(1.0, 1.0))], "planned int, closed_form double, split double")
+
+
+# --- the clustered files and the id index ------------------------------------------------------------
+
+
+def clustered(spark, sf_dir, side: int = SIDE) -> DataFrame:
+    """The mesh as it lies on disk for cuts: sorted by tile and level, partitioned by level band."""
+    full = (spark.sparkContext.applicationId, "clustered", sf_dir, side)
+    if full not in _KEPT:
+        _KEPT[full] = spark.read.parquet(layout.write(bench(spark, sf_dir, side).segments))
+    return _KEPT[full]
+
+
+@query("flat_cut_clustered", o.sql(LINE, _CUT, select="SELECT node_id, x, y, z FROM cut"))
+def _(spark, sf_dir):
+    """The flat cut from the clustered files: bands above the level are pruned, the rest is pushed down."""
+    return flat.cut(clustered(spark, sf_dir).where(layout.bands(E_FLAT)), Q_FLAT).select("node_id", "x", "y", "z")
+
+
+@query("tilted_resolved_clustered", _ACT_IDS)
+def _(spark, sf_dir):
+    return tilted.resolved(clustered(spark, sf_dir).where(layout.bands(TILT.e_min, TILT.e_max)), query_table(spark, [TILT])).select("qid", "node_id")
+
+
+@query("flat_cut_pages", o.sql(LINE, _CUT, select="SELECT node_id, x, y, z FROM cut"))
+def _(spark, sf_dir):
+    """The flat cut by way of the directory: its pages, then only their rows."""
+    b = bench(spark, sf_dir)
+    boxes = tilted.box_table(spark, [[(ROI.x0, ROI.x1, ROI.y0, ROI.y1, E_FLAT, E_FLAT)]])
+    pages = layout.search(b.dir.where("level = 0"), boxes)
+    return flat.cut(layout.read(clustered(spark, sf_dir), pages), Q_FLAT).select("node_id", "x", "y", "z")
+
+
+def id_table(spark, sf_dir, side: int = SIDE) -> DataFrame:
+    full = (spark.sparkContext.applicationId, "ids", sf_dir, side)
+    if full not in _KEPT:
+        _KEPT[full] = spark.table(layout.write_ids(mesh(spark, sf_dir, side).select("node_id", "parent_id", "left_id", "right_id", "err"), f"mesh_ids_{zlib.crc32(sf_dir.encode())}_{side}"))
+    return _KEPT[full]
+
+
+@query("id_index_children", o.sql(LINE, _CUT, select="SELECT k.node_id, k.parent_id, k.err FROM node AS k JOIN cut ON k.parent_id = cut.node_id"))
+def _(spark, sf_dir):
+    """Children of a cut's nodes by the bucketed id table, which isn't shuffled."""
+    kids = flat.cut(mesh(spark, sf_dir), Q_FLAT).where("left_id IS NOT NULL").select(F.explode(F.array("left_id", "right_id")).alias("node_id"))
+    return id_table(spark, sf_dir).join(kids.repartition(8, "node_id"), "node_id").select("node_id", "parent_id", "err")
+
+
+@query("octree_directory", o.sql(LINE, ob.octree(SIDE), select="SELECT level, page_id, x0, x1, y0, y1, e0, e1 FROM odr"))
+def _(spark, sf_dir):
+    return bench(spark, sf_dir).point_dir.select("level", "page_id", "x0", "x1", "y0", "y1", "e0", "e1")
+
+
+@query("octree_pages", o.sql(LINE, ob.octree(SIDE), select="SELECT node_id, page_id, id_page FROM opg"))
+def _(spark, sf_dir):
+    return bench(spark, sf_dir).points.select("node_id", "page_id", "id_page")
 
 
 # --- baselines ---------------------------------------------------------------------------------------
@@ -546,7 +753,12 @@ def _(spark, sf_dir):
     return baselines.walk_cost(baselines.walk(mesh(spark, sf_dir), query_table(spark, FLATS)))
 
 
-@query("prefetch_tradeoff")
+_PREFETCH = " UNION ALL ".join(
+    f"SELECT {d} AS depth, (SELECT count(DISTINCT round) FROM vis WHERE round % {d} = 0) AS fetches, (SELECT count(*) FROM (SELECT DISTINCT g.node_id FROM vis JOIN node AS v ON v.node_id = vis.node_id JOIN node AS g ON g.enter BETWEEN v.enter AND v.leave AND v.t - g.t < {d} WHERE round % {d} = 0)) AS rows_read" for d in (1, 2, 3, 4)
+)
+
+
+@query("prefetch_tradeoff", o.sql(LINE, o.query_values([lod.as_row(FLATS[3])]), ob.visited(), select=_PREFETCH))
 def _(spark, sf_dir):
     """Fewer fetches, more rows, as a fetch brings more generations."""
     m = mesh(spark, sf_dir)
@@ -554,13 +766,11 @@ def _(spark, sf_dir):
     return reduce(DataFrame.union, [baselines.prefetch_rows(m, visited, d).select(F.lit(d).alias("depth"), "fetches", "rows_read") for d in (1, 2, 3, 4)])
 
 
-_BOX = "bxx AS (SELECT qid, node_id, parent_id, t FROM node, q WHERE x BETWEEN x0 AND x1 AND y BETWEEN y0 AND y1 AND err >= e0)"
-_KID = "kid AS (SELECT DISTINCT b.qid, k.node_id FROM bxx AS b JOIN node AS k ON k.parent_id = b.node_id WHERE (b.qid, k.node_id) NOT IN (SELECT qid, node_id FROM bxx))"
-_ABV = "abv AS (SELECT DISTINCT b.qid, a.node_id FROM bxx AS b JOIN node AS n ON n.node_id = b.node_id JOIN node AS a ON n.enter BETWEEN a.enter AND a.leave AND a.node_id <> n.node_id WHERE (b.qid, a.node_id) NOT IN (SELECT qid, node_id FROM bxx))"
+_PARTS = "SELECT qid, node_id, 'box' AS part, 0 AS round FROM bxx UNION ALL SELECT qid, node_id, CASE WHEN (qid, parent_id) IN (SELECT qid, node_id FROM bxx) THEN 'child' ELSE 'walk' END, round + 1 FROM rst"
 
 
 def _quadtree(name: str, qs: list, qsql: str) -> None:
-    @query(name, o.sql(LINE, qsql, _BOX, _KID, _ABV, select="SELECT qid, node_id, 'box' AS part FROM bxx UNION ALL SELECT qid, node_id, 'child' FROM kid UNION ALL SELECT qid, node_id, 'above' FROM abv"))
+    @query(name, o.sql(LINE, qsql, ob.visited(), select=_PARTS))
     def _(spark, sf_dir):
         return baselines.lod_quadtree(mesh(spark, sf_dir), query_table(spark, qs))
 
@@ -569,14 +779,11 @@ _quadtree("quadtree_flat", FLATS[:4], o.query_values([lod.as_row(q, i) for i, q
 _quadtree("quadtree_tilted", [TILT_ROI], Q_ROI)
 
 
-@query("quadtree_result", o.sql(LINE, o.query_values([lod.as_row(q, i) for i, q in enumerate(FLATS[:4])]), select="SELECT qid, node_id FROM node, q WHERE e_low <= e0 AND e_high > e0 AND x BETWEEN x0 AND x1 AND y BETWEEN y0 AND y1 AND (qid, parent_id) IN (SELECT qid, node_id FROM node, q WHERE x BETWEEN x0 AND x1 AND y BETWEEN y0 AND y1 AND err >= e0)"))
+@query("quadtree_result", o.sql(LINE, o.query_values([lod.as_row(q, i) for i, q in enumerate(FLATS[:4])]), select="SELECT qid, node_id FROM node, q WHERE e_low <= e0 AND e_high > e0 AND x BETWEEN x0 AND x1 AND y BETWEEN y0 AND y1"))
 def _(spark, sf_dir):
-    """The flat cut's nodes that the quadtree plan finds: those whose parent's point lies in the box."""
+    """The flat cut out of nothing but what the octree plan fetched: complete."""
     m, q = mesh(spark, sf_dir), query_table(spark, FLATS[:4])
-    got = materialize(baselines.lod_quadtree(m, q).where("part <> 'above'"), "quadtree")
-    boxed = got.where("part = 'box'").select("qid", F.col("node_id").alias("parent_id"))
-    res = baselines.quadtree_result(m, q, got).join(m.select("node_id", "parent_id", "e_low", "e_high"), "node_id").where("e_low < e_high")
-    return res.join(boxed, ["qid", "parent_id"], "left_semi").select("qid", "node_id")
+    return baselines.quadtree_result(m, q, baselines.lod_quadtree(m, q))
 
 
 @query("full_lists_flat", o.sql(LINKED, _CUT, select=_CUT_EDGES))
@@ -588,22 +795,48 @@ def _(spark, sf_dir):
     return every.join(ids.toDF("a"), "a", "left_semi").join(ids.toDF("b"), "b", "left_semi").select("a", "b")
 
 
-@query("visibility_degree")
+_VIS = (o.surface("grid_line", SIDE), ob.visibility(SIDE))
+
+
+@query("visibility_degree", o.sql(*_VIS, select="SELECT view_cell, tile, seen / samples AS degree FROM vsb WHERE seen > 0"))
 def _(spark, sf_dir):
     return baselines.stored_visibility(baselines.visibility(points(spark, sf_dir), SIDE, 4, 4))
 
 
-@query("visibility_hidden_share")
+@query("visibility_hidden_share", o.sql(*_VIS, select="SELECT count(*) AS entries, count(*) FILTER (seen = 0) AS hidden FROM vsb"))
 def _(spark, sf_dir):
     v = baselines.visibility(points(spark, sf_dir), SIDE, 4, 4)
     return v.agg(F.count("*").alias("entries"), F.count_if(F.expr("seen = 0")).alias("hidden"))
 
 
-@query("visibility_tree_flat")
+_STORES = " UNION ALL ".join(f"SELECT '{k}' AS scheme, CAST(sum({text}) AS BIGINT) AS pages FROM (SELECT view_cell, count(*) FILTER (seen > 0) AS e FROM vsb GROUP BY 1)" for k, text in (("indexed_vertical", "ceil(e / 128) + 1"), ("vertical", "ceil(e / 128) + 1"), ("horizontal", "1")))
+
+
+@query("visibility_schemes", o.sql(*_VIS, select=_STORES))
+def _(spark, sf_dir):
+    """Pages that the entries of all view cells take under each storage scheme."""
+    v = materialize(baselines.visibility(points(spark, sf_dir), SIDE, 4, 4), "visibility")
+    each = [baselines.visibility_pages(v, 64, 16, k).agg(F.sum("vis_pages").alias("pages")).select(F.lit(k).alias("scheme"), "pages") for k in baselines.SCHEMES]
+    return reduce(DataFrame.union, each)
+
+
+_QF_ALL = o.query_values([lod.as_row(q, i) for i, q in enumerate(FLATS)])
+
+
+@query("visibility_tree_flat", o.sql(LINE, ob.visibility(SIDE), _QF_ALL, ob.visible(SIDE), select="SELECT 'visibility_tree' AS method, qid, pages, CAST(rows_read AS BIGINT) AS rows_read, CAST(rounds AS BIGINT) AS rounds FROM visibility_tree"))
 def _(spark, sf_dir):
     return bench(spark, sf_dir).visible(FLATS, points(spark, sf_dir))
 
 
+@query("visibility_copies", o.sql(LINE, ob.visibility(SIDE), _QF_ALL, ob.visible(SIDE), select="SELECT qid, up, grp AS tile, CAST(nodes AS BIGINT) AS nodes FROM cop"))
+def _(spark, sf_dir):
+    """Which nodes of the tree over the tiles stand for the tiles in sight, and the rows of their copies."""
+    b, q = bench(spark, sf_dir), query_table(spark, FLATS)
+    vis = baselines.visibility(points(spark, sf_dir), SIDE, 4, 4)
+    views = q.selectExpr("qid", "CAST(LEAST(3, FLOOR(y0 / 8)) * 4 + LEAST(3, FLOOR(x0 / 8)) AS BIGINT) AS view_cell")
+    return baselines.visibility_tree(b.mesh, vis, q, views, SIDE, 4, [b.top * s for s in workloads.LADDER]).select("qid", "up", "tile", "nodes")
+
+
 _STEPS = [0.0, 250_000.0, 750_000.0, 1_500_000.0]
 
 
@@ -634,39 +867,128 @@ def _(spark, sf_dir):
     return metrics.degree(mesh_links(spark, sf_dir).where((F.col("lo") <= E_FLAT) & (F.col("hi") > E_FLAT)).select("a", "b"))
 
 
-@query("estimate_error")
+_TWENTY = ", ".join(f"({i}, CAST({r.x0!r} AS DOUBLE), CAST({r.x1!r} AS DOUBLE), CAST({r.y0!r} AS DOUBLE), CAST({r.y1!r} AS DOUBLE))" for i, r in enumerate(workloads.places(SIDE, 0.1)))
+_TWENTY = f"fb AS (SELECT v.*, top_err * 0.05 AS be0, top_err * 0.3 AS be1 FROM (VALUES {_TWENTY}) AS v(qid, bx0, bx1, by0, by1), cap)"
+
+
+@query(
+    "estimate_error",
+    o.sql(LINE, _dir_sql(), _TWENTY, select=f"SELECT (SELECT count(*) FROM dr, fb WHERE dr.x0 <= bx1 AND dr.x1 >= bx0 AND dr.y0 <= by1 AND dr.y1 >= by0 AND dr.e0 <= be1 AND dr.e1 >= be0) AS counted, (SELECT round(sum(((bx1 - bx0) / {SIDE}.0 + w) * ((by1 - by0) / {SIDE}.0 + h) * ((be1 - be0) / top_err + d)), 4) FROM dr, fb, cap) AS estimated"),
+)
 def _(spark, sf_dir):
     """Counted against estimated pages over twenty places."""
     b = bench(spark, sf_dir)
     boxes = tilted.box_table(spark, [[(r.x0, r.x1, r.y0, r.y1, b.top * 0.05, b.top * 0.3)] for r in workloads.places(SIDE, 0.1)])
     both = metrics.page_accesses(layout.search(b.dir, boxes)).join(costmodel.estimate(b.dir, boxes, b.space), "qid")
-    return both.agg(F.sum(F.col("index_pages") + F.col("data_pages")).alias("counted"), F.sum("est_pages").alias("estimated"))
+    return both.agg(F.sum(F.col("index_pages") + F.col("data_pages")).alias("counted"), F.round(F.sum("est_pages"), 4).alias("estimated"))
+
+
+@query("box_volume", o.sql(_k_boxes_sql((1, 2, 4, 8)), select="SELECT qid, round(sum((bx1 - bx0) * (by1 - by0) * (be1 - be0)), 3) AS volume FROM fb GROUP BY qid"))
+def _(spark, sf_dir):
+    """What the strips of a tilted query span: less, the more there are."""
+    boxes = tilted.box_table(spark, [tilted.strips(TILT_ROI, k) for k in (1, 2, 4, 8)])
+    return metrics.volume(boxes).select("qid", F.round("volume", 3).alias("volume"))
+
+
+@query("spark_plan_stats")
+def _(spark, sf_dir):
+    """What Spark says of the flat cut on the clustered files: files left, exchanges, scans with pushed filters."""
+    plan = flat.cut(clustered(spark, sf_dir).where(layout.bands(E_FLAT)), Q_FLAT)
+    stats = metrics.spark_stats(plan)
+    return spark.createDataFrame([(k, int(v)) for k, v in stats.items()], "what string, n long")
+
+
+#: The two datasets of the experiments: sides, and the share of the area of the rectangle where it is fixed.
+WORK = {"": ("grid_line", 64, 0.05), "_event": ("grid_event", 32, 0.10)}
+EXPERIMENTS = {
+    "roi_flat": (workloads.roi_flat, True, workloads.ROI_SHARES),
+    "lod_flat": (workloads.lod_flat, True, workloads.LEVEL_SHARES),
+    "quantile_flat": (workloads.quantile_flat, True, workloads.LEVEL_QUANTILES),
+    "roi_tilted": (workloads.roi_tilted, False, workloads.ROI_SHARES),
+    "emin_tilted": (workloads.emin_tilted, False, workloads.LEVEL_SHARES),
+    "angle_tilted": (workloads.angle_tilted, False, workloads.ANGLE_SHARES),
+}
+
+
+def _run(spark, sf_dir, kind: str, which: str, b: workloads.Bench | None = None) -> DataFrame:
+    name, side, share = WORK[which]
+    b = b or bench(spark, sf_dir, side, name)
+    run, shared = EXPERIMENTS[kind][0], {} if kind.startswith("roi") else {"share": share}
+    return run(b, points(spark, sf_dir, b.side, name), **shared)
+
+
+def _workload(kind: str, which: str) -> None:
+    name, side, share = WORK[which]
+    _, flat_, shares = EXPERIMENTS[kind]
+    query(f"workload_{kind}{which}", ob.compared(name, side, ob.experiment(kind, side, share, shares), flat_))(lambda spark, sf_dir: _run(spark, sf_dir, kind, which))
+
+
+for _kind in EXPERIMENTS:
+    for _which in WORK:
+        _workload(_kind, _which)
 
 
-def _workload(name: str, run) -> None:
-    query(name)(lambda spark, sf_dir: run(bench(spark, sf_dir), points(spark, sf_dir)))
+def _on_built(kind: str, how: str) -> None:
+    """The experiment on an error-driven tree, which SQL can't build."""
 
+    @query(f"workload_{kind}_{how}")
+    def _(spark, sf_dir):
+        return _run(spark, sf_dir, kind, "_event", bench_of(_built(spark, sf_dir, how, SMALL, "grid_event"), SMALL))
+
+
+for _kind in ("roi_flat", "roi_tilted"):
+    _on_built(_kind, "groups")
+    _on_built(_kind, "groups_quadric")
 
-for _name, _run in (("workload_roi_flat", workloads.roi_flat), ("workload_lod_flat", workloads.lod_flat), ("workload_roi_tilted", workloads.roi_tilted), ("workload_emin_tilted", workloads.emin_tilted), ("workload_angle_tilted", workloads.angle_tilted)):
-    _workload(_name, _run)
 
+def _k_sql(ks: tuple[int, ...] = (1, 2, 4, 8, 16)) -> str:
+    name, side, share = WORK["_event"]
+    rows = [(0.0, r, "top_err * CAST(0.01 AS DOUBLE)", ob.tilted_top(0.5)) for r in workloads.places(side, 0.2)]
+    own, up = level_sql("x", "y"), level_sql("px", "py")
+    ctes, parts = [], []
+    for k in ks:
+        m = f"s{k}"
+        ctes += [
+            ob.boxed(m, str(k)),
+            f"{m}_a AS (SELECT f.qid, n.node_id, enter, leave FROM {m}_f AS f JOIN node AS n USING (node_id) JOIN q ON q.qid = f.qid WHERE e_low <= {own} AND (parent_id IS NULL OR e_high > {up}))",
+            f"{m}_c AS (SELECT qid, node_id FROM {m}_a AS a WHERE NOT EXISTS (SELECT 1 FROM {m}_a AS b WHERE a.qid = b.qid AND a.enter > b.enter AND a.enter <= b.leave))",
+            f"{m}_e AS (SELECT sum(((bx1 - bx0) / {side} + w) * ((by1 - by0) / {side} + h) * ((be1 - be0) / cap.top_err + d)) AS est FROM dr, {m}_b, cap)",
+        ]
+        parts.append(f"SELECT 'staircase' AS method, {k} AS k, (SELECT CAST(sum(pages) AS BIGINT) FROM {m}) AS pages, (SELECT round(est, 4) FROM {m}_e) AS est_pages, (SELECT CAST(sum(rows_read) AS BIGINT) FROM {m}) AS rows_read, (SELECT count(*) FROM {m}_c) AS rows_kept, (SELECT count(*) FROM act WHERE (qid, node_id) NOT IN (SELECT qid, node_id FROM {m}_c)) AS missing, (SELECT count(*) FROM {m}_c WHERE (qid, node_id) NOT IN (SELECT qid, node_id FROM act)) AS extra")
+    ctes += [ob.resolved(), f"rca AS (SELECT r.qid, node_id, enter, leave FROM rcd AS r JOIN node USING (node_id)), rcc AS (SELECT qid, node_id FROM rca AS a WHERE NOT EXISTS (SELECT 1 FROM rca AS b WHERE a.qid = b.qid AND a.enter > b.enter AND a.enter <= b.leave))"]
+    parts.append("SELECT 'resolved', 0, (SELECT CAST(sum(pages) AS BIGINT) FROM resolved), NULL, (SELECT CAST(sum(rows_read) AS BIGINT) FROM resolved), (SELECT count(*) FROM rcc), (SELECT count(*) FROM act WHERE (qid, node_id) NOT IN (SELECT qid, node_id FROM rcc)), (SELECT count(*) FROM rcc WHERE (qid, node_id) NOT IN (SELECT qid, node_id FROM act))")
+    return o.sql(o.tree(name, side), ob.STAT, ob.directory(side, ob.bits_of(side)), ob.queries(rows), o.walked(), *ctes, select=" UNION ALL ".join(parts))
 
-@query("workload_k_sweep")
+
+@query("workload_k_sweep", _k_sql())
 def _(spark, sf_dir):
-    b = bench(spark, sf_dir)
-    return workloads.k_sweep(b, [lod.tilted_by_angle(r, b.top * 0.01, 0.5, b.top, SIDE) for r in workloads.places(SIDE, 0.2, 5)])
+    name, side, _ = WORK["_event"]
+    b = bench(spark, sf_dir, side, name)
+    return workloads.k_sweep(b, [workloads.tilt(b, r, b.top * 0.01, 0.5) for r in workloads.places(side, 0.2)])
 
 
-@query("workload_packing")
+def _packing_sql() -> str:
+    values = ", ".join(f"({i}, CAST({r.x0!r} AS DOUBLE), CAST({r.x1!r} AS DOUBLE), CAST({r.y0!r} AS DOUBLE), CAST({r.y1!r} AS DOUBLE))" for i, r in enumerate(workloads.places(SIDE, 0.1)))
+    ctes, parts = [ob.STAT, f"fb AS (SELECT v.*, mean_err AS e FROM (VALUES {values}) AS v(qid, bx0, bx1, by0, by1), sta)"], []
+    for order in ("zorder", "hilbert", "str"):
+        for size in (16, 32, 64):
+            n = f"_{order}{size}"
+            ctes.append(ob.directory(SIDE, ob.bits_of(SIDE, size), size, order, n))
+            parts.append(f"SELECT '{order}' AS packing, {size} AS rows_per_page, count(*) FILTER (level > 0) AS index_pages, count(*) FILTER (level = 0) AS data_pages FROM dr{n} AS p, fb WHERE p.x0 <= bx1 AND p.x1 >= bx0 AND p.y0 <= by1 AND p.y1 >= by0 AND p.e0 <= e AND p.e1 >= e")
+    return o.sql(LINE, *ctes, select=" UNION ALL ".join(parts))
+
+
+@query("workload_packing", _packing_sql())
 def _(spark, sf_dir):
     b = bench(spark, sf_dir)
     return workloads.packing_sweep(b.mesh, SIDE, b.top, [FlatQuery(r, b.mean) for r in workloads.places(SIDE, 0.1)])
 
 
-@query("workload_theta_max")
+@query("workload_theta_max", o.sql(LINE, select=f"SELECT share, round(atan2(top_err * CAST({lod.LEVEL_UNIT!r} AS DOUBLE), sqrt(share) * {SIDE - 1}), 9) AS theta_max FROM cap, (VALUES " + ", ".join(f"(CAST({s!r} AS DOUBLE))" for s in workloads.ROI_SHARES) + ") AS v(share)"))
 def _(spark, sf_dir):
+    """The largest angle for each size of the rectangle, by the mesh's own largest level."""
     b = bench(spark, sf_dir)
-    return spark.createDataFrame([(float(s), lod.theta_max(s**0.5 * (SIDE - 1), SIDE)) for s in workloads.ROI_SHARES], "share double, theta_max double")
+    return spark.createDataFrame([(float(s), round(lod.largest_angle(s**0.5 * (SIDE - 1), b.top), 9)) for s in workloads.ROI_SHARES], "share double, theta_max double")
 
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -678,7 +1000,3 @@ def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
     nodes = flat.cut(links.lists(m, linked), q)
     near = flat.edges(nodes).select(F.explode(F.array("a", "b")).alias("node_id"), "a", "b").groupBy("node_id").agg(F.count("*").alias("degree"))
     return nodes.join(near, "node_id", "left").select("node_id", "x", "y", "z", "e_low", F.coalesce("degree", F.lit(0)).alias("degree"))
-
-
-def read(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
-    return read_table(spark, sf_dir, name)

@@ -63,7 +63,7 @@ class TiltedQuery:
 
 def by_distance(vx: float, vy: float, budget: float) -> Level:
     """The largest error that a viewer at (vx, vy) allows: error / distance at most ``budget``."""
-    return lambda x, y: F.hypot(x - vx, y - vy) * budget
+    return lambda x, y: F.sqrt((x - vx) * (x - vx) + (y - vy) * (y - vy)) * budget
 
 
 def zones(parts: list[tuple[Rect, float]], otherwise: float) -> Level:
@@ -79,19 +79,28 @@ def zones(parts: list[tuple[Rect, float]], otherwise: float) -> Level:
 
 
 RELIEF = 0.1
+#: Cells of the grid for each unit of level: levels (cents) and places (cells) have different units, and an angle
+#: needs one. A parameter of the experiments; the largest error of a mesh, times this, is its height.
+LEVEL_UNIT = 2e-6
 
 
 def theta_max(side: float, dataset_side: float, relief: float = RELIEF) -> float:
-    """The steepest tilt: from nothing to the dataset's largest error across a rectangle of this side.
-    Levels and places have different units here, so the largest error counts as ``relief`` of the
-    dataset's side."""
+    """The steepest tilt: from nothing to the dataset's largest error across a rectangle of this side, where
+    that error counts as ``relief`` of the dataset's side."""
     return math.atan2(relief * dataset_side, side)
 
 
-def tilted_by_angle(rect: Rect, e_min: float, share: float, e_dataset: float, dataset_side: float, dx: float = 0.0, dy: float = 1.0, relief: float = RELIEF) -> TiltedQuery:
-    """A plane at ``share`` of the largest angle, capped at the dataset's largest error."""
+def largest_angle(side: float, e_dataset: float, unit: float = LEVEL_UNIT) -> float:
+    """The steepest tilt by the mesh's own largest error, in ``unit`` cells a level."""
+    return math.atan2(e_dataset * unit, side)
+
+
+def tilted_by_angle(rect: Rect, e_min: float, share: float, e_dataset: float, dataset_side: float, dx: float = 0.0, dy: float = 1.0, relief: float = RELIEF, unit: float | None = None) -> TiltedQuery:
+    """A plane at ``share`` of the largest angle, capped at the dataset's largest error. The height of that
+    error is ``relief`` of the dataset's side or, with ``unit``, that many cells a level."""
     side = dx * (rect.x1 - rect.x0) + dy * (rect.y1 - rect.y0)
-    rise = side * math.tan(share * theta_max(side, dataset_side, relief)) / (relief * dataset_side)
+    height = relief * dataset_side if unit is None else e_dataset * unit
+    rise = side * math.tan(share * math.atan2(height, side)) / height
     return TiltedQuery(rect, e_min, min(e_dataset, e_min + e_dataset * rise), dx, dy)
 
 

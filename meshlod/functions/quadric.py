@@ -40,8 +40,9 @@ def value(q: Column, x: Column, y: Column, z: Column) -> Column:
     return out
 
 
-def optimum(q: Column) -> Column:
-    """The place of least value by Cramer's rule; null where the form is singular."""
+def optimum(q: Column, singular: float = 1e-9) -> Column:
+    """The place of least value by Cramer's rule; null where the form is singular: its determinant is next to
+    nothing beside the product of its diagonal, which it can't exceed."""
     m = [[q[0], q[1], q[2]], [q[1], q[4], q[5]], [q[2], q[5], q[7]]]
     rhs = [-q[3], -q[6], -q[8]]
 
@@ -50,4 +51,4 @@ def optimum(q: Column) -> Column:
 
     whole = det(m)
     parts = [det([[rhs[i] if j == k else m[i][j] for j in range(3)] for i in range(3)]) / whole for k in range(3)]
-    return F.when(F.abs(whole) > 1e-9, F.struct(*(p.alias(n) for p, n in zip(parts, "xyz", strict=True))))
+    return F.when(F.abs(whole) > singular * F.abs(q[0] * q[4] * q[7]), F.struct(*(p.alias(n) for p, n in zip(parts, "xyz", strict=True))))

@@ -66,33 +66,27 @@ def prefetch_rows(tree: DataFrame, visited: DataFrame, depth: int) -> DataFrame:
 
 
 def lod_quadtree(tree: DataFrame, queries: DataFrame) -> DataFrame:
-    """qid, node_id, part: what the collapse tree needs under a spatial index on (x, y, err) points.
-
-    ``box``: points in the rectangle from the finest wanted level to the dataset's largest.
-    ``child``: their children, which hold the leaves of the result. ``above``: the missing ancestors,
-    completed level by level through the id index."""
-    rows = materialize(tree.select("node_id", "parent_id", "left_id", "right_id", "x", "y", "err"), "points")
-    box = materialize(rows.join(F.broadcast(queries), F.expr(f"{inside_sql()} AND err >= e0")).select("qid", "node_id", "parent_id", "left_id", "right_id"), "box")
-    have = box.select("qid", "node_id")
-    kids = box.where("left_id IS NOT NULL").select("qid", F.explode(F.array("left_id", "right_id")).alias("node_id")).distinct().join(have, ["qid", "node_id"], "left_anti")
-    out = have.withColumn("part", F.lit("box")).union(kids.withColumn("part", F.lit("child")))
-    front = box.where("parent_id IS NOT NULL").select("qid", F.col("parent_id").alias("node_id")).distinct().join(have, ["qid", "node_id"], "left_anti")
-    above = None
-    while True:
-        front = materialize(front, "above")
-        if not front.take(1):
-            break
-        above = front if above is None else materialize(above.union(front).distinct(), "above")
-        up = front.join(rows.select("node_id", "parent_id"), "node_id").where("parent_id IS NOT NULL").select("qid", F.col("parent_id").alias("node_id")).distinct()
-        front = up.join(have, ["qid", "node_id"], "left_anti").join(above, ["qid", "node_id"], "left_anti")
-    return out if above is None else out.union(above.withColumn("part", F.lit("above")))
+    """qid, node_id, part, round: all that the collapse tree needs under a spatial index on (x, y, err) points.
+
+    ``box``: points in the rectangle from the finest wanted level to the dataset's largest, found by the
+    index in round 0. The walk down the tree needs more than those, by id, a level of the tree in each
+    round: ``child``, the children of box nodes, which hold the leaves of the result, and ``walk``, nodes
+    that are reached through a parent whose own point lies outside the rectangle."""
+    visited = walk(tree, queries).select("qid", "node_id", "parent_id", F.col("round").alias("at"))
+    box = materialize(tree.join(F.broadcast(queries), F.expr(f"{inside_sql()} AND err >= e0")).select("qid", "node_id"), "box")
+    rest = visited.join(box, ["qid", "node_id"], "left_anti")
+    over = box.select("qid", F.col("node_id").alias("parent_id"), F.lit(True).alias("boxed"))
+    rest = rest.join(over, ["qid", "parent_id"], "left").select("qid", "node_id", F.when(F.col("boxed"), "child").otherwise("walk").alias("part"), (F.col("at") + 1).alias("round"))
+    return box.select("qid", "node_id", F.lit("box").alias("part"), F.lit(0).alias("round")).union(rest)
 
 
 def quadtree_result(tree: DataFrame, queries: DataFrame, fetched: DataFrame) -> DataFrame:
-    """qid, node_id: the flat cut that the fetched tree nodes give: fine enough, the parent not."""
-    up = tree.select(F.col("node_id").alias("parent_id"), F.col("err").alias("parent_err"))
-    rows = tree.select("node_id", "parent_id", "x", "y", "err").join(up, "parent_id", "left").join(fetched.select("qid", "node_id"), "node_id").join(F.broadcast(queries), "qid")
-    return rows.where(f"{inside_sql()} AND err <= e0 AND (parent_id IS NULL OR parent_err > e0)").select("qid", "node_id")
+    """qid, node_id: the flat cut out of nothing but the fetched nodes: fine enough, and the parent, which
+    has to be among them, not."""
+    rows = materialize(fetched.select("qid", "node_id").join(tree.select("node_id", "parent_id", "x", "y", "err"), "node_id"), "fetched")
+    up = rows.select("qid", F.col("node_id").alias("parent_id"), F.col("err").alias("parent_err"))
+    both = rows.join(up, ["qid", "parent_id"], "left").join(F.broadcast(queries), "qid")
+    return both.where(f"{inside_sql()} AND err <= e0 AND (parent_id IS NULL OR parent_err > e0)").select("qid", "node_id")
 
 
 def visibility(points: DataFrame, side: int, tile: int, view: int, rays: int = 32, eye: float = 0.0) -> DataFrame:
@@ -116,28 +110,76 @@ def visibility(points: DataFrame, side: int, tile: int, view: int, rays: int = 3
     return seen.groupBy("view_cell", "tile").agg(F.count("*").alias("samples"), F.count_if(F.expr("before IS NULL OR slope >= before")).alias("seen"))
 
 
+ENTRIES = 128  # of a page of the visibility table
+SCHEMES = ("indexed_vertical", "vertical", "horizontal")
+
+
 def stored_visibility(vis: DataFrame, scheme: str = "indexed_vertical") -> DataFrame:
     """The entries a storage scheme keeps: the vertical ones only those of tiles in sight."""
     rows = vis.select("view_cell", "tile", (F.col("seen") / F.col("samples")).alias("degree"))
     return rows if scheme == "horizontal" else rows.where("degree > 0")
 
 
+def visibility_pages(vis: DataFrame, tiles: int, views: int, scheme: str = "indexed_vertical") -> DataFrame:
+    """view_cell, vis_pages: pages read for a view cell's entries. Horizontal: an entry for each tile, in
+    sight or not. Vertical: the tiles in sight, behind a pointer for each tile. Indexed: the tiles in
+    sight, behind an index page of view cells."""
+    if scheme not in SCHEMES:
+        raise ValueError(f"unknown storage scheme: {scheme}")
+    seen = vis.groupBy("view_cell").agg(F.count_if(F.col("seen") > 0).alias("entries"))
+    pages = F.ceil(F.col("entries") / ENTRIES)
+    if scheme == "horizontal":
+        pages = F.lit(-(-tiles // ENTRIES))
+    elif scheme == "vertical":
+        pages = pages + -(-tiles // ENTRIES)
+    else:
+        depth, over = 1, -(-views // ENTRIES)
+        while over > 1:
+            depth, over = depth + 1, -(-over // ENTRIES)
+        pages = pages + depth
+    return seen.select("view_cell", pages.cast("long").alias("vis_pages"))
+
+
 def visibility_tree(mesh: DataFrame, vis: DataFrame, queries: DataFrame, views: DataFrame, side: int, tile: int, ladder: list[float]) -> DataFrame:
-    """qid, tile, rung, nodes: whole tiles in sight that meet the rectangle, each at a prebuilt level:
-    the coarsest rung of the ladder that is fine enough, two rungs coarser for tiles that are mostly
-    hidden. ``views``: qid, view_cell."""
+    """qid, up, tile, rung, nodes: the copies that a query reads. A tree over the tiles: a node of level
+    ``up`` stands for 2**up x 2**up tiles and has copies at the rungs from 2 * up on, which are prebuilt
+    levels. Of tiles in sight that meet the rectangle each asks for the coarsest rung that is fine
+    enough, two rungs coarser if it is mostly hidden. The highest node whose copies begin no coarser than
+    what all its tiles ask for stands for them, at the finest rung asked for. ``views``: qid, view_cell."""
     per = side // tile
+    levels = per.bit_length() - 1
     seen = stored_visibility(vis).join(views, "view_cell").join(F.broadcast(queries), "qid")
     tx, ty = f"(tile % {per}) * {tile}", f"(tile DIV {per}) * {tile}"
     met = seen.where(f"{tx} <= x1 AND {tx} + {tile - 1} >= x0 AND {ty} <= y1 AND {ty} + {tile - 1} >= y0")
     rung = F.lit(0)
     for k, e in enumerate(ladder):
         rung = F.when(F.lit(e) <= F.expr(level_sql(f"({tx})", f"({ty})")), k).otherwise(rung)
-    chosen = met.withColumn("rung", F.least(F.lit(len(ladder) - 1), rung + F.when(F.col("degree") < 0.25, 2).otherwise(0)))
+    asked = met.select("qid", "tile", F.least(F.lit(len(ladder) - 1), rung + F.when(F.col("degree") < 0.25, 2).otherwise(0)).alias("rung"))
+    over = lambda up: (F.shiftright(F.expr(f"tile DIV {per}"), up) * per + F.shiftright(F.expr(f"tile % {per}"), up)).cast("long")
+    every = asked.withColumn("up", F.explode(F.sequence(F.lit(0), F.lit(levels))))
+    group = F.lit(None).cast("long")
+    for up in range(levels + 1):
+        group = F.when(F.col("up") == up, over(up)).otherwise(group)
+    every = every.withColumn("group", group)
+    least = every.groupBy("qid", "up", "group").agg(F.min("rung").alias("rung"))
+    fit = every.select("qid", "tile", "up", "group").join(least.where("rung >= 2 * up"), ["qid", "up", "group"])
+    chosen = fit.groupBy("qid", "tile").agg(F.max(F.struct("up", "group", "rung")).alias("c")).select("qid", "c.up", F.col("c.group").alias("tile"), "c.rung").distinct()
     steps = mesh.sparkSession.createDataFrame(list(enumerate(ladder)), "rung int, level double")
-    copies = mesh.join(F.broadcast(steps), F.expr("e_low <= level AND e_high > level")).withColumn("tile", (F.floor(F.col("y") / tile) * per + F.floor(F.col("x") / tile)).cast("long"))
-    sizes = copies.groupBy("tile", "rung").agg(F.count("*").alias("nodes"))
-    return chosen.join(sizes, ["tile", "rung"], "left").select("qid", "tile", "rung", F.coalesce("nodes", F.lit(0)).alias("nodes"))
+    copies = mesh.join(F.broadcast(steps), F.expr("e_low <= level AND e_high > level"))
+    cell = lambda c, up: F.least(F.lit((per >> up) - 1), F.floor(F.col(c) / (tile << up)))
+    sizes = None
+    for up in range(levels + 1):
+        one = copies.where(F.col("rung") >= 2 * up).groupBy((cell("y", up) * per + cell("x", up)).cast("long").alias("tile"), "rung").agg(F.count("*").alias("nodes")).select(F.lit(up).alias("up"), "tile", "rung", "nodes")
+        sizes = one if sizes is None else sizes.union(one)
+    return chosen.join(sizes, ["up", "tile", "rung"], "left").select("qid", "up", "tile", "rung", F.coalesce("nodes", F.lit(0)).cast("long").alias("nodes"))
+
+
+def visibility_inner(chosen: DataFrame, per: int) -> DataFrame:
+    """qid, inner: the nodes of the tree over the tiles that lie above those chosen, each of which is read."""
+    levels = per.bit_length() - 1
+    above = chosen.withColumn("high", F.explode(F.expr(f"IF(up < {levels}, SEQUENCE(up + 1, {levels}), CAST(ARRAY() AS ARRAY<INT>))")))
+    group = F.expr(f"SHIFTRIGHT(tile DIV {per}, high - up) * {per} + SHIFTRIGHT(tile % {per}, high - up)")
+    return above.select("qid", "high", group.alias("group")).distinct().groupBy("qid").agg(F.count("*").alias("inner"))
 
 
 def pyramid(mesh: DataFrame, levels: list[float]) -> DataFrame:

@@ -5,26 +5,15 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ..config import materialize
+from .labels import gather
 
 INF = float("inf")
 
 
 def monotone(nodes: DataFrame) -> DataFrame:
-    """``err``: 0 at leaves, else the largest raw error in the subtree, so no parent is finer than a
-    child. Bottom-up rounds: only nodes raised in the last round push their value to their parents;
-    the rounds end when none is raised, far sooner than the depth of the tree."""
-    start = nodes.withColumn("err", F.when(F.col("left_id").isNull(), F.lit(0.0)).otherwise(F.col("raw_err")))
-    level = materialize(start.select("node_id", "parent_id", "err"), "errors")
-    changed = level
-    while True:
-        offered = changed.where("parent_id IS NOT NULL").groupBy(F.col("parent_id").alias("node_id")).agg(F.max("err").alias("offered"))
-        raised = materialize(level.join(offered, "node_id").where("offered > err").select("node_id", "parent_id", F.col("offered").alias("err")), "raised")
-        if not raised.take(1):
-            break
-        level = materialize(level.join(raised.select("node_id", F.col("err").alias("higher")), "node_id", "left").select("node_id", "parent_id", F.coalesce("higher", "err").alias("err")), "errors")
-        changed = raised
-    return nodes.drop("err").join(level.select("node_id", "err"), "node_id")
+    """``err``: 0 at leaves, else the largest raw error in the subtree, so no parent is finer than a child."""
+    start = nodes.select("node_id", "parent_id", F.when(F.col("left_id").isNull(), F.lit(0.0)).otherwise(F.col("raw_err")).alias("err"))
+    return nodes.drop("err").join(gather(start, {"err": "max"}, "errors"), "node_id")
 
 
 def intervals(nodes: DataFrame) -> DataFrame:

@@ -11,7 +11,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..functions.lod import TiltedQuery, inside_sql, level_sql, query_table
+from ..functions.lod import Level, TiltedQuery, inside_sql, level_sql, query_table
 from . import refine
 
 NODE = ("node_id", "x", "y", "z", "e_low", "e_high", "parent_id", "left_id", "right_id", "px", "py", "enter", "leave")
@@ -81,11 +81,24 @@ def plane_only(mesh: DataFrame, queries: DataFrame) -> DataFrame:
     return mesh.select(*NODE).join(F.broadcast(queries), F.expr(f"{inside_sql()} AND e_low <= {level_sql('x', 'y')} AND e_high > {level_sql('x', 'y')}")).select("qid", *NODE)
 
 
-def resolved(mesh: DataFrame, queries: DataFrame) -> DataFrame:
-    """The cut without any box: one filter on a node's own and its parent's place, then the labels."""
+def candidates(mesh: DataFrame, queries: DataFrame) -> DataFrame:
+    """What the resolved plan reads: nodes fine enough at their own place whose parent isn't at its."""
     own, up = level_sql("x", "y"), level_sql("px", "py")
     rows = mesh.select(*NODE).join(F.broadcast(queries), F.expr(f"{inside_sql()} AND e_low <= {own} AND (parent_id IS NULL OR e_high > {up})"))
-    return refine.uncovered(rows.select("qid", *NODE))
+    return rows.select("qid", *NODE)
+
+
+def resolved(mesh: DataFrame, queries: DataFrame) -> DataFrame:
+    """The cut without any box: one filter on a node's own and its parent's place, then the labels."""
+    return refine.uncovered(candidates(mesh, queries))
+
+
+def by_level(mesh: DataFrame, level: Level) -> DataFrame:
+    """The cut at any level of detail that is a function of the place, over the whole terrain: node_id, enter,
+    leave, qid (0)."""
+    own, up = level(F.col("x"), F.col("y")), level(F.col("px"), F.col("py"))
+    act = mesh.where((F.col("err") <= own) & (F.col("parent_id").isNull() | (F.col("e_high") > up)))
+    return refine.uncovered(act.select(F.lit(0).alias("qid"), "node_id", "enter", "leave"))
 
 
 def resolved_edges(mesh: DataFrame, links_t: DataFrame, active: DataFrame) -> DataFrame:

@@ -111,13 +111,18 @@ def best_k(q: TiltedQuery, stats: Stats, space: Space) -> float:
 
 
 def strip_range(q: TiltedQuery, k: int) -> list[tuple[float, float]]:
+    """The true range of levels of each of k strips."""
     return [(b[4], b[5]) for b in strips(q, k)]
 
 
 def estimate(directory: DataFrame, boxes: DataFrame, space: Space) -> DataFrame:
-    """qid, est_pages: the sum over nodes and boxes, for many queries at once; the boxes are broadcast."""
-    b = F.broadcast(boxes.select("qid", ((F.col("bx1") - F.col("bx0")) / space.x).alias("qx"), ((F.col("by1") - F.col("by0")) / space.y).alias("qy"), ((F.col("be1") - F.col("be0")) / space.e).alias("qz")))
-    return directory.crossJoin(b).groupBy("qid").agg(F.sum((F.col("qx") + F.col("w")) * (F.col("qy") + F.col("h")) * (F.col("qz") + F.col("d"))).alias("est_pages"))
+    """qid, est_pages for many queries at once: eight sums over the directory, then a few products for each
+    box, whatever the number of pages."""
+    s = lambda *c: F.sum(F.expr(" * ".join(c)))
+    sums = directory.agg(F.count("*").cast("double").alias("n"), *(s(*c).alias("".join(c)) for c in (("w",), ("h",), ("d",), ("w", "h"), ("w", "d"), ("h", "d"), ("w", "h", "d"))))
+    b = boxes.select("qid", ((F.col("bx1") - F.col("bx0")) / space.x).alias("x"), ((F.col("by1") - F.col("by0")) / space.y).alias("y"), ((F.col("be1") - F.col("be0")) / space.e).alias("z"))
+    each = F.expr("n * x * y * z + x * y * d + x * z * h + y * z * w + x * hd + y * wd + z * wh + whd")
+    return b.join(F.broadcast(sums)).groupBy("qid").agg(F.sum(each).alias("est_pages"))
 
 
 def whole(rect: Rect, e0: float, e1: float, space: Space) -> tuple[float, float, float]:

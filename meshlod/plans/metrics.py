@@ -49,6 +49,6 @@ def surface_error(points: DataFrame, cut: DataFrame) -> DataFrame:
 
 
 def spark_stats(df: DataFrame) -> dict[str, int]:
-    """What Spark itself says of a plan: input files, exchanges, scans with pushed filters."""
+    """What Spark itself says of a plan: files that rows come from, exchanges, scans with pushed filters."""
     plan = df._jdf.queryExecution().executedPlan().toString()
-    return {"files": len(df.inputFiles()), "exchanges": plan.count("Exchange "), "broadcasts": plan.count("BroadcastExchange"), "pushed": plan.count("PushedFilters: [") - plan.count("PushedFilters: []")}
+    return {"files": df.select(F.input_file_name().alias("file")).distinct().count(), "exchanges": plan.count("Exchange "), "broadcasts": plan.count("BroadcastExchange"), "pushed": plan.count("PushedFilters: [") - plan.count("PushedFilters: []")}

@@ -94,3 +94,14 @@ def versions(spark: SparkSession, sf_dir: str, side: int = 8, days: int = 7) ->
     rows = with_cells(raw_points(spark, sf_dir, "grid_event"), side)
     start = rows.agg(F.min("px").alias("t0"))
     return rows.join(F.broadcast(start)).withColumn("version", F.expr(f"CAST((px - t0) DIV {days * 86_400_000_000} AS INT)")).groupBy("version", "gx", "gy").agg(F.sum("pz").alias("sz"), F.count("*").alias("n"))
+
+
+def fill_versions(cells: DataFrame, side: int) -> DataFrame:
+    """All cells of every version; an empty one gets the mean height of its version, rounded down, and weight 1."""
+    spark = cells.sparkSession
+    frame = spark.range(side * side).selectExpr(f"CAST(id % {side} AS INT) AS gx", f"CAST(id DIV {side} AS INT) AS gy")
+    mean = cells.groupBy("version").agg(F.expr("SUM(sz) DIV SUM(n)").alias("mean_z"))
+    full = mean.join(F.broadcast(frame)).join(cells, ["version", "gx", "gy"], "left")
+    n = F.coalesce("n", F.lit(1).cast("long"))
+    full = full.select("version", "gx", "gy", n.alias("n"), F.coalesce("sz", "mean_z").alias("sz"))
+    return full.select("version", "gx", "gy", (F.col("gx") * F.col("n")).cast("long").alias("sx"), (F.col("gy") * F.col("n")).cast("long").alias("sy"), "sz", "n")
