@@ -2,7 +2,8 @@
 
 Intermediate tables live in the folder named by ``spark.checkpoint.dir``, which
 every executor and the driver can reach, so a lost executor never loses them.
-Only when the session names no such folder (local tests) is a temporary one made.
+Only when the session names no such folder and runs in one process (local tests) is a temporary one
+made; a cluster has to name one, as executors can't see the driver's own folders.
 """
 
 from __future__ import annotations
@@ -22,6 +23,8 @@ def shared_dir(spark: SparkSession) -> str:
     base = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
     if base:
         return base.rstrip("/")
+    if not spark.sparkContext.master.startswith("local"):
+        raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
     app = spark.sparkContext.applicationId
     if app not in _LOCAL:
         _LOCAL[app] = tempfile.mkdtemp(prefix="meshlod-")

@@ -60,10 +60,10 @@ def _(spark, sf_dir):
 
 
 def _round_trip(kind: str) -> None:
-    @query(f"scan_{kind}_round_trip", "SELECT p_partkey, p_name, p_size FROM part WHERE p_size > 40")
+    @query(f"scan_{kind}_round_trip", "SELECT p_partkey, p_name, p_size FROM part")
     def _(spark, sf_dir):
         path = scratch(spark, kind)
-        rows = t(spark, sf_dir, "part").where("p_size > 40").select("p_partkey", "p_name", "p_size")
+        rows = t(spark, sf_dir, "part").select("p_partkey", "p_name", "p_size")
         rows.write.format(kind).option("header", True).save(path)
         return spark.read.format(kind).schema(rows.schema).option("header", True).load(path)
 
@@ -113,22 +113,24 @@ def _(spark, sf_dir):
     return m.join(other, "parent_id").where("node_id < other AND GREATEST(e_low, lo) < LEAST(e_high, hi)").agg(F.count("*").alias("pairs"))
 
 
-@query("asof_version", "SELECT o_orderkey, event_id FROM (SELECT o_orderkey, o_orderdate + INTERVAL 10592 DAY AS at FROM orders WHERE o_orderkey % 10 = 0) AS o ASOF JOIN events AS e ON o.at >= e.ts")
+@query("asof_version", "SELECT o_orderkey, event_id FROM (SELECT o_orderkey, o_orderdate + INTERVAL 10592 DAY AS at FROM orders) AS o ASOF JOIN events AS e ON o.at >= e.ts")
 def _(spark, sf_dir):
-    return _asof(spark, sf_dir, t(spark, sf_dir, "orders").where("o_orderkey % 10 = 0"))
+    return _asof(spark, sf_dir, t(spark, sf_dir, "orders"))
 
 
-@query("asof_version_all", "SELECT o_orderkey, event_id FROM (SELECT o_orderkey, o_orderdate + INTERVAL 10592 DAY AS at FROM orders) AS o ASOF JOIN events AS e ON o.at >= e.ts")
-def _(spark, sf_dir):
-    return _asof(spark, sf_dir, t(spark, sf_dir, "orders"))
+BUCKET_ROWS = 100_000
 
 
 def _asof(spark, sf_dir, orders):
-    """The last event at or before each order, by day buckets: a union, sorted within a bucket of time,
-    carries the last event forward; what precedes a bucket comes from the bucket's first row."""
+    """The last event at or before each order, by buckets of time, as many as the rows need: a union, sorted
+    within a bucket, carries the last event forward; what precedes a bucket comes from the buckets' last
+    events, one row each."""
     ev = t(spark, sf_dir, "events").select(F.expr("unix_micros(CAST(ts AS TIMESTAMP))").alias("at"), F.lit(0).alias("kind"), F.col("event_id").alias("id"))
     od = orders.select(F.expr("unix_micros(CAST(o_orderdate AS TIMESTAMP)) + 10592 * 86400000000").alias("at"), F.lit(1).alias("kind"), F.col("o_orderkey").alias("id"))
-    rows = ev.union(od).withColumn("bucket", F.expr("at DIV 2592000000000"))
+    rows = ev.union(od).where("at IS NOT NULL")
+    span = rows.agg(F.min("at").alias("lo"), F.max("at").alias("hi"), F.count("*").alias("n")).first()
+    width = max(1, ((span.hi or 0) - (span.lo or 0)) // max(1, span.n // BUCKET_ROWS) + 1)
+    rows = rows.withColumn("bucket", F.expr(f"at DIV {width}"))
     event = F.when(F.col("kind") == 0, F.struct("at", "id"))
     w = Window.partitionBy("bucket").orderBy("at", "kind", "id").rowsBetween(Window.unboundedPreceding, 0)
     inside = rows.withColumn("last", F.max(event).over(w))
@@ -139,9 +141,17 @@ def _asof(spark, sf_dir, orders):
 
 @query("join_theta_pages", o.sql(c.LINE, c._dir_sql(), select="SELECT a.page_id AS a, b.page_id AS b FROM dr AS a JOIN dr AS b ON a.level = 0 AND b.level = 0 AND a.page_id < b.page_id AND a.x0 <= b.x1 AND b.x0 <= a.x1 AND a.y0 <= b.y1 AND b.y0 <= a.y1 AND a.e0 <= b.e1 AND b.e0 <= a.e1"))
 def _(spark, sf_dir):
-    d = c.bench(spark, sf_dir).dir.where("level = 0")
-    a, b = d.alias("a"), d.alias("b")
-    return a.join(F.broadcast(b), F.expr("a.page_id < b.page_id AND a.x0 <= b.x1 AND b.x0 <= a.x1 AND a.y0 <= b.y1 AND b.y0 <= a.y1 AND a.e0 <= b.e1 AND b.e0 <= a.e1")).select(F.col("a.page_id").alias("a"), F.col("b.page_id").alias("b"))
+    """Pairs of pages that overlap, by the cells of a grid that they cover; a pair belongs to the cell where its
+    common part begins, so it comes out once and no page is compared with all."""
+    bench = c.bench(spark, sf_dir)
+    cell = bench.side / (1 << bench.bits)
+    d = bench.dir.where("level = 0").select("page_id", "x0", "x1", "y0", "y1", "e0", "e1")
+    span = lambda lo, hi: F.explode(F.sequence(F.floor(F.col(lo) / cell), F.floor(F.col(hi) / cell)))
+    rows = d.withColumn("cx", span("x0", "x1")).withColumn("cy", span("y0", "y1"))
+    a, b = rows.alias("a"), rows.alias("b")
+    own = (F.col("a.cx") == F.floor(F.greatest("a.x0", "b.x0") / cell)) & (F.col("a.cy") == F.floor(F.greatest("a.y0", "b.y0") / cell))
+    meet = F.expr("a.cx = b.cx AND a.cy = b.cy AND a.page_id < b.page_id AND a.x0 <= b.x1 AND b.x0 <= a.x1 AND a.y0 <= b.y1 AND b.y0 <= a.y1 AND a.e0 <= b.e1 AND b.e0 <= a.e1")
+    return a.join(b, meet).where(own).select(F.col("a.page_id").alias("a"), F.col("b.page_id").alias("b"))
 
 
 @query("semi_links", o.sql(c.LINKED, c._CUT, select="SELECT a, b FROM link WHERE a IN (SELECT node_id FROM cut)"))
@@ -283,12 +293,7 @@ def _(spark, sf_dir):
     return t(spark, sf_dir, "customer").select("c_custkey", F.expr("c_custkey % 7").alias("m"), F.greatest("c_nationkey", F.lit(12)).alias("g"), F.shiftright("c_custkey", 2).alias("s"), F.floor(F.col("c_custkey") / 16.0).alias("f"), F.sqrt(F.col("c_custkey").cast("double")).alias("r"))
 
 
-@query("fn_date_axis", "SELECT o_orderkey, epoch_us(o_orderdate) AS us, CAST(year(o_orderdate) AS INTEGER) AS y, CAST(date_trunc('month', o_orderdate) AS DATE) AS m, date_diff('day', DATE '1995-01-01', CAST(o_orderdate AS DATE)) AS d FROM orders WHERE o_orderkey % 10 = 0")
-def _(spark, sf_dir):
-    return _date_axis(t(spark, sf_dir, "orders").where("o_orderkey % 10 = 0"))
-
-
-@query("fn_date_axis_all", "SELECT o_orderkey, epoch_us(o_orderdate) AS us, CAST(year(o_orderdate) AS INTEGER) AS y, CAST(date_trunc('month', o_orderdate) AS DATE) AS m, date_diff('day', DATE '1995-01-01', CAST(o_orderdate AS DATE)) AS d FROM orders")
+@query("fn_date_axis", "SELECT o_orderkey, epoch_us(o_orderdate) AS us, CAST(year(o_orderdate) AS INTEGER) AS y, CAST(date_trunc('month', o_orderdate) AS DATE) AS m, date_diff('day', DATE '1995-01-01', CAST(o_orderdate AS DATE)) AS d FROM orders")
 def _(spark, sf_dir):
     return _date_axis(t(spark, sf_dir, "orders"))
 
@@ -308,12 +313,7 @@ def _(spark, sf_dir):
     return t(spark, sf_dir, "pages").groupBy(F.regexp_extract("url", "://([^/]+)", 1).alias("host")).agg(F.count("*").alias("n"))
 
 
-@query("fn_array_links", o.sql(c.LINKED, "two AS (SELECT a AS node_id, b AS other FROM link UNION ALL SELECT b, a FROM link), ls AS (SELECT node_id, list_sort(list(other)) AS l FROM two GROUP BY node_id)", select="SELECT a.node_id AS a, b.node_id AS b, CAST(len(list_intersect(a.l, b.l)) AS BIGINT) AS shared FROM link JOIN ls AS a ON a.node_id = link.a JOIN ls AS b ON b.node_id = link.b WHERE link.a < 1048576"))
-def _(spark, sf_dir):
-    return _shared(spark, sf_dir, c.mesh_links(spark, sf_dir).where("a < 1048576"))
-
-
-@query("fn_array_links_all", o.sql(c.LINKED, "two AS (SELECT a AS node_id, b AS other FROM link UNION ALL SELECT b, a FROM link), ls AS (SELECT node_id, list_sort(list(other)) AS l FROM two GROUP BY node_id)", select="SELECT a.node_id AS a, b.node_id AS b, CAST(len(list_intersect(a.l, b.l)) AS BIGINT) AS shared FROM link JOIN ls AS a ON a.node_id = link.a JOIN ls AS b ON b.node_id = link.b"))
+@query("fn_array_links", o.sql(c.LINKED, "two AS (SELECT a AS node_id, b AS other FROM link UNION ALL SELECT b, a FROM link), ls AS (SELECT node_id, list_sort(list(other)) AS l FROM two GROUP BY node_id)", select="SELECT a.node_id AS a, b.node_id AS b, CAST(len(list_intersect(a.l, b.l)) AS BIGINT) AS shared FROM link JOIN ls AS a ON a.node_id = link.a JOIN ls AS b ON b.node_id = link.b"))
 def _(spark, sf_dir):
     return _shared(spark, sf_dir, c.mesh_links(spark, sf_dir))
 
@@ -324,12 +324,7 @@ def _shared(spark, sf_dir, links):
     return near.join(ls.toDF("a", "la"), "a").join(ls.toDF("b", "lb"), "b").select("a", "b", F.size(F.array_intersect("la", "lb")).cast("long").alias("shared"))
 
 
-@query("fn_json_props", "SELECT event_id, '{\"k\":' || (CAST(json_extract(props, '$.k') AS BIGINT) + 1) || '}' AS j FROM events WHERE event_id % 100 = 0")
-def _(spark, sf_dir):
-    return _props(t(spark, sf_dir, "events").where("event_id % 100 = 0"))
-
-
-@query("fn_json_props_all", "SELECT event_id, '{\"k\":' || (CAST(json_extract(props, '$.k') AS BIGINT) + 1) || '}' AS j FROM events")
+@query("fn_json_props", "SELECT event_id, '{\"k\":' || (CAST(json_extract(props, '$.k') AS BIGINT) + 1) || '}' AS j FROM events")
 def _(spark, sf_dir):
     return _props(t(spark, sf_dir, "events"))
 
@@ -349,11 +344,28 @@ def _(spark, sf_dir):
     return t(spark, sf_dir, "conversations").groupBy("role").agg(F.max("turn").cast("long").alias("longest"), F.countDistinct("conv_id").alias("convs"))
 
 
-@query("sample_places")
+_PLACE = "CAST(round(round({room} * (s >> 8) / 8388608.0, 6) * 1000000) AS BIGINT)"
+
+
+def _places_sql(share: float) -> str:
+    edge = max(1.0, round(share**0.5 * (c.SIDE - 1), 6))
+    spot = _PLACE.format(room=f"CAST({c.SIDE - 1 - edge!r} AS DOUBLE)")
+    return f"WITH RECURSIVE r(i, s) AS (SELECT 0, CAST(1 AS BIGINT) UNION ALL SELECT i + 1, (s * 1103515245 + 12345) % 2147483648 FROM r WHERE i < 40) SELECT CAST((a.i - 1) // 2 AS INTEGER) AS place, {spot.replace('(s >>', '(a.s >>')} AS x, {spot.replace('(s >>', '(b.s >>')} AS y FROM r AS a JOIN r AS b ON a.i % 2 = 1 AND b.i = a.i + 1"
+
+
+@query("sample_places", _places_sql(0.1))
+def _(spark, sf_dir):
+    """The places of the experiments, in millionths of a cell: a recurrence in whole numbers, the same in any engine."""
+    from .plans.workloads import places
+
+    return spark.createDataFrame([(i, round(r.x0 * 1_000_000), round(r.y0 * 1_000_000)) for i, r in enumerate(places(c.SIDE, 0.1))], "place int, x long, y long")
+
+
+@query("sample_strata", o.sql(c.LINE, select="SELECT CAST(floor(log2(e_low + 1)) AS BIGINT) AS band, count(*) AS n, CAST(sum(leaf_count) AS BIGINT) AS leaves FROM node WHERE node_id % 1000003 * 7919 % 1000 < 100 GROUP BY 1"))
 def _(spark, sf_dir):
-    """Deterministic places: the recurrence, not an engine's random numbers; then a stratified sample."""
-    m = c.mesh(spark, sf_dir).withColumn("band", F.floor(F.log2(F.col("e_low") + 1)))
-    return m.where(F.pmod(F.xxhash64("node_id", F.lit(11)), F.lit(10)) == 0).groupBy("band").agg(F.count("*").alias("n"))
+    """A stratified sample, a tenth of each band, by a hash that every engine has: remainders."""
+    m = c.mesh(spark, sf_dir).where("node_id % 1000003 * 7919 % 1000 < 100")
+    return m.groupBy(F.floor(F.log2(F.col("e_low") + 1)).alias("band")).agg(F.count("*").alias("n"), F.sum("leaf_count").alias("leaves"))
 
 
 # --- user functions ----------------------------------------------------------------------------------
@@ -392,7 +404,7 @@ def _(spark, sf_dir):
         out = []
         for f in forms:
             a = np.array([[f[0], f[1], f[2]], [f[1], f[4], f[5]], [f[2], f[5], f[7]]])
-            out.append(float(np.linalg.solve(a, [-f[3], -f[6], -f[8]])[2]) if abs(np.linalg.det(a)) > 1e-9 else None)
+            out.append(float(np.linalg.solve(a, [-f[3], -f[6], -f[8]])[2]) if abs(np.linalg.det(a)) > 1e-9 * abs(f[0] * f[4] * f[7]) else None)
         return pd.Series(out)
 
     return q.select("node_id", quadric.optimum(F.col("q"))["z"].alias("z"), solve_z("q").alias("solved"))
@@ -432,13 +444,14 @@ def _(spark, sf_dir):
     return spark.read.parquet(layout.write(b.segments)).where("lod_band >= 18").select("node_id", "lod_band")
 
 
-@query("sink_text_mesh", o.sql(c.LINE, select=f"SELECT count(*) AS lines FROM node WHERE e_low <= {c.E_FLAT} AND e_high > {c.E_FLAT}"))
+@query("sink_text_mesh", o.sql(c.LINE, c._FACE, c._WHOLE, select="SELECT DISTINCT 'v ' || a.node_id || ' ' || a.sz || ' ' || a.n AS line FROM rep JOIN node AS a ON a.node_id = rep.rep UNION ALL SELECT DISTINCT 'f ' || s[1] || ' ' || s[2] || ' ' || s[3] FROM (SELECT list_sort([ra.rep, rb.rep, rc.rep]) AS s FROM tri JOIN rep AS ra ON ra.leaf = tri.a JOIN rep AS rb ON rb.leaf = tri.b JOIN rep AS rc ON rc.leaf = tri.c) WHERE s[1] <> s[2] AND s[2] <> s[3]"))
 def _(spark, sf_dir):
-    """Vertex lines of a cut as plain text."""
+    """A cut as plain text, written and read back: its vertices, in whole numbers, and its faces."""
     path = scratch(spark, "text-mesh")
     cut = flat.whole(c.mesh(spark, sf_dir), c.E_FLAT)
-    cut.select(F.format_string("v %.6f %.6f %.6f", "x", "y", "z").alias("value")).write.text(path)
-    return spark.read.text(path).where("value LIKE 'v %'").agg(F.count("*").alias("lines"))
+    lines = cut.select(F.concat_ws(" ", F.lit("v"), "node_id", "sz", "n").alias("value")).union(c.QUERIES["flat_cut_faces"](spark, sf_dir).select(F.concat_ws(" ", F.lit("f"), "a", "b", "c")))
+    lines.write.text(path)
+    return spark.read.text(path).select(F.col("value").alias("line"))
 
 
 @query("source_mesh_boxes", o.sql(c.LINE, select="SELECT node_id, x, y FROM node WHERE x BETWEEN 5 AND 20 AND y BETWEEN 7 AND 24 AND e_low <= 900000 AND e_high > 100000"))

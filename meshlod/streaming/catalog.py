@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..config import read_table
+from ..config import read_table, scratch
 from . import stream
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
@@ -40,7 +40,13 @@ def _(spark, sf_dir):
     return stream.run(stream.sessions(stream.closed(spark, stream.staged(spark, sf_dir)))).where("user_id >= 0")
 
 
-@query("stream_late")
+_LATE = """WITH e AS (SELECT *, event_id * 4 // (SELECT max(event_id) + 1 FROM events) AS part FROM events),
+f AS (SELECT ts, least(3, part + CASE WHEN event_id % 10 = 0 THEN 2 ELSE 0 END) AS file FROM e),
+m AS (SELECT k, (SELECT max(ts) FROM f WHERE file <= k - 2) AS mark FROM range(4) AS r(k))
+SELECT CAST(count(*) FILTER (mark IS NULL OR date_trunc('hour', ts) + INTERVAL 1 HOUR > mark) AS BIGINT) AS kept, count(*) AS sent, count(*) FILTER (mark IS NULL OR date_trunc('hour', ts) + INTERVAL 1 HOUR > mark) < count(*) AS some_late FROM f JOIN m ON m.k = f.file"""
+
+
+@query("stream_late", _LATE)
 def _(spark, sf_dir):
     """Rows behind the watermark are dropped: how many of all arrive, in one-hour windows, no delay."""
     got = stream.run(stream.surface(stream.closed(spark, stream.staged(spark, sf_dir, late=True)), "1 hour", None, "0 seconds")).where("gy >= 0")
@@ -80,4 +86,26 @@ def _(spark, sf_dir):
 
 @query("stream_dirty_tiles", "SELECT DISTINCT CAST((user_id % 8) // 4 AS INTEGER) AS tile FROM events")
 def _(spark, sf_dir):
-    return stream.dirty_tiles(stream.source(spark, stream.staged(spark, sf_dir)), lambda tiles, number: None).select(F.col("tile").cast("int").alias("tile")).distinct()
+    """Tiles that batches touch; each is counted anew as its batch comes."""
+    out = scratch(spark, "recounted")
+
+    def rebuild(batch: DataFrame, tiles: DataFrame, number: int) -> None:
+        stream.cells(batch).select(F.expr("gy DIV 4").alias("tile")).join(tiles, "tile", "left_semi").groupBy("tile").agg(F.count("*").alias("n")).write.mode("overwrite").parquet(f"{out}/b={number}")
+
+    named = stream.dirty_tiles(stream.source(spark, stream.staged(spark, sf_dir)), rebuild)
+    counted = spark.read.parquet(out).select(F.col("tile").cast("int").alias("tile")).distinct()
+    return named.select(F.col("tile").cast("int").alias("tile")).distinct().join(counted, "tile")
+
+
+@query(
+    "stream_maintained_mesh",
+    """WITH cel AS (SELECT CAST(hour(ts) * 8 // 24 AS INTEGER) AS gx, CAST(user_id % 8 AS INTEGER) AS gy, count(*) AS n, CAST(sum(CAST(ROUND(value * 100) AS BIGINT)) AS BIGINT) AS sz FROM events GROUP BY ALL),
+nod AS (SELECT CAST(t AS INTEGER) AS t, gx >> CAST((t + 1) // 2 AS INTEGER) AS col, gy >> CAST(t // 2 AS INTEGER) AS row, CAST(sum(n) AS BIGINT) AS n, CAST(sum(sz) AS BIGINT) AS sz FROM cel, range(7) AS l(t) GROUP BY ALL),
+err AS (SELECT t + 1 AS t, CASE WHEN t % 2 = 0 THEN col >> 1 ELSE col END AS col, CASE WHEN t % 2 = 1 THEN row >> 1 ELSE row END AS row, max(sz / n) - min(sz / n) AS e FROM nod WHERE t < 6 GROUP BY ALL)
+SELECT nod.t, nod.col, nod.row, n, sz, COALESCE(e, 0.0) AS raw_err FROM nod LEFT JOIN err ON err.t = nod.t AND err.col = nod.col AND err.row = nod.row""",
+)
+def _(spark, sf_dir):
+    """The tree of a surface that a stream keeps up to date tile by tile, against the tree of all events."""
+    out = scratch(spark, "maintained")
+    stream.maintain(stream.source(spark, stream.staged(spark, sf_dir)), out)
+    return stream.maintained(spark, out)

@@ -111,15 +111,70 @@ def followed(df: DataFrame, delay: str = "2 hours") -> DataFrame:
 
 
 def dirty_tiles(df: DataFrame, rebuild, tile: int = 4) -> DataFrame:
-    """Maintenance: each batch's cells name their tiles; ``rebuild(tiles, number)`` redoes those."""
+    """Maintenance: each batch's cells name their tiles; ``rebuild(batch, tiles, number)`` redoes those."""
     spark = df.sparkSession
     out = scratch(spark, "dirty")
 
     def put(batch: DataFrame, number: int) -> None:
         tiles = materialize(cells(batch).select(F.expr(f"gy DIV {tile}").alias("tile")).distinct(), "dirty-tiles")
-        rebuild(tiles, number)
+        rebuild(batch, tiles, number)
         tiles.withColumn("batch", F.lit(number)).write.mode("overwrite").parquet(f"{out}/b={number}")
 
     q = df.writeStream.foreachBatch(put).option("checkpointLocation", out + "-checkpoint").trigger(availableNow=True).start()
     q.awaitTermination()
     return spark.read.option("basePath", out).parquet(out).select("tile", "batch")
+
+
+# --- a mesh that follows its source -----------------------------------------------------------------
+
+
+def grid_cells(df: DataFrame, side: int = 8) -> DataFrame:
+    """gx, gy, n, sz: events by the hour of the day and the user."""
+    rows = df.select(F.expr(f"CAST(HOUR(ts) * {side} DIV 24 AS INT)").alias("gx"), F.expr(f"CAST(user_id % {side} AS INT)").alias("gy"), "cents")
+    return rows.groupBy("gx", "gy").agg(F.count("*").alias("n"), F.sum("cents").alias("sz"))
+
+
+def _levels(leaves: DataFrame, low: int, top: int, by: tuple[str, ...] = ()) -> DataFrame:
+    """t, col, row, n, sz, lo, hi of the schedule tree's nodes from level ``low`` to ``top`` over its nodes of
+    level ``low`` (col, row, n, sz); lo and hi are the least and largest height of a node's children."""
+    col = F.expr(f"SHIFTRIGHT(col, (t + 1) DIV 2 - {(low + 1) // 2})")
+    row = F.expr(f"SHIFTRIGHT(row, t DIV 2 - {low // 2})")
+    every = leaves.select(*by, "col", "row", "n", "sz").withColumn("t", F.explode(F.sequence(F.lit(low), F.lit(top))))
+    nodes = every.select(*by, "t", col.alias("col"), row.alias("row"), "n", "sz").groupBy(*by, "t", "col", "row").agg(F.sum("n").alias("n"), F.sum("sz").alias("sz"))
+    up_col, up_row = F.expr("IF(t % 2 = 0, SHIFTRIGHT(col, 1), col)"), F.expr("IF(t % 2 = 1, SHIFTRIGHT(row, 1), row)")
+    z = F.col("sz") / F.col("n")
+    kids = nodes.where(f"t < {top}").groupBy(*by, (F.col("t") + 1).alias("t"), up_col.alias("col"), up_row.alias("row")).agg(F.min(z).alias("lo"), F.max(z).alias("hi"))
+    return nodes.join(kids, [*by, "t", "col", "row"], "left")
+
+
+def maintain(df: DataFrame, out: str, side: int = 8, tile: int = 4) -> None:
+    """Run the stream to its end, keeping below ``out`` the sums of cells that each batch brought and the nodes of
+    each tile that it touched. A tile is rebuilt from the sums of all batches so far, which are read for
+    its cells only. Batches write folders of their own number, so a repeated batch replaces itself."""
+    spark = df.sparkSession
+    levels = 2 * (tile.bit_length() - 1)
+    schema = "gx int, gy int, n long, sz long, tx int, ty int"
+
+    def put(batch: DataFrame, number: int) -> None:
+        own = grid_cells(batch, side).withColumn("tx", F.expr(f"CAST(gx DIV {tile} AS INT)")).withColumn("ty", F.expr(f"CAST(gy DIV {tile} AS INT)"))
+        own.write.mode("overwrite").parquet(f"{out}/cells/b={number}")
+        dirty = spark.read.schema(schema).parquet(f"{out}/cells/b={number}").select("tx", "ty").distinct()
+        past = spark.read.schema(schema + ", b int").option("basePath", f"{out}/cells").parquet(f"{out}/cells").where(F.col("b") <= number)
+        now = past.join(F.broadcast(dirty), ["tx", "ty"], "left_semi").groupBy("tx", "ty", "gx", "gy").agg(F.sum("n").alias("n"), F.sum("sz").alias("sz"))
+        nodes = _levels(now.withColumnRenamed("gx", "col").withColumnRenamed("gy", "row"), 0, levels, ("tx", "ty"))
+        nodes.write.mode("overwrite").parquet(f"{out}/tiles/b={number}")
+
+    q = df.writeStream.foreachBatch(put).option("checkpointLocation", f"{out}/checkpoint").trigger(availableNow=True).start()
+    q.awaitTermination()
+
+
+def maintained(spark: SparkSession, out: str, side: int = 8, tile: int = 4) -> DataFrame:
+    """t, col, row, n, sz, raw_err of the whole tree: the last build of each tile, and the levels above over the
+    tiles' roots."""
+    low, top = 2 * (tile.bit_length() - 1), 2 * (side.bit_length() - 1)
+    rows = spark.read.option("basePath", f"{out}/tiles").parquet(f"{out}/tiles")
+    last = rows.groupBy("tx", "ty").agg(F.max("b").alias("b"))
+    inner = rows.join(F.broadcast(last), ["tx", "ty", "b"], "left_semi").drop("tx", "ty", "b")
+    above = _levels(inner.where(f"t = {low}"), low, top).where(f"t > {low}")
+    every = inner.unionByName(above)
+    return every.select("t", "col", "row", "n", "sz", F.coalesce(F.col("hi") - F.col("lo"), F.lit(0.0)).alias("raw_err"))

@@ -46,12 +46,11 @@ def test_imports_without_the_text_operators(tmp_path):
     assert importlib.util.find_spec("meshlod") is not None
 
 
-@pytest.mark.parametrize("name", ["asof_version_all", "fn_date_axis_all", "fn_json_props_all", "fn_array_links_all"])
+@pytest.mark.parametrize("name", ["asof_version", "fn_date_axis", "fn_json_props", "fn_array_links", "scan_csv_round_trip"])
 def test_whole_tables_against_sql(spark, name):
     import __spark_entry__ as e
 
     test_against_sql(spark, name)
-    part, whole = (e.queries()[n](spark, "/root/testdata/sf0.001").count() for n in (name.removesuffix("_all"), name))
-    assert whole > part
-    table = {"fn_date_axis_all": "orders", "fn_json_props_all": "events"}.get(name)
-    assert table is None or whole == spark.read.parquet(f"/root/testdata/sf0.001/{table}.parquet").count()
+    whole = e.queries()[name](spark, "/root/testdata/sf0.001").count()
+    table = {"fn_date_axis": "orders", "fn_json_props": "events", "scan_csv_round_trip": "part"}.get(name)
+    assert whole > 0 and (table is None or whole == spark.read.parquet(f"/root/testdata/sf0.001/{table}.parquet").count())
