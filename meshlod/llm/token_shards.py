@@ -35,15 +35,17 @@ _BEYOND_LATIN = re.compile("[\u0250-\U0010ffff]")
 _ENCODERS: dict[tuple, "WordCache"] = {}
 
 
-class WordCache(dict):
+class WordCache:
     """Ids of each blank-separated chunk, as little-endian bytes, encoded by the library when first
     met. The tokenizer's pre-tokens never hold a blank or a line feed, so the chunks of a text
     encode to what the whole text encodes to.
 
     Plain words (lower-case Latin letters) of a batch are encoded together by the library's BPE model
     without its normaliser, which has nothing to do there; tokens that end a word cut the ids apart.
-    Other chunks go through the whole tokenizer. The cache has two generations of ``limit`` chunks;
-    what is met again moves to the younger one, and the elder is dropped when that is full."""
+    Signs behind a plain word are a pre-token of their own, unless an apostrophe or an angle bracket,
+    which contractions and special tokens begin with, is among them. Other chunks go through the whole
+    tokenizer. The cache has two generations of ``limit`` chunks; what is met again moves to the younger
+    one, and the elder is dropped when that is full."""
 
     def __init__(self, path: str, width: int, limit: int = 450_000):
         import os
@@ -51,7 +53,6 @@ class WordCache(dict):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer, pre_tokenizers
 
-        super().__init__()
         self.library = Tokenizer.from_file(path)
         self.width, self.limit = width, limit
         self.bare = Tokenizer(self.library.model)
@@ -62,9 +63,11 @@ class WordCache(dict):
         visible = _byte_letters()
         letters = [chr(c) for c in range(0x61, 0x250) if chr(c).isalpha() and chr(c).lower() == chr(c) and (c > 0xDE or c < 0x7B)]
         self.spelled = {ord(c): "".join(visible[b] for b in c.encode()) for c in letters}
-        self.plain = re.compile(f"([{''.join(letters)}]+)([.,]?)")
+        signs = re.escape("".join(chr(c) for c in range(0x21, 0x7F) if not chr(c).isalnum() and chr(c) not in "'<"))
+        self.plain = re.compile(f"([{''.join(letters)}]+)([{signs}]*)")
+        # Exact dictionaries: a set's difference with a dictionary of another class would run through all of it.
+        self.known: dict[str, bytes] = {"": b""}
         self.elder: dict[str, bytes] = {}
-        self[""] = b""
 
     def raw(self, chunk: str) -> bytes:
         ids = self.library.encode_batch_fast([chunk], add_special_tokens=False)[0].ids
@@ -72,22 +75,25 @@ class WordCache(dict):
 
     def learn(self, chunks: set[str]) -> None:
         """Encode those of a batch's chunks that are new."""
-        if len(self) > self.limit:
-            self.elder = dict(self)
-            self.clear()
-            self[""] = b""
-        words: dict[str, list[str]] = {}
-        for chunk in chunks.difference(self):
-            if (known := self.elder.get(chunk)) is not None:
-                self[chunk] = known
-            elif m := self.plain.fullmatch(chunk):
-                words.setdefault(m[1], []).append(chunk)
+        if len(self.known) > self.limit:
+            self.elder, self.known = self.known, {"": b""}
+        known, elder, plain = self.known, self.elder, self.plain.fullmatch
+        marked: list[tuple[str, str, str]] = []
+        words: set[str] = set()
+        for chunk in chunks.difference(known):
+            if (ids := elder.get(chunk)) is not None:
+                known[chunk] = ids
+            elif m := plain(chunk):
+                word, mark = m.groups()
+                words.add(word)
+                if mark:
+                    marked.append((chunk, word, mark))
             else:
-                self[chunk] = self.raw(chunk)
+                known[chunk] = self.raw(chunk)
         todo = []
-        for word in words:
-            if (known := self.get(word) or self.elder.get(word)) is not None:
-                self[word] = known
+        for word in words.difference(known):
+            if (ids := elder.get(word)) is not None:
+                known[word] = ids
             else:
                 todo.append(word)
         lines = [" ".join(todo[k : k + 256]).translate(self.spelled) for k in range(0, len(todo), 256)]
@@ -96,15 +102,14 @@ class WordCache(dict):
             ids = np.asarray(line.ids, f"<u{self.width}")
             data, begin = ids.tobytes(), 0
             for end in ((np.flatnonzero(self.ends[ids]) + 1) * self.width).tolist():
-                self[todo[at]] = data[begin:end]
+                known[todo[at]] = data[begin:end]
                 begin, at = end, at + 1
         if at != len(todo):
             raise ValueError("a word's last token isn't marked as such in this vocabulary")
-        for word, same in words.items():
-            for chunk in same:
-                if chunk != word:
-                    mark = chunk[-1]
-                    self[chunk] = self[word] + (self[mark] if mark in self else self.setdefault(mark, self.raw(mark)))
+        for chunk, word, mark in marked:
+            if (sign := known.get(mark)) is None:
+                sign = known[mark] = self.raw(mark)
+            known[chunk] = known[word] + sign
 
     def encode(self, texts: list) -> list[bytes]:
         split = []
@@ -115,7 +120,7 @@ class WordCache(dict):
                 text = text.lower()
             split.append(text.replace("\n", " ").split(" "))
         self.learn(set().union(*split))
-        get = self.__getitem__
+        get = self.known.__getitem__
         return [b"".join(map(get, chunks)) for chunks in split]
 
 
