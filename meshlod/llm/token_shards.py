@@ -5,6 +5,10 @@ skippable frame with the document index, then a seek table in the public seekabl
 (compressed size, decompressed size and the low half of XXH64 for each frame). Any zstandard
 tool reads the ids; a reader that wants one document reads the table and decompresses only the
 frames which hold it. Frames end at document ends unless a document is larger than a frame.
+
+The texts move once, to ranges of ids, as many as their bytes need; rows of one id, null or repeated, are
+ranged by a hash of the text and, where even that is the same, by where they come from, so no id is too
+large for a task. The manifest, a row for each shard, has the bounds of its ids.
 """
 
 from __future__ import annotations
@@ -21,6 +25,7 @@ import xxhash
 import zstandard
 from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 from ..config import scratch
 from .common import id_text, open_fs
@@ -30,6 +35,7 @@ SKIPPABLE_INDEX = 0x184D2A50
 SKIPPABLE_SEEK = 0x184D2A5E
 SEEK_MAGIC = 0x8F92EAB1
 CHECKSUM_FLAG = 0x80
+SHARD_BYTES = 1 << 28  # of text
 
 _BEYOND_LATIN = re.compile("[\u0250-\U0010ffff]")
 _ENCODERS: dict[tuple, "WordCache"] = {}
@@ -208,6 +214,13 @@ class ShardReader:
         self.ids = np.frombuffer(body[docs : 9 * docs], "<i8")
         self.counts = np.frombuffer(body[9 * docs :], "<u8").astype("i8")
         self.ends = np.cumsum(self.counts)
+        self.last: tuple[int, bytes] = (-1, b"")
+
+    def places(self, doc_id: int) -> range:
+        """Which documents have an id: those without one come first, the others in order."""
+        none = len(self.ids) - int(self.valid.sum())
+        begin, end = (none + int(np.searchsorted(self.ids[none:], doc_id, side)) for side in ("left", "right"))
+        return range(begin, end)
 
     def frame(self, k: int) -> bytes:
         self.source.seek(int(self.at[k]))
@@ -217,14 +230,16 @@ class ShardReader:
         return data
 
     def tokens(self, i: int) -> np.ndarray:
-        """The ids of the i-th document, from the frames which hold them."""
+        """The ids of the i-th document, from the frames which hold them; the last frame is kept."""
         end = int(self.ends[i]) * self.width
         begin = end - int(self.counts[i]) * self.width
         k = int(np.searchsorted(self.begin, begin, "right")) - 1
         out = []
         first = int(self.begin[k])
         while int(self.begin[k]) < end:
-            out.append(self.frame(k))
+            if self.last[0] != k:
+                self.last = k, self.frame(k)
+            out.append(self.last[1])
             k += 1
         return np.frombuffer(b"".join(out), f"<u{self.width}")[(begin - first) // self.width : (end - first) // self.width]
 
@@ -243,17 +258,23 @@ class ShardReader:
             left = left[need:]
 
 
-def write_shards(docs: DataFrame, tokenizer_path: str, out: str, end_id: int = 2, vocabulary: int = 49_408, frame_bytes: int = 1 << 18, **columns: str) -> DataFrame:
+MANIFEST = "shard int, path string, docs long, tokens long, bytes long, first_token long, first_id long, last_id long"
+
+
+def write_shards(docs: DataFrame, tokenizer_path: str, out: str, end_id: int = 2, vocabulary: int = 49_408, frame_bytes: int = 1 << 18, shard_bytes: int = SHARD_BYTES, **columns: str) -> DataFrame:
     """Encode ``docs`` into shards below ``out``, documents in ascending id order (null ids first,
-    repeated ids by text). Returns the manifest: shard, path, docs, tokens, bytes, first_token.
+    repeated ids by a hash of the text). Returns the manifest: shard, path, docs, tokens, bytes,
+    first_token, first_id, last_id (null where no document of the shard has an id).
 
-    The texts move once, range-partitioned by id. A task writes a file of its own name and only
-    the manifest of the attempt that succeeded names it, so lost executors and speculative copies
-    do no harm. A null text counts as empty; an empty table gives an empty manifest.
+    A task writes a file of its own name and only the manifest of the attempt that succeeded names it, so
+    lost executors and speculative copies do no harm. A null text counts as empty; an empty table gives
+    an empty manifest; a very long text is one document of one shard, encoded as a whole.
     """
     spark = docs.sparkSession
     width = 2 if vocabulary <= 1 << 16 else 4
-    parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
+    rows = id_text(docs, **columns)
+    size = rows.agg(F.sum(F.octet_length("text"))).first()[0] or 0
+    parts = max(int(spark.conf.get("spark.sql.shuffle.partitions")), -(-size // shard_bytes))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         writer = None
@@ -274,15 +295,43 @@ def write_shards(docs: DataFrame, tokenizer_path: str, out: str, end_id: int = 2
         if writer is not None:
             writer.close()
             sink.close()
-            row = [[TaskContext.get().partitionId()], [path.rsplit("/", 1)[1]], [len(writer.ids)], [sum(writer.counts)], [writer.bytes]]
-            yield pa.RecordBatch.from_arrays([pa.array(x, t) for x, t in zip(row, (pa.int32(), pa.string(), pa.int64(), pa.int64(), pa.int64()), strict=True)], names=["shard", "file", "docs", "tokens", "bytes"])
+            named = [x for x in writer.ids if x is not None]
+            row = [[TaskContext.get().partitionId()], [path.rsplit("/", 1)[1]], [len(writer.ids)], [sum(writer.counts)], [writer.bytes], [named[0] if named else None], [named[-1] if named else None]]
+            yield pa.RecordBatch.from_arrays([pa.array(x, t) for x, t in zip(row, (pa.int32(), pa.string(), *[pa.int64()] * 5), strict=True)], names=["shard", "file", "docs", "tokens", "bytes", "first_id", "last_id"])
 
-    rows = id_text(docs, **columns).repartitionByRange(parts, "doc_id").sortWithinPartitions("doc_id", "text").mapInArrow(run, "shard int, file string, docs long, tokens long, bytes long")
+    keyed = rows.select("doc_id", "text", F.xxhash64("text").alias("place"), F.spark_partition_id().alias("origin"))
+    ranged = keyed.repartitionByRange(parts, "doc_id", "place", "origin").sortWithinPartitions("doc_id", "place", "text")
+    found = ranged.select("doc_id", "text").mapInArrow(run, "shard int, file string, docs long, tokens long, bytes long, first_id long, last_id long")
     manifest, first = [], 0
-    for r in sorted(rows.collect(), key=lambda r: r.shard):  # one row for each shard
-        manifest.append((r.shard, f"{out}/{r.file}", r.docs, r.tokens, r.bytes, first))
+    for r in sorted(found.collect(), key=lambda r: r.shard):  # one row for each shard
+        manifest.append((r.shard, f"{out}/{r.file}", r.docs, r.tokens, r.bytes, first, r.first_id, r.last_id))
         first += r.tokens
-    return spark.createDataFrame(manifest, "shard int, path string, docs long, tokens long, bytes long, first_token long")
+    return spark.createDataFrame(manifest, MANIFEST)
+
+
+def read_documents(spark: SparkSession, manifest: DataFrame, wanted: DataFrame, id_col: str = "doc_id") -> DataFrame:
+    """doc_id and ``ids array<long>`` of the documents whose ids are in ``wanted``: the manifest, which is small,
+    tells the shards; of those only the index and the frames that hold the documents are read."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        open_path, source, reader = None, None, None
+        for batch in batches:
+            for path, doc_id in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
+                if path != open_path:
+                    if source is not None:
+                        source.close()
+                    fs, name = open_fs(path)
+                    source = fs.open_input_file(name)
+                    open_path, reader = path, ShardReader(source, source.size())
+                for i in reader.places(doc_id):
+                    yield pa.RecordBatch.from_arrays([pa.array([doc_id], pa.int64()), pa.array([reader.tokens(i).tolist()], pa.list_(pa.int64()))], names=["doc_id", "ids"])
+        if source is not None:
+            source.close()
+
+    ids = wanted.select(F.col(f"`{id_col}`").cast("long").alias("doc_id")).where("doc_id IS NOT NULL").distinct()
+    spots = ids.join(F.broadcast(manifest.select("path", "first_id", "last_id")), F.expr("doc_id BETWEEN first_id AND last_id")).select("path", "doc_id")
+    parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
+    return spots.repartitionByRange(parts, "path", "doc_id").sortWithinPartitions("path", "doc_id").mapInArrow(run, "doc_id long, ids array<long>")
 
 
 def read_shards(spark: SparkSession, manifest: DataFrame, digest: bool = False) -> DataFrame:

@@ -11,7 +11,7 @@ from collections import Counter, defaultdict
 import numpy as np
 import pytest
 
-from meshlod.llm import decontaminate, language_id, licences, lm_scoring, mpeg_audio, ngram_join, packing, pii, secrets
+from meshlod.llm import decontaminate, language_id, licences, lm_scoring, mpeg_audio, ngram_join, packing, pii, secrets, token_shards
 
 SCHEMA = "doc_id long, text string"
 LONG = 10_000_000
@@ -65,6 +65,45 @@ def test_media_index(spark):
     assert by_id[2].skipped_bytes == 6 and by_id[3].n_frames == by_id[4].n_frames == 0 and list(by_id[None].offsets) == whole.offsets
 
 
+# --- tokens ------------------------------------------------------------------------------------------
+
+
+def test_token_shards_split_hot_ids_and_serve_single_documents(spark, tmp_path):
+    _tokenizer_assets = pytest.importorskip("meshlod._tokenizer_assets")
+    from tokenizers import Tokenizer
+
+    path = _tokenizer_assets.path("word_bpe_49k.json")
+    library = Tokenizer.from_file(path)
+    encode = lambda t: library.encode(t or "", add_special_tokens=False).ids + [2]
+    rows = [(None, f"nobody {k}") for k in range(150)] + [(7, "the very same")] * 200 + [(k, f"text {k} it's {'x' * (k % 40)}!?$$$ don't...") for k in range(100, 400)] + [(500, None), (501, "")]
+    docs = spark.createDataFrame(rows, SCHEMA).repartition(6)
+    manifest = token_shards.write_shards(docs, path, str(tmp_path / "out"), frame_bytes=2048, shard_bytes=1000).cache()
+    assert manifest.count() > 4 and max(r.docs for r in manifest.collect()) < 160
+    bounds = [(r.first_id, r.last_id) for r in manifest.orderBy("shard").collect() if r.first_id is not None]
+    assert all(a <= b for a, b in bounds) and all(x[1] <= y[0] for x, y in zip(bounds, bounds[1:], strict=False))
+    every = token_shards.read_shards(spark, manifest).collect()
+    assert sorted((r.doc_id or -1, list(r.ids)) for r in every) == sorted((d or -1, encode(t)) for d, t in rows)
+    starts = sorted((r.start, r.n_tokens) for r in every)
+    assert all(a + n == b for (a, n), (b, _) in zip(starts, starts[1:], strict=False))
+    wanted = spark.createDataFrame([(7,), (101,), (399,), (500,), (501,), (9999,), (None,), (101,)], "doc_id long")
+    got = sorted((r.doc_id, list(r.ids)) for r in token_shards.read_documents(spark, manifest, wanted).collect())
+    assert got == sorted((d, encode(t)) for d, t in rows if d in (7, 101, 399, 500, 501))
+
+
+def test_encoder_equals_the_library_on_odd_strings():
+    _tokenizer_assets = pytest.importorskip("meshlod._tokenizer_assets")
+    from tokenizers import Tokenizer
+
+    path = _tokenizer_assets.path("word_bpe_49k.json")
+    library, cache = Tokenizer.from_file(path), token_shards.WordCache(path, 2, limit=500)
+    rng = random.Random(4)
+    letters = "abc XYZ éüß ñ'sd<|endoftext|>.,!?$%&*-_/\\()[]{}0129\t\r\n ΣσςЖ中🙂\u0301ı İ\x1c\x85\u2028\u3000@#^~`+=:;\"|>< "
+    for _ in range(150):
+        texts = ["".join(rng.choice(letters) for _ in range(rng.randrange(60))) for _ in range(20)] + ["it's don't " + rng.choice(["a'", "x's.", "y.'s", "z<|", "<|startoftext|>w!", "q!'re"])]
+        for text, ids in zip(texts, cache.encode(texts), strict=True):
+            assert np.frombuffer(ids, "<u2").tolist() == library.encode(text, add_special_tokens=False).ids
+
+
 # --- licences ----------------------------------------------------------------------------------------
 
 
