@@ -766,7 +766,7 @@ def _(spark, sf_dir):
     return reduce(DataFrame.union, [baselines.prefetch_rows(m, visited, d).select(F.lit(d).alias("depth"), "fetches", "rows_read") for d in (1, 2, 3, 4)])
 
 
-_PARTS = "SELECT qid, node_id, 'box' AS part, 0 AS round FROM bxx UNION ALL SELECT qid, node_id, CASE WHEN (qid, parent_id) IN (SELECT qid, node_id FROM bxx) THEN 'child' ELSE 'walk' END, round + 1 FROM rst"
+_PARTS = "SELECT qid, node_id, 'box' AS part, 0 AS round FROM bxx UNION ALL SELECT qid, node_id, part, round + 1 FROM rst"
 
 
 def _quadtree(name: str, qs: list, qsql: str) -> None:

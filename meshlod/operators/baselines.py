@@ -69,15 +69,16 @@ def lod_quadtree(tree: DataFrame, queries: DataFrame) -> DataFrame:
     """qid, node_id, part, round: all that the collapse tree needs under a spatial index on (x, y, err) points.
 
     ``box``: points in the rectangle from the finest wanted level to the dataset's largest, found by the
-    index in round 0. The walk down the tree needs more than those, by id, a level of the tree in each
-    round: ``child``, the children of box nodes, which hold the leaves of the result, and ``walk``, nodes
-    that are reached through a parent whose own point lies outside the rectangle."""
-    visited = walk(tree, queries).select("qid", "node_id", "parent_id", F.col("round").alias("at"))
-    box = materialize(tree.join(F.broadcast(queries), F.expr(f"{inside_sql()} AND err >= e0")).select("qid", "node_id"), "box")
-    rest = visited.join(box, ["qid", "node_id"], "left_anti")
-    over = box.select("qid", F.col("node_id").alias("parent_id"), F.lit(True).alias("boxed"))
-    rest = rest.join(over, ["qid", "parent_id"], "left").select("qid", "node_id", F.when(F.col("boxed"), "child").otherwise("walk").alias("part"), (F.col("at") + 1).alias("round"))
-    return box.select("qid", "node_id", F.lit("box").alias("part"), F.lit(0).alias("round")).union(rest)
+    index in round 0. ``child``: the children of box nodes, which hold the leaves of the result and whose
+    own errors lie below the box; by id, in round 1. ``walk``: what the walk down the tree needs besides,
+    ancestors and nodes that are reached through a parent whose own point lies outside the rectangle;
+    by id, a level of the tree in each round."""
+    visited = walk(tree, queries).select("qid", "node_id", F.col("round").alias("at"))
+    box = materialize(tree.join(F.broadcast(queries), F.expr(f"{inside_sql()} AND err >= e0")).select("qid", "node_id", "left_id", "right_id"), "box")
+    have = box.select("qid", "node_id")
+    kids = materialize(box.where("left_id IS NOT NULL").select("qid", F.explode(F.array("left_id", "right_id")).alias("node_id")).join(have, ["qid", "node_id"], "left_anti"), "children")
+    rest = visited.join(have, ["qid", "node_id"], "left_anti").join(kids, ["qid", "node_id"], "left_anti").select("qid", "node_id", F.lit("walk").alias("part"), (F.col("at") + 1).alias("round"))
+    return have.select("*", F.lit("box").alias("part"), F.lit(0).alias("round")).union(kids.select("*", F.lit("child").alias("part"), F.lit(1).alias("round"))).union(rest)
 
 
 def quadtree_result(tree: DataFrame, queries: DataFrame, fetched: DataFrame) -> DataFrame:

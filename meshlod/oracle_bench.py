@@ -130,7 +130,8 @@ def visited() -> str:
     return f"""{o.walked()},
 vis AS (SELECT w.qid, n.node_id, n.parent_id, w.round FROM wlk AS w JOIN node AS n USING (node_id) JOIN q ON q.qid = w.qid WHERE {_MEETS}),
 bxx AS (SELECT qid, node_id FROM node AS n, q WHERE {inside_sql("n.x", "n.y")} AND n.err >= e0),
-rst AS (SELECT * FROM vis WHERE (qid, node_id) NOT IN (SELECT qid, node_id FROM bxx))"""
+kid AS (SELECT DISTINCT b.qid, k.node_id FROM bxx AS b JOIN node AS k ON k.parent_id = b.node_id WHERE (b.qid, k.node_id) NOT IN (SELECT qid, node_id FROM bxx)),
+rst AS (SELECT qid, node_id, 'child' AS part, 0 AS round FROM kid UNION ALL SELECT qid, node_id, 'walk', round FROM vis WHERE (qid, node_id) NOT IN (SELECT qid, node_id FROM bxx) AND (qid, node_id) NOT IN (SELECT qid, node_id FROM kid))"""
 
 
 def tree_methods() -> str:
