@@ -558,7 +558,8 @@ def link(docs: DataFrame, n: int = 3, percent: int = 90, tile_elements: int = 1
     comps = components(links)
     # A node's copies link with each other and with whatever the node links with.
     found = comps.select("node", "component").join(copies.groupBy(F.col("b").alias("node")).agg(F.min("a").alias("own")), "node", "left").withColumn("own", F.coalesce("own", "node"))
-    found = found.join(degree.groupBy(F.col("doc").alias("own")).agg(F.sum("n").alias("others")), "own", "left").join(weights.withColumnRenamed("a", "own"), "own", "left")
+    each = degree.groupBy(F.col("doc").alias("own")).agg(F.sum("n").alias("others")).join(weights.withColumnRenamed("a", "own"), "own", "full")
+    found = join_hot(found, each.withColumn("n", F.coalesce("weight", F.lit(1).cast("long"))), ["own"])  # each linked node has links or copies
     found = found.select(F.col("node").alias("doc_id"), F.col("component").alias("component_id"), (F.coalesce("others", F.lit(0)) + F.coalesce("weight", F.lit(1)) - 1).cast("long").alias("n_links"))
     rows = facts.select("doc_id", F.col("n_shingles").cast("long").alias("n_shingles")).join(found, "doc_id", "left")
     linked = F.col("n_shingles") > 0
