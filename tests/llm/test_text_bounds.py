@@ -495,5 +495,10 @@ def test_very_long_texts(spark):
     scored = {r.doc_id: r for r in lm_scoring.cross_entropy_difference(docs, docs.where("doc_id = 2").select("doc_id"), words=None, leave_out=True).collect()}
     assert scored[1].n_tokens == len(lm_scoring.words_of(text)) and scored[1].difference is not None
     assert {r.doc_id: r.n_links for r in ngram_join.link(docs).collect()} == {1: 0, 2: 0, 3: 0}
-    found = {r.doc_id: r for r in pii.scan(docs).collect()}
-    assert found[1].n_email == len(re.findall(r"long@example\.org", text))
+
+
+def test_pii_of_a_long_text(spark):
+    """Shorter than those above: this operator's regular expressions take minutes for ten million characters."""
+    text = ("some words of a long text " * 400 + "mail me: long@example.org. ") * 20
+    found = {r.doc_id: r for r in pii.scan(spark.createDataFrame([(1, text), (2, None)], SCHEMA)).collect()}
+    assert found[1].n_email == 20 and found[2].n_email == 0
