@@ -2,6 +2,8 @@
 
 from pathlib import Path
 
+import pytest
+
 GIVEN = "/root/testdata/sf0.001"
 
 
@@ -36,3 +38,29 @@ def test_flat_cut_pages_above_the_largest_level(spark, tmp_path):
     """A smooth surface has no error up to the level of the cut: its root alone is in use, and has to be found."""
     rows = same_as_sql(spark, "flat_cut_pages", lines(tmp_path, "SELECT * REPLACE (l_extendedprice / 1000 AS l_extendedprice) FROM t"))
     assert len(rows) == 1
+
+
+def halves_differ(spark, name, folder):
+    """The query's result comes from lineitem: other rows, other results."""
+    half = lines(folder, "SELECT * FROM t WHERE l_orderkey % 2 = 0 AND l_partkey < 60")
+    a, b = same_as_sql(spark, name, GIVEN), same_as_sql(spark, name, half)
+    assert sorted(map(str, a)) != sorted(map(str, b))
+    return a
+
+
+def test_box_volume_reads_lineitem(spark, tmp_path):
+    rows = halves_differ(spark, "box_volume", tmp_path)
+    by_tile = {}
+    for r in rows:
+        by_tile.setdefault(r.qid, {})[r.k] = r.volume
+    assert len(by_tile) == 64 and all(v[1] > v[2] > v[4] > v[8] > 0 for v in by_tile.values())
+
+
+@pytest.mark.parametrize("dx,dy", [(0.0, 1.0), (1.0, 0.0), (1.0, 1.0)])
+def test_strip_table_is_strips_for_every_query(spark, dx, dy):
+    from meshlod.functions.lod import Rect, TiltedQuery, query_table
+    from meshlod.operators import tilted
+
+    qs = [TiltedQuery(r, e0, e1, dx, dy) for r in (Rect(1.0, 6.0, 2.0, 11.0), Rect(3.0, 3.0, 4.0, 4.0)) for e0, e1 in ((0.0, 7e5), (9e5, 1e5))]
+    got = {(r.qid, r.k, r.strip): tuple(r)[3:] for r in tilted.strip_table(query_table(spark, qs), (1, 3, 8)).collect()}
+    assert got == {(i, k, j): b for i, q in enumerate(qs) for k in (1, 3, 8) for j, b in enumerate(tilted.strips(q, k))}
