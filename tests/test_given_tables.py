@@ -56,6 +56,14 @@ def test_box_volume_reads_lineitem(spark, tmp_path):
     assert len(by_tile) == 64 and all(v[1] > v[2] > v[4] > v[8] > 0 for v in by_tile.values())
 
 
+def test_tilted_diagonal_ranges_reads_lineitem(spark, tmp_path):
+    rows = halves_differ(spark, "tilted_diagonal_ranges", tmp_path)
+    assert len(rows) == 64 * 15
+    whole = {r.qid: r.e1 for r in rows if r.k == 1}
+    for r in rows:
+        assert 0 <= r.e0 < r.e1 <= whole[r.qid] and r.e1 - r.e0 == pytest.approx(whole[r.qid] * (1 + 1 / r.k) / 2)
+
+
 @pytest.mark.parametrize("dx,dy", [(0.0, 1.0), (1.0, 0.0), (1.0, 1.0)])
 def test_strip_table_is_strips_for_every_query(spark, dx, dy):
     from meshlod.functions.lod import Rect, TiltedQuery, query_table
