@@ -64,6 +64,17 @@ def test_tilted_diagonal_ranges_reads_lineitem(spark, tmp_path):
         assert 0 <= r.e0 < r.e1 <= whole[r.qid] and r.e1 - r.e0 == pytest.approx(whole[r.qid] * (1 + 1 / r.k) / 2)
 
 
+def test_sample_places_reads_lineitem(spark, tmp_path):
+    rows = halves_differ(spark, "sample_places", tmp_path)
+    assert len(rows) == 20 and all(r.n > 0 for r in rows)
+
+
+def test_sample_places_without_rows(spark, tmp_path):
+    """Two rows in the corners: places stay, those that hold neither with nothing there."""
+    rows = same_as_sql(spark, "sample_places", lines(tmp_path, "SELECT * FROM t WHERE l_shipdate = (SELECT min(l_shipdate) FROM t) OR l_shipdate = (SELECT max(l_shipdate) FROM t)"))
+    assert len(rows) == 20 and any((r.n, r.sz) == (0, 0) for r in rows)
+
+
 @pytest.mark.parametrize("dx,dy", [(0.0, 1.0), (1.0, 0.0), (1.0, 1.0)])
 def test_strip_table_is_strips_for_every_query(spark, dx, dy):
     from meshlod.functions.lod import Rect, TiltedQuery, query_table
